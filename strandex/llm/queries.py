@@ -2,13 +2,16 @@
 
 from __future__ import annotations
 
-from strandex.llm import mixing, quality_rules
+from strandex.llm import chat, mixing, pii, quality_rules
 
 QUERIES = {
+    "op1_chat_format": chat.op1_chat_format,
+    "op2_pii": pii.op2_pii,
     "op4_quality_rules": quality_rules.op4_quality_rules,
     "op10_mixing": mixing.op10_mixing,
 }
 
 ORACLE_SQL = {
+    "op1_chat_format": chat.OP1_SQL,
     "op4_quality_rules": quality_rules.OP4_SQL,
 }
