@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from strandex.llm import chat, mixing, pii, quality_rules
+from strandex.llm import chat, mixing, near_dedup, pii, quality_rules
 
 QUERIES = {
     "op1_chat_format": chat.op1_chat_format,
     "op2_pii": pii.op2_pii,
+    "op3_near_dedup": near_dedup.op3_near_dedup,
     "op4_quality_rules": quality_rules.op4_quality_rules,
     "op10_mixing": mixing.op10_mixing,
 }
