@@ -1,0 +1,99 @@
+"""Substring dedup by line hashing.
+
+Texts are cut at line feeds. A unit's normal form is in lower case with single blanks; units of at least MIN_WORDS words
+are compared by 128 bits of hash. Of each normal form the earliest occurrence, by document id and then by place, stays,
+and the rest are removed, wherever they stand. Places are kept in code points of the original text.
+
+Only thin rows are shuffled: digest, id, place, offsets. Digests are reduced to their first occurrence with partial
+aggregation before they meet their units, so a line that is in every document costs one row a task.
+
+Defined cases: a null text has no units; rows that share an id are ordered by their text's hash; rows without an id come
+first; an empty table gives an empty result; columns beside id and text are left alone.
+"""
+
+from __future__ import annotations
+
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from strandex.llm.common import let, settle, table, text_of
+
+#: Shorter lines are left: greetings, list marks and stock phrases repeat by chance.
+MIN_WORDS = 20
+_UNITS = "array<struct<start:int,end:int,h1:bigint,h2:bigint>>"
+
+
+def normal(line: Column) -> Column:
+    return F.trim(F.regexp_replace(F.lower(line), r"[\x20\x09-\x0D]+", " "))
+
+
+def units_of(text: Column, min_words: int = MIN_WORDS) -> Column:
+    """(start, end, h1, h2) of the units of a text that are long enough."""
+    lines = F.split(text, "\n")
+    start = F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<start:int,end:int,line:string>>").alias("out"))
+    long_enough = lambda x: F.length(x) >= 2 * min_words - 1  # noqa: E731  cheap, before words are counted
+
+    def step(s, x):
+        end = s["at"] + F.length(x)
+        return F.struct((end + 1).alias("at"), F.when(long_enough(x), F.concat(s["out"], F.array(F.struct(s["at"].alias("start"), end.alias("end"), x.alias("line"))))).otherwise(s["out"]).alias("out"))
+
+    placed = F.aggregate(lines, start, step, lambda s: s["out"])
+    named = F.transform(placed, lambda u: F.struct(u["start"].alias("start"), u["end"].alias("end"), normal(u["line"]).alias("n")))
+    enough = F.filter(named, lambda u: F.length(u["n"]) - F.length(F.replace(u["n"], F.lit(" "), F.lit(""))) >= min_words - 1)
+    return F.transform(enough, lambda u: F.struct(u["start"].alias("start"), u["end"].alias("end"), F.xxhash64(u["n"]).alias("h1"), F.xxhash64(F.lit(41), u["n"]).alias("h2"))).cast(_UNITS)
+
+
+def _numbered(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """_k names a row: its id and, where rows share one, its text's hash."""
+    return docs.withColumn("_k", F.struct(F.col(id_col).cast("long").alias("id"), F.xxhash64(text_of(text_col)).alias("h")))
+
+
+def repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_words: int = MIN_WORDS) -> DataFrame:
+    """(_k, start, end, first): each unit that repeats an earlier one; first is where its first occurrence is."""
+    rows = docs.select(F.col(id_col).cast("long").alias("id"), F.xxhash64(text_of(text_col)).alias("h"), text_of(text_col).alias("t"))
+    units = settle(rows.select("id", "h", F.explode(units_of(F.col("t"), min_words)).alias("u")).select("id", "h", "u.*"), "units")
+    place = F.struct("id", "h", "start")
+    first = units.groupBy("h1", "h2").agg(F.min(place).alias("first"), F.count(F.lit(1)).alias("n")).filter("n > 1").drop("n")
+    return units.join(first, ["h1", "h2"]).filter(place != F.col("first")).select("id", "h", "start", "end", "first")
+
+
+def deduplicated(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_words: int = MIN_WORDS) -> DataFrame:
+    """docs with repeated units cut out of the text, and the column removed: their spans (start, end) in the old text."""
+    cut = repeats(docs, id_col, text_col, min_words).groupBy("id", "h").agg(F.sort_array(F.collect_set(F.struct("start", "end"))).alias("_cut"))
+    names = {c: f"_c{i}" for i, c in enumerate(docs.columns)}
+    held = docs.select(*[F.col(c).alias(n) for c, n in names.items()])
+    idc, textc = names[id_col], names[text_col]
+    held = held.withColumns({"_i": F.coalesce(F.col(idc).cast("long"), F.lit(-(1 << 63))), "_h": F.xxhash64(text_of(textc))})
+    cut = cut.select(F.coalesce("id", F.lit(-(1 << 63))).alias("_i"), F.col("h").alias("_h"), "_cut")
+    both = held.join(cut, ["_i", "_h"], "left")
+    start = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
+    rest = F.aggregate("_cut", start, lambda s, x: F.struct((x["end"] + 1).alias("at"), F.concat(s["out"], F.substring(F.col(textc), s["at"] + 1, x["start"] - s["at"])).alias("out")), lambda s: F.concat(s["out"], F.substring(F.col(textc), s["at"] + 1, F.lit(2147483647))))
+    new = F.when(F.col("_cut").isNull(), F.col(textc)).otherwise(rest)
+    return both.select(*[(new if c == text_col else F.col(n)).alias(c) for c, n in names.items()], F.coalesce("_cut", F.array().cast("array<struct<start:int,end:int>>")).alias("removed"))
+
+
+def op8_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The documents that lose units: how many, how many characters, and the units' places."""
+    found = repeats(table(spark, sf_dir, "documents"))
+    spans = F.sort_array(F.collect_set(F.struct("start", "end")))
+    out = found.groupBy("id", "h").agg(spans.alias("s"))
+    return out.select(
+        F.col("id").alias("doc_id"), F.size("s").cast("long").alias("n_removed"),
+        F.aggregate("s", F.lit(0).cast("long"), lambda n, x: n + x["end"] - x["start"]).alias("removed_chars"),
+        F.array_join(F.transform("s", lambda x: F.concat(x["start"].cast("string"), F.lit(":"), x["end"].cast("string"))), ",").alias("spans"),
+    )
+
+
+OP8_SQL = r"""
+WITH d AS (SELECT doc_id, string_split(coalesce(text, ''), chr(10)) AS ls FROM documents),
+pos AS (SELECT doc_id, ls, unnest(range(1, len(ls) + 1)) AS i FROM d),
+u AS (
+  SELECT doc_id, i, ls[i] AS line,
+         CAST(coalesce(list_sum(list_transform(ls[1:i - 1], lambda x: length(x) + 1)), 0) AS BIGINT) AS start,
+         trim(regexp_replace(lower(ls[i]), '[\x20\x09-\x0D]+', ' ', 'g')) AS n FROM pos),
+w AS (SELECT doc_id, start, start + length(line) AS stop, n FROM u WHERE length(n) - length(replace(n, ' ', '')) >= 19),
+r AS (SELECT *, row_number() OVER (PARTITION BY n ORDER BY doc_id, start) AS k FROM w)
+SELECT doc_id, count(*) AS n_removed, CAST(sum(stop - start) AS BIGINT) AS removed_chars,
+       string_agg(start || ':' || stop, ',' ORDER BY start) AS spans
+FROM r WHERE k > 1 GROUP BY doc_id
+"""

@@ -2,17 +2,21 @@
 
 from __future__ import annotations
 
-from strandex.llm import chat, mixing, near_dedup, pii, quality_rules
+from strandex.llm import chat, decontam, line_dedup, mixing, near_dedup, pii, quality_rules, token_counts
 
 QUERIES = {
     "op1_chat_format": chat.op1_chat_format,
     "op2_pii": pii.op2_pii,
     "op3_near_dedup": near_dedup.op3_near_dedup,
     "op4_quality_rules": quality_rules.op4_quality_rules,
+    "op5_decontamination": decontam.op5_decontamination,
+    "op7_token_counts": token_counts.op7_token_counts,
+    "op8_line_dedup": line_dedup.op8_line_dedup,
     "op10_mixing": mixing.op10_mixing,
 }
 
 ORACLE_SQL = {
     "op1_chat_format": chat.OP1_SQL,
     "op4_quality_rules": quality_rules.OP4_SQL,
+    "op8_line_dedup": line_dedup.OP8_SQL,
 }
