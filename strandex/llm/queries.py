@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from strandex.llm import chat, decontam, line_dedup, mixing, near_dedup, pii, quality_rules, token_counts
+from strandex.llm import chat, decontam, line_dedup, mixing, near_dedup, pii, quality_classifier, quality_rules, token_counts
 
 QUERIES = {
     "op1_chat_format": chat.op1_chat_format,
@@ -12,6 +12,7 @@ QUERIES = {
     "op5_decontamination": decontam.op5_decontamination,
     "op7_token_counts": token_counts.op7_token_counts,
     "op8_line_dedup": line_dedup.op8_line_dedup,
+    "op9_quality_classifier": quality_classifier.op9_quality_classifier,
     "op10_mixing": mixing.op10_mixing,
 }
 
