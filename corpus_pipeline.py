@@ -1,13 +1,52 @@
-"""The corpus pipeline: quality classifier, near-duplicates, benchmark passages, personal data, mixing."""
+"""The corpus pipeline: quality classifier, near-duplicates, benchmark passages, personal data, mixing.
+
+Each stage takes (spark, docs, sf_dir) and works on all that the stage before it kept. run() writes what a stage returns as
+Parquet and reads it again for the next one.
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
+from strandex.llm import decontam, mixing, near_dedup, pii, quality_classifier
 from strandex.llm.common import settle, table
 
-STAGES = []
-#: The stages learn, draw and confirm by methods that SQL cannot express.
+
+def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that importance resampling draws; the others go."""
+    return quality_classifier.kept_documents(docs, table(spark, sf_dir, "labels"))
+
+
+def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each group of near-duplicates: five-word shingles, similarity of 0.8 or more."""
+    return near_dedup.kept_documents(docs, width=5, percent=80)
+
+
+def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents without passages of the benchmark."""
+    return decontam.kept_documents(docs, table(spark, sf_dir, "benchmark"))
+
+
+def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """All documents, with personal data in the text replaced by its kind; n_chars follows the new text."""
+    clean = pii.redact(docs)
+    return clean.withColumn("n_chars", F.when(F.col("text").isNotNull(), F.length("text")).otherwise(F.col("n_chars")).cast("long")).select(*docs.columns)
+
+
+def mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The documents that the mix takes, with the number of copies of each."""
+    return mixing.mixed_documents(docs)
+
+
+STAGES = [
+    ("quality_classifier", quality),
+    ("near_dedup", near_duplicates),
+    ("decontamination", decontamination),
+    ("pii", personal_data),
+    ("mixing", mixture),
+]
+#: The stages learn, draw and confirm by methods that SQL cannot express; tests hold them against plain Python.
 ORACLE_SQL = None
 
 
