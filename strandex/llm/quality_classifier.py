@@ -22,6 +22,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from strandex.llm.common import settle, table
 
@@ -79,20 +80,28 @@ def log_ratios(raw: np.ndarray, target: np.ndarray) -> np.ndarray:
     return out.astype(np.float32)
 
 
-def _score(ratios: np.ndarray):
+def _score(ratios: np.ndarray, text_at: int):
+    """Adds the column _ratio to batches."""
+
     def run(batches):
         hashes = _Hashes()
         for batch in batches:
             out = []
-            for text in batch.column(1):
+            for text in batch.column(text_at):
                 b = buckets(text.as_py(), hashes)
                 words = (len(b) + 1) // 2
                 out.append(float(ratios[b].sum(dtype=np.float64)) / words if words else 0.0)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(out, pa.float64()), batch.column(2)], ["doc_id", "log_ratio", "h"])
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(out, pa.float64())], [*batch.schema.names, "_ratio"])
 
     return run
 
 
+def with_ratio(docs: DataFrame, ratios: np.ndarray, text_col: str = "text") -> DataFrame:
+    """docs with the column _ratio: the mean log ratio a word."""
+    schema = T.StructType([*docs.schema.fields, T.StructField("_ratio", T.DoubleType())])
+    return docs.mapInArrow(_score(ratios, docs.columns.index(text_col)), schema)
+
+
 def fit_labels(labels: DataFrame, rows: int = FIT_ROWS) -> DataFrame:
     """(id, good, held): at most `rows` labelled ids, by hash; held ones set the level, the others fit the target."""
     one = labels.filter("doc_id IS NOT NULL").groupBy(F.col("doc_id").cast("long").alias("id")).agg(F.min(F.coalesce(F.col("quality") > 0, F.lit(False)) & ~F.coalesce(F.col("toxic") > 0, F.lit(False))).alias("good"))
@@ -127,46 +136,49 @@ def cutoff(keys: DataFrame, k: int, bins: int = 4096) -> float:
     return low
 
 
-def top_k(keys: DataFrame, k: int) -> DataFrame:
-    """The k rows with the largest keys; rows whose key equals the k-th all stay."""
-    return keys.filter(F.col("key") >= cutoff(keys, k))
+class Model:
+    """Log ratios of the buckets, and the labelled rows (doc_id, good, held) that they and the level come from."""
+
+    def __init__(self, docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", fit_rows: int = FIT_ROWS):
+        self.marks = F.broadcast(settle(fit_labels(labels, fit_rows), "fit").withColumnRenamed("id", "doc_id"))  # fit_rows rows at most
+        rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
+        fit = F.coalesce(F.col("good") & ~F.col("held"), F.lit(False))
+        counted = rows.join(self.marks, "doc_id", "left").select("text", fit.alias("fit")).mapInArrow(_count, "kind int, bucket long, n long")
+        found = counted.groupBy("kind", "bucket").agg(F.sum("n").alias("n")).toPandas()  # 2 * BUCKETS rows at most
+        raw, target = (np.bincount(t["bucket"].to_numpy(np.int64), weights=t["n"].to_numpy(np.float64), minlength=BUCKETS) for t in (found[found["kind"] == k] for k in (0, 1)))
+        self.ratios = log_ratios(raw, target) if target.sum() else np.zeros(BUCKETS, np.float32)
 
 
-def scored(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", fit_rows: int = FIT_ROWS) -> DataFrame:
-    """(doc_id, log_ratio, h, good, held): h is the text's hash; good and held are null without a label of the fit."""
-    fit = fit_labels(labels, fit_rows)
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    marks = settle(fit, "fit")
-    known = F.broadcast(marks.withColumnRenamed("id", "doc_id"))  # fit_rows rows at most
-    counted = rows.join(known, "doc_id", "left").select("text", F.coalesce(F.col("good") & ~F.col("held"), F.lit(False)).alias("fit")).mapInArrow(_count, "kind int, bucket long, n long")
-    table_ = counted.groupBy("kind", "bucket").agg(F.sum("n").alias("n")).toPandas()  # 2 * BUCKETS rows at most
-    raw, target = (np.bincount(t["bucket"].to_numpy(np.int64), weights=t["n"].to_numpy(np.float64), minlength=BUCKETS) for t in (table_[table_["kind"] == k] for k in (0, 1)))
-    ratios = log_ratios(raw, target) if target.sum() else np.zeros(BUCKETS, np.float32)
-    out = rows.withColumn("h", F.xxhash64(F.coalesce("text", F.lit("")))).mapInArrow(_score(ratios), "doc_id long, log_ratio double, h long")
-    return settle(out, "scores").join(known, "doc_id", "left")
+def key_of(ratio: Column, ident: Column, text: Column, seed: int) -> Column:
+    return ratio * SCALE + gumbel(seed, ident.cast("long"), F.xxhash64(F.coalesce(text.cast("string"), F.lit(""))))
 
 
-def resampled(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int | None = None, seed: int = 0) -> DataFrame:
-    """(doc_id, h, log_ratio, key) of the drawn documents: the top k by scaled log ratio with Gumbel noise.
+def drawn(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", k: int | None = None, seed: int = 0) -> tuple[DataFrame, float]:
+    """(doc_id, log_ratio, key) of all documents, and the key that the k drawn ones reach: the top k by scaled log ratio with
+    Gumbel noise.
 
     Without k it follows from labels held out of the fit: all documents whose key reaches the level that all but GOOD_LOST
     of the good ones reach."""
-    keys = scored(docs, labels, id_col, text_col).withColumn("key", F.col("log_ratio") * SCALE + gumbel(seed, "doc_id", "h"))
+    rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text"))
+    keys = with_ratio(rows, model.ratios).select("doc_id", F.col("_ratio").alias("log_ratio"), key_of(F.col("_ratio"), F.col("doc_id"), F.col("text"), seed).alias("key"))
+    keys = settle(keys, "keys")
     if k is None:
-        good = keys.filter("held AND good").select("key").toPandas()["key"].to_numpy()  # FIT_ROWS rows at most
+        good = keys.join(model.marks, "doc_id").filter("held AND good").select("key").toPandas()["key"].to_numpy()  # few a label
         level = float(np.quantile(good, GOOD_LOST)) if len(good) else float("-inf")
         k = keys.filter(F.col("key") >= level).count()
-    return top_k(keys, k).select("doc_id", "h", "log_ratio", "key")
+    return keys, cutoff(keys, k)
 
 
-def kept_documents(docs: DataFrame, labels: DataFrame, seed: int = 0) -> DataFrame:
-    """docs without those that were not drawn. Ids and hashes of the rejected, the smaller side, meet the documents."""
-    keys = resampled(docs, labels, seed=seed).select(F.coalesce("doc_id", F.lit(-(1 << 63))).alias("_i"), F.col("h").alias("_h")).distinct()
-    held = docs.withColumns({"_i": F.coalesce(F.col("doc_id").cast("long"), F.lit(-(1 << 63))), "_h": F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit("")))})
-    return held.join(keys, ["_i", "_h"], "left_semi").select(*docs.columns)
+def kept_documents(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", seed: int = 0) -> DataFrame:
+    """docs without those that were not drawn. The texts are scored once more on their way: nothing is joined or shuffled."""
+    model = Model(docs, labels, id_col, text_col)
+    _, least = drawn(docs, model, id_col, text_col, seed=seed)
+    again = with_ratio(docs, model.ratios, text_col)
+    return again.filter(key_of(F.col("_ratio"), F.col(id_col), F.col(text_col), seed) >= least).drop("_ratio")
 
 
 def op9_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The documents that are kept, with log ratio and key."""
-    found = resampled(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
-    return found.select("doc_id", "log_ratio", "key", F.lit(True).alias("kept"))
+    docs = table(spark, sf_dir, "documents")
+    keys, least = drawn(docs, Model(docs, table(spark, sf_dir, "labels")))
+    return keys.filter(F.col("key") >= least).select("doc_id", "log_ratio", "key", F.lit(True).alias("kept"))
