@@ -66,26 +66,28 @@ def tree_paths(messages: DataFrame, per_tree: int | None = 1) -> DataFrame:
         m.join(known, ["tree", "parent"], "left").select("tree", "node", F.when(F.col("known"), F.col("parent")).alias("up"), "score", F.lit(1).cast("long").alias("n")), "hop"
     )
     inner = hop.filter("up IS NOT NULL").select("tree", F.col("up").alias("node")).distinct()
-    hops, rows = [hop], hop.count()
-    while hop.filter("up IS NOT NULL").limit(1).count():
-        if 1 << len(hops) > 2 * rows + 2:
+    # A message leaves the rounds once its pointer has reached the root; its sums are then final.
+    done, open_ = hop.filter("up IS NULL"), hop.filter("up IS NOT NULL")
+    steps = [open_.select("tree", "node", "up")]
+    left, rows = open_.count(), hop.count()
+    while left:
+        if 1 << len(steps) > 2 * rows + 2:
             raise ValueError("the parents of some messages form a cycle")
-        far = hop.select("tree", F.col("node").alias("up"), F.col("up").alias("_up"), F.col("score").alias("_score"), F.col("n").alias("_n"))
-        hop = settle(
-            hop.join(far, ["tree", "up"], "left").select("tree", "node", F.col("_up").alias("up"), (F.col("score") + F.coalesce("_score", F.lit(0.0))).alias("score"), (F.col("n") + F.coalesce("_n", F.lit(0))).alias("n")), "hop"
-        )
-        hops.append(hop)
-    leaves = hop.join(inner, ["tree", "node"], "left_anti").withColumn("mean", F.col("score") / F.col("n"))
+        far = done.unionByName(open_).select("tree", F.col("node").alias("up"), F.col("up").alias("_up"), F.col("score").alias("_score"), F.col("n").alias("_n"))
+        hop = settle(open_.join(far, ["tree", "up"]).select("tree", "node", F.col("_up").alias("up"), (F.col("score") + F.col("_score")).alias("score"), (F.col("n") + F.col("_n")).alias("n")), "hop")
+        done, open_ = done.unionByName(hop.filter("up IS NULL")), hop.filter("up IS NOT NULL")
+        steps.append(open_.select("tree", "node", "up"))
+        left = open_.count()
+    leaves = done.join(inner, ["tree", "node"], "left_anti").withColumn("mean", F.col("score") / F.col("n"))
     if per_tree is not None:
         best = Window.partitionBy("tree").orderBy(F.desc("mean"), "node")
         leaves = leaves.withColumn("place", F.row_number().over(best)).filter(F.col("place") <= per_tree)
     path = leaves.select("tree", F.col("node").alias("leaf"), "node", "n")
-    # The pointers of round k lead 2**k up: each round doubles what is known of every path.
-    for hop in hops[:-1]:
-        step = hop.filter("up IS NOT NULL").select("tree", "node", "up")
-        more = path.join(step, ["tree", "node"]).select("tree", "leaf", F.col("up").alias("node"), "n")
-        path = settle(path.unionByName(more), "path")
-    depth = hops[-1].select("tree", "node", F.col("n").alias("place"))
+    # The pointers of round k lead 2**k up: each round doubles what is known of every path. Those of path messages that
+    # are nearer to the root than that have none.
+    for step in steps[:-1]:
+        path = settle(path.unionByName(path.join(step, ["tree", "node"]).select("tree", "leaf", F.col("up").alias("node"), "n")), "path")
+    depth = done.select("tree", "node", F.col("n").alias("place"))
     return path.drop("n").join(depth, ["tree", "node"]).select("tree", "leaf", "place", "node")
 
 
