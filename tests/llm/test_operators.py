@@ -1,0 +1,413 @@
+"""The corpus operators against SQL, plain Python and their stated cases."""
+
+import collections
+import hashlib
+import random
+import re
+
+import pytest
+
+from strandex.llm import chat, common, decontam, line_dedup, mixing, near_dedup, pii, quality_classifier, quality_rules, queries, secrets_crf, token_counts
+
+SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, size long, start string, spans string, kept string, key string, h string, _t string, copies2 string"
+
+
+def frame(spark, texts, sources=None):
+    rows = [(i, t, "en", (sources or ["a"] * len(texts))[i], len(t or ""), 7, "x", "x", "x", "x", "x", "x", "x") for i, t in enumerate(texts)]
+    return spark.createDataFrame(rows, SCHEMA)
+
+
+ODD = [None, "", " \n\t", "a", "word " * 30_000, "x" * 200_000, "é ü \U0001f600 ok", "same text here", "same text here"]
+
+
+@pytest.mark.parametrize("name", sorted(queries.ORACLE_SQL))
+def test_against_sql(name, against_sql):
+    against_sql(queries.QUERIES[name], queries.ORACLE_SQL[name])
+
+
+@pytest.mark.parametrize("rows", [ODD, []])
+def test_odd_rows(spark, rows):
+    """Nulls, blanks, long texts, repeats, no rows, and columns whose names the operators use themselves."""
+    docs = frame(spark, rows)
+    labels = spark.createDataFrame([(1, 1, 0), (None, 1, 0), (2, None, None)], "doc_id long, quality int, toxic int")
+    bench = spark.createDataFrame([(1, "word " * 20), (2, None), (None, "")], "item_id long, text string")
+    n = len(rows)
+    assert pii.detected(docs).count() == n and pii.redact(docs).columns == docs.columns and pii.redact(docs).count() == n
+    assert quality_rules.judged(docs).count() == n
+    assert near_dedup.clustered(docs).count() == n
+    assert token_counts.counted(docs).count() == n
+    assert secrets_crf.secrets(docs).count() == n
+    assert mixing.mix(common.settle(mixing.sized(docs), "sizes")).count() == n
+    out = line_dedup.deduplicated(docs)
+    assert out.count() == n and out.columns[: len(docs.columns)] == docs.columns
+    kept = quality_classifier.kept_documents(docs, labels)
+    assert kept.columns == docs.columns and kept.count() <= n
+    hits = decontam.contaminated(docs, bench).collect()
+    assert {r.doc_id for r in hits} == ({4} if n else set())
+    assert decontam.kept_documents(docs, bench).count() == max(0, n - 1)
+    assert decontam.contaminated(docs, bench.limit(0)).count() == 0
+    if n:
+        assert near_dedup.kept_documents(docs).count() == n - 1  # the last two are equal
+
+
+# Chat
+
+
+def test_reply_trees(spark):
+    rows = [(1, 1, None, "user", "a", 1.0), (1, 2, 1, "assistant", "b", 0.0), (1, 3, 1, "assistant", r"\c ### x </turn>", 5.0), (1, 4, 3, "user", "d", 0.0), (1, 5, 3, None, None, 9.0), (2, 1, 99, "x:y", "z", None)]
+    m = spark.createDataFrame(rows, "tree long, node long, parent long, role string, text string, score double")
+    best = {r.tree: r for r in chat.formatted_paths(m).collect()}
+    assert best[1].leaf == 5 and chat.read_back(best[1].formatted) == [("user", "a"), ("assistant", r"\c ### x </turn>"), ("", "")]
+    assert chat.read_back(best[2].formatted) == [("x:y", "z")]
+    assert [chat.unescape(best[1].formatted[s.start : s.end]) for s in best[1].loss] == [r"\c ### x </turn>"]
+    assert len(chat.formatted_paths(m, None).collect()) == 4
+    assert chat.formatted_paths(m.limit(0)).count() == 0
+    deep = spark.createDataFrame([(1, i, i - 1 if i > 1 else None, "user", str(i), 0.0) for i in range(1, 301)], m.schema)
+    assert [t for _, t in chat.read_back(chat.formatted_paths(deep).first().formatted)] == [str(i) for i in range(1, 301)]
+    with pytest.raises(ValueError):
+        chat.tree_paths(spark.createDataFrame([(1, 1, 2, "u", "", 0.0), (1, 2, 1, "u", "", 0.0)], m.schema)).count()
+
+
+def test_escapes(spark):
+    rng = random.Random(3)
+    texts = ["".join(rng.choice(["\\", "#", "###", "</turn>", "\n", "a", ": "]) for _ in range(rng.randint(0, 9))) for _ in range(200)]
+    m = spark.createDataFrame([(i, 1, None, t, t, 0.0) for i, t in enumerate(texts)], "tree long, node long, parent long, role string, text string, score double")
+    for r in chat.formatted_paths(m).collect():
+        assert chat.read_back(r.formatted) == [(texts[r.tree], texts[r.tree])]
+
+
+# Personal data
+
+BASE = {"email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", "card": r"[0-9]([\x20-]?[0-9])+", "phone": r"\+[0-9][\x20().0-9-]+[0-9]"}
+
+
+def _luhn(digits):
+    total = 0
+    for i, c in enumerate(reversed(digits)):
+        v = int(c) * (1 + i % 2)
+        total += v - 9 if v > 9 else v
+    return total % 10 == 0
+
+
+def _holds(kind, m):
+    d = re.sub("[^0-9]", "", m)
+    if kind == "ip":
+        return all(int(p) <= 255 for p in m.split("."))
+    return {"email": True, "card": 16 <= len(d) <= 19 and _luhn(d), "phone": 8 <= len(d) <= 15}[kind]
+
+
+def test_pii_against_plain_patterns(spark):
+    rng = random.Random(1)
+    texts = ["a@b.c_d@e.f@g.h", "1.2.3.4.5.6.7.8 256.1.1.1 0001.002.3.4", "4111 1111 1111 1111 x 4111111111111111 1", "+1 (555) 123-4567", "é4111111111111111é", "a" * 30_000 + "@", "a." * 20_000 + "@x" + ".b" * 9_000]
+    texts += ["".join(rng.choice("ab1 2.@+-(3)4é\n") for _ in range(rng.randint(5, 120))) for _ in range(600)] + ["".join(rng.choice("4411 -5") for _ in range(60)) for _ in range(300)]
+    got = pii.detected(frame(spark, texts)).select("doc_id", pii._joined(pii.BASE_KINDS).alias("s")).collect()
+    for r in got:
+        want = ",".join(f"{k}:{m.start()}:{m.end()}" for k in BASE for m in re.finditer(BASE[k], texts[r.doc_id]) if _holds(k, m.group()))
+        assert r.s == want, texts[r.doc_id]
+
+
+def test_pii_adds_and_redacts(spark):
+    texts = ["pay GB82 WEST 1234 5698 7654 32 or GB82 WEST 1234 5698 7654 33", "my ssn is 123-45-6789", "part 123-45-6789", "mail a@b.cd or +49 30 1234567 now"]
+    docs = frame(spark, texts)
+    spans = {r.doc_id: r.s for r in pii.detected(docs).select("doc_id", pii._joined(pii.KINDS).alias("s")).collect()}
+    assert spans == {0: "iban:4:31", 1: "idnum:10:21", 2: "", 3: "email:5:11,phone:15:29"}
+    assert {r.doc_id: r.text for r in pii.redact(docs).collect()}[3] == "mail <EMAIL> or <PHONE> now"
+    plan = pii.op2_pii
+    assert plan.__name__ == "op2_pii"
+
+
+# Near-duplicates
+
+
+def _sets(texts, k):
+    low = str.maketrans({chr(c): chr(c + 32) for c in range(65, 91)})
+    out = []
+    for t in texts:
+        w = [x for x in re.split("[\x20\x09-\x0d]+", (t or "").translate(low)) if x]
+        out.append({tuple(w[i : i + k]) for i in range(len(w) - k + 1)} if len(w) >= k else ({tuple(w)} if w else set()))
+    return out
+
+
+def _components(sets, percent=80):
+    parent = list(range(len(sets)))
+
+    def find(x):
+        while parent[x] != x:
+            x = parent[x]
+        return x
+
+    for i in range(len(sets)):
+        for j in range(i):
+            both = len(sets[i] & sets[j])
+            if both and 100 * both >= percent * len(sets[i] | sets[j]):
+                a, b = find(i), find(j)
+                parent[max(a, b)] = min(a, b)
+    return [find(i) for i in range(len(sets))]
+
+
+def test_near_duplicates_against_all_pairs(spark):
+    rng = random.Random(5)
+    base = [[rng.choice(["the", "Of", "ea"]) + str(rng.randint(0, 400)) for _ in range(rng.randint(3, 150))] for _ in range(12)]
+    texts = [None, "", "One two", "one TWO", "one"]
+    for words in base:
+        for _ in range(14):  # chains of edits: members that link through others only
+            words = list(words)
+            for _ in range(rng.randint(0, max(1, len(words) // 40))):
+                words[rng.randrange(len(words))] = str(rng.randint(0, 10**6))
+            texts.append((" " if rng.random() < 0.5 else "\n").join(words))
+    rng.shuffle(texts)
+    for width in (4, 5):
+        sets = _sets(texts, width)
+        want = _components(sets)
+        for r in near_dedup.clustered(frame(spark, texts), width).collect():
+            assert (r.n_shingles, r.component_id, r.kept) == (len(sets[r.doc_id]), want[r.doc_id], want[r.doc_id] == r.doc_id)
+
+
+def test_large_family(spark):
+    """Hundreds of copies around one text, edited so that many miss the threshold: linear work, exact groups."""
+    rng = random.Random(6)
+    base = [f"w{rng.randint(0, 999)}" for _ in range(120)]
+    texts = []
+    for _ in range(250):
+        words = list(base)
+        for _ in range(rng.randint(0, 9)):
+            words[rng.randrange(len(words))] = f"z{rng.randint(0, 10**9)}"
+        texts.append(" ".join(words))
+    want = _components(_sets(texts, 4))
+    assert {r.doc_id: r.component_id for r in near_dedup.clustered(frame(spark, texts), 4).collect()} == dict(enumerate(want))
+
+
+def test_signature_estimate(spark):
+    import numpy as np
+
+    rng = np.random.default_rng(2)
+    rows, truth = [], {}
+    for k, shared in enumerate((0, 400, 800, 1000)):
+        common_ = rng.integers(1, 1 << 62, shared).astype(np.uint64)
+        own = [rng.integers(1, 1 << 62, 1000 - shared).astype(np.uint64) for _ in range(2)]
+        a, b = (near_dedup.packed(near_dedup.minima(np.unique(np.concatenate((common_, o))))).tolist() for o in own)
+        rows.append((k, a, b))
+        truth[k] = shared / (2000 - shared)
+    df = spark.createDataFrame(rows, "k int, a array<long>, b array<long>")
+    for r in df.select("k", near_dedup.estimate(df.a, df.b).alias("e")).collect():
+        assert abs(r.e - truth[r.k]) < 0.17
+
+
+# Decontamination
+
+
+def _edit_distance(p, t):
+    row = [0] * (len(t) + 1)
+    for c in p:
+        new = [row[0] + 1]
+        for j, x in enumerate(t):
+            new.append(min(row[j] + (x != c), row[j + 1] + 1, new[j] + 1))
+        row = new
+    return min(row)
+
+
+def test_banded_alignment():
+    rng = random.Random(3)
+    for _ in range(300):
+        p = bytes(rng.choice(b"abcd") for _ in range(rng.randint(10, 40)))
+        q = bytearray(p)
+        for _ in range(rng.randint(0, 3)):
+            k, r = rng.randrange(len(q)), rng.random()
+            if r < 0.4:
+                q[k] = rng.choice(b"abcd")
+            elif r < 0.7:
+                del q[k]
+            else:
+                q.insert(k, rng.choice(b"abcd"))
+        lead = bytes(rng.choice(b"xyz") for _ in range(rng.randint(0, 30)))
+        text = lead + bytes(q) + b"zyx"
+        best, got = _edit_distance(p, text), decontam.banded_distance(p, text, len(lead) - 2, len(lead) + 2, 3)
+        assert (best <= 3) == (got is not None)
+        if got:
+            assert got[0] == best == _edit_distance(p, text[got[1] : got[2]])
+
+
+def test_passages_with_edits_are_found(spark):
+    rng = random.Random(7)
+    word = lambda: "".join(rng.choice("aeiourstnlmd") for _ in range(rng.randint(2, 8)))
+    items = [" ".join(word() for _ in range(30)) for _ in range(8)]
+    texts, want = [], set()
+    for i, item in enumerate(items):
+        edited = list(item)
+        for at in range(20, len(edited) - 20, 45):
+            edited[at] = "q"
+        texts += [" ".join(word() for _ in range(60)) + ". " + form + " " + " ".join(word() for _ in range(20)) for form in (item, item.upper(), "".join(edited), item[: len(item) * 2 // 3])]
+        want |= {(4 * i + k, i) for k in range(4)}
+        texts_clean = " ".join(word() for _ in range(200))
+    texts.append(texts_clean)
+    bench = spark.createDataFrame(list(enumerate(items)), "item_id long, text string")
+    hits = decontam.contaminated(frame(spark, texts), bench).collect()
+    assert {(r.doc_id, r.item_id) for r in hits} == want
+    whole = next(r for r in hits if r.doc_id == 0)
+    assert texts[0][whole.start : whole.end].strip(". ") == items[0] and whole.edits == 0
+
+
+def test_blocks_of_the_benchmark_agree(spark, sf, monkeypatch):
+    docs, bench = (spark.read.parquet(f"{sf}/{t}.parquet") for t in ("documents", "benchmark"))
+    one = sorted(map(tuple, decontam.contaminated(docs, bench).collect()))
+    monkeypatch.setattr(decontam, "BLOCK_CHARS", 2000)
+    assert sorted(map(tuple, decontam.contaminated(docs, bench).collect())) == one
+    assert decontam.kept_documents(docs, bench).count() == docs.count() - len({r[0] for r in one})
+
+
+# Secrets
+
+
+def test_secret_base_spans():
+    t = 'x Token = "abc123" token: ab api_key=ABCDEF\nAKIA' + "A1" * 8 + " AKIA12 " + "0123456789abcdef" * 2 + " deadbeef"
+    got = [(k, t[a:b]) for k, a, b in secrets_crf.base_spans(t)]
+    assert got == [("assign", 'Token = "abc123'), ("assign", "api_key=ABCDEF"), ("access", "AKIA" + "A1" * 8), ("hex", "0123456789abcdef" * 2)]
+    assert secrets_crf.base_spans("toKen = abcdefgh") == []  # the Kelvin sign is no k
+
+
+def test_field_learns_and_prunes():
+    rng = random.Random(1)
+    texts = [" ".join(rng.choice(["the", "river", "Of", "stone,", "12", "a-b", "ends."]) for _ in range(80)) for _ in range(120)]
+    field = secrets_crf.train(texts[:80], epochs=40)
+    hit = miss = false = 0
+    for tokens, tags, of_text in secrets_crf.training_windows(texts[80:], seed=9):
+        text = " ".join(tokens)
+        full = field.viterbi(field.scores(tokens, text))
+        short = field.tags(tokens, text)
+        assert (short is None and not full.any()) or (short == full).all()
+        hit += sum(a > 0 and b > 0 for a, b in zip(full, tags))
+        miss += sum(a == 0 and b > 0 for a, b in zip(full, tags))
+        false += sum(a > 0 and b == 0 for a, b in zip(full, tags))
+    assert hit / (hit + miss) > 0.9 and hit / (hit + false) > 0.9
+
+
+def test_secret_digest(spark):
+    texts = ['so token = "' + "ab12" * 8 + '" ends', None, "nothing here"]
+    rows = {r.doc_id: r for r in secrets_crf.secrets(frame(spark, texts)).collect()}
+    told = ",".join(f"{k}:{a}:{b}" for k, a, b in secrets_crf.base_spans(texts[0]))
+    assert rows[0].base_sha256 == hashlib.sha256(told.encode()).hexdigest() and (rows[0].n_assign, rows[0].n_hex) == (1, 1)
+    assert rows[1].spans == "" and rows[1].base_sha256 == hashlib.sha256(b"").hexdigest()
+
+
+# Tokens
+
+
+def _greedy(word, first, later):
+    n = at = 0
+    while at < len(word):
+        pieces = later if at else first
+        end = next((e for e in range(len(word), at, -1) if word[at:e] in pieces), None)
+        if end is None:
+            return 1
+        n, at = n + 1, end
+    return n
+
+
+def test_automaton_against_greedy():
+    rng = random.Random(5)
+    piece = lambda: bytes(rng.choice(b"abc") for _ in range(rng.randint(1, 5)))
+    for _ in range(200):
+        first, later = [piece() for _ in range(rng.randint(1, 8))], [piece() for _ in range(rng.randint(1, 8))]
+        a = token_counts.Automaton(first, later)
+        for _ in range(40):
+            w = bytes(rng.choice(b"abcd" if rng.random() < 0.05 else b"abc") for _ in range(rng.randint(0, 14)))
+            assert a.count(w) == _greedy(w, set(first), set(later))
+
+
+def test_token_counts_on_documents(spark, sf):
+    first, later = map(set, token_counts.load_pieces(token_counts.VOCABULARY))
+    docs = spark.read.parquet(f"{sf}/documents.parquet").filter("n_chars < 3000").limit(25)
+    texts = {r.doc_id: r.text for r in docs.collect()}
+    for r in token_counts.counted(docs).collect():
+        words = re.findall(r"\w+|[^\w\s]", texts[r.doc_id])
+        assert (r.n_tokens, r.n_pretokens) == (sum(_greedy(w.encode(), first, later) for w in words), len(words))
+
+
+# Lines
+
+
+def test_line_dedup(spark):
+    long = " ".join(f"word{i}" for i in range(25))
+    texts = [f"short\n{long}\nend one", f"{long.upper()}  \nend two", f"a\n\n{long}\n{long}", "short\nend"]
+    out = {r.doc_id: r for r in line_dedup.deduplicated(frame(spark, texts)).collect()}
+    assert out[0].text == texts[0] and out[3].text == texts[3]
+    assert out[1].text == "end two" and out[2].text == "a\n\n"
+    assert [texts[1][s.start : s.end] for s in out[1].removed] == [long.upper() + "  "]
+    assert len(out[2].removed) == 2
+
+
+# Classifier
+
+
+def test_classifier_on_labels(spark, sf):
+    """Labelled documents held out of the fit: good ones stay, poor ones go."""
+    small = sf.replace("0.001", "0.01")
+    docs, labels = (spark.read.parquet(f"{small}/{t}.parquet") for t in ("documents", "labels"))
+    kept = {r.doc_id for r in quality_classifier.kept_documents(docs, labels).select("doc_id").collect()}
+    held = quality_classifier.fit_labels(labels).filter("held").select("id").collect()
+    marks = {r.doc_id: (r.quality, r.toxic) for r in labels.collect()}
+    share = lambda which: sum(i in kept for i in which) / len(which)
+    assert share([r.id for r in held if marks[r.id] == (1, 0)]) >= 0.97
+    assert share([r.id for r in held if marks[r.id][0] == 0]) <= 0.1
+
+
+def test_cutoff(spark):
+    keys = spark.range(1000).selectExpr("cast(id % 97 as double) AS key")
+    ordered = sorted((i % 97 for i in range(1000)), reverse=True)
+    for k in (1, 10, 100, 999, 1000):
+        assert quality_classifier.cutoff(keys, k) == ordered[k - 1]
+    assert quality_classifier.cutoff(keys, 0) == float("inf")
+
+
+# Mixing
+
+
+def _targets(sizes, weights=(1, 2, 3), most=3):
+    names = sorted(sizes, key=lambda s: (s is None, (s or "").encode()))
+    w = {s: weights[i % len(weights)] for i, s in enumerate(names)}
+    total, full, out = sum(sizes.values()), set(), {}
+    while True:
+        left = total - sum(most * sizes[s] for s in full)
+        share = sum(w[s] for s in names if s not in full)
+        out = {s: most * sizes[s] if s in full else left * w[s] / share for s in names}
+        new = {s for s in names if out[s] > most * sizes[s]}
+        if not new:
+            return out
+        full |= new
+
+
+def test_mixture(spark):
+    rng = random.Random(4)
+    sources = [rng.choice(["b", "a", None, "", "é", "tiny"]) if rng.random() < 0.97 else "tiny" for _ in range(1500)]
+    texts = [None if rng.random() < 0.02 else "w " * (rng.randint(1, 300) if s != "tiny" else 1) for s in sources]
+    sizes = common.settle(mixing.sized(frame(spark, texts, sources)), "sizes")
+    rows = mixing.mix(sizes).collect()
+    assert len(rows) == 1500
+    total = collections.Counter()
+    for s, t in zip(sources, texts):
+        total[s] += len((t or "").split())
+    want, got = _targets(dict(total)), collections.Counter()
+    for r in rows:
+        assert abs(r.target - want[r.source]) < 1e-6 * max(1, want[r.source]) and r.source_size == total[r.source]
+        assert 0 <= r.copies <= 3
+        got[r.source] += r.copies * r.size
+    for s in total:
+        assert abs(got[s] - want[s]) <= max(2, 0.01 * want[s])
+    assert sorted(mixing.mix(sizes).collect()) == sorted(rows)
+
+
+def test_pivot_keeps_means():
+    import numpy as np
+
+    sizes = np.array([900, 400, 300, 200, 100, 50, 40, 30, 20, 10])
+    rng = random.Random(0)
+    draws = np.array([mixing.pivot(rng.sample(range(10**9), 10), sizes, [0.3] * 10, rng.randrange(10**9)) for _ in range(3000)])
+    assert np.abs(draws.mean(0) - 0.3).max() < 0.04
+    assert np.abs(draws @ sizes - 0.3 * sizes.sum()).max() < 1e-6
+    assert (((draws > 0) & (draws < 1)).sum(1) <= 1).all()
+
+
+def test_repeated_ids_are_one_unit(spark):
+    docs = frame(spark, ["a b c"] * 4).selectExpr("cast(1 as long) AS doc_id", "text", "source")
+    rows = mixing.mix(common.settle(mixing.sized(docs), "sizes")).collect()
+    assert len(rows) == 4 and len({r.copies for r in rows}) == 1
