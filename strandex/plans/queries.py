@@ -28,7 +28,7 @@ def query(f):
 
 
 class Corpus:
-    """The documents in the order of language and text, as lists and as a query plan."""
+    """The documents under an order, as written tables: postings, vocabulary, order, query plans, indexes."""
 
     def __init__(self, spark: SparkSession, sf_dir: str, order: str = "lang_text"):
         self.spark, self.sf_dir = spark, sf_dir
@@ -37,21 +37,38 @@ class Corpus:
         self.order = written(c.base_order(spark, sf_dir, order), "order")
         self.named = c.renumbered(self.raw, self.order)
         self.n_docs = self.order.count()
+        self._kept: dict = {}
+
+    def _once(self, key, make):
+        if key not in self._kept:
+            self._kept[key] = written(make(), key[0])
+        return self._kept[key]
 
     def lists(self, least: int = LEAST) -> DataFrame:
-        return c.with_ids(self.named, self.vocab, least)
+        return self._once(("lists", least), lambda: c.with_ids(self.named, self.vocab, least))
 
     def plan(self, log: str = "turn_log") -> DataFrame:
-        return written(search.plan_queries(getattr(c, log)(self.spark, self.sf_dir, self.vocab), self.vocab, self.n_docs), "plan")
+        return self._once(("plan", log), lambda: search.plan_queries(getattr(c, log)(self.spark, self.sf_dir, self.vocab), self.vocab, self.n_docs))
 
-    def asked(self, plan: DataFrame) -> DataFrame:
-        """Postings of the lists that a plan asks for."""
-        return written(c.with_ids(self.named, self.vocab).join(plan.select("term_id").distinct(), "term_id", "left_semi"), "asked")
+    def asked(self, log: str = "turn_log") -> DataFrame:
+        """Postings of the lists that a log asks for."""
+        return self._once(("asked", log), lambda: c.with_ids(self.named, self.vocab).join(self.plan(log).select("term_id").distinct(), "term_id", "left_semi"))
 
     def named_again(self, rows: DataFrame) -> DataFrame:
         return rows.join(self.vocab.select("term_id", "term"), "term_id").drop("term_id")
 
 
+_CORPORA: dict = {}
+
+
+def corpus_of(spark: SparkSession, sf_dir: str, order: str = "lang_text") -> Corpus:
+    """The corpus of a session, built once: queries share it as they would share an index on disk."""
+    key = (spark.sparkContext.applicationId, sf_dir, order)
+    if key not in _CORPORA:
+        _CORPORA[key] = Corpus(spark, sf_dir, order)
+    return _CORPORA[key]
+
+
 # Construction
 
 
@@ -89,7 +106,7 @@ def list_length_hist(spark, d):
 
 @query
 def lists_at_least(spark, d):
-    corpus = Corpus(spark, d)
+    corpus = corpus_of(spark, d)
     return filter_lists(corpus.raw, corpus.vocab, LEAST).groupBy("term_id").agg(F.count(F.lit(1)).alias("df"), F.sum("doc_id").alias("sum_doc"))
 
 
@@ -119,13 +136,13 @@ def _top_lists(v: DataFrame, n: int) -> DataFrame:
 
 @query
 def order_sequential_top50(spark, d):
-    corpus = Corpus(spark, d)
+    corpus = corpus_of(spark, d)
     return order_sequential(corpus.raw, _top_lists(corpus.vocab, 50), corpus.order)
 
 
 @query
 def order_pair_first_top2(spark, d):
-    corpus = Corpus(spark, d)
+    corpus = corpus_of(spark, d)
     first, second = [r.term for r in corpus.vocab.filter("term_id <= 2").orderBy("term_id").collect()]
     return order_pair_first(corpus.raw, first, second, corpus.order)
 
@@ -133,13 +150,13 @@ def order_pair_first_top2(spark, d):
 @query
 def order_intersection_no_chain(spark, d):
     """A threshold above all intersections: the sequential order."""
-    corpus = Corpus(spark, d)
+    corpus = corpus_of(spark, d)
     return c.order_intersection(corpus.raw, _top_lists(corpus.vocab, 50), corpus.order, corpus.n_docs + 1, reinsertion="rank")
 
 
 def _order_intersection(strategy):
     def run(spark, d):
-        corpus = Corpus(spark, d)
+        corpus = corpus_of(spark, d)
         log = c.turn_log(spark, d, corpus.vocab)
         return c.intersection_over(corpus.raw, corpus.vocab, log, corpus.order, 8, top=100, strategy=strategy, shard_docs=SHARD)
 
@@ -153,19 +170,19 @@ for _name in ("local", "global", "sharded"):
 
 @query
 def rank_lists_pairs(spark, d):
-    corpus = Corpus(spark, d)
+    corpus = corpus_of(spark, d)
     return rank_lists(c.turn_log(spark, d, corpus.vocab), corpus.vocab.filter("df >= 2"))
 
 
 @query
 def rank_lists_popularity(spark, d):
-    corpus = Corpus(spark, d)
+    corpus = corpus_of(spark, d)
     return rank_lists(c.turn_log(spark, d, corpus.vocab), corpus.vocab.filter(F.col("df") >= LEAST), ranking="popularity")
 
 
 @query
 def renumbered_postings(spark, d):
-    return Corpus(spark, d).named
+    return corpus_of(spark, d).named
 
 
 # Gaps, runs, tokens
@@ -173,17 +190,17 @@ def renumbered_postings(spark, d):
 
 @query
 def gaps_plain(spark, d):
-    return gaps.with_gaps(Corpus(spark, d).lists(), "plain").select("term_id", "doc_id", "gap")
+    return gaps.with_gaps(corpus_of(spark, d).lists(), "plain").select("term_id", "doc_id", "gap")
 
 
 @query
 def gaps_minus_one(spark, d):
-    return gaps.with_gaps(Corpus(spark, d).lists(), "minus_one").select("term_id", "doc_id", "gap")
+    return gaps.with_gaps(corpus_of(spark, d).lists(), "minus_one").select("term_id", "doc_id", "gap")
 
 
 def _distribution(order):
     def lists(spark, d):
-        return Corpus(spark, d, order).lists()
+        return corpus_of(spark, d, order).lists()
 
     def gap_distribution(spark, d):
         return measures.gap_histogram(gaps.with_gaps(lists(spark, d)))
@@ -204,24 +221,24 @@ for _name in ("original", "random", "lang_text", "lang_size"):
 def consecutive_share(spark, d):
     out = None
     for order in ("original", "random", "lang_text", "lang_source", "lang_size"):
-        part = measures.consecutive_share(gaps.with_gaps(Corpus(spark, d, order).lists())).withColumn("doc_order", F.lit(order))
+        part = measures.consecutive_share(gaps.with_gaps(corpus_of(spark, d, order).lists())).withColumn("doc_order", F.lit(order))
         out = part if out is None else out.unionByName(part)
     return out
 
 
 @query
 def run_policy_share(spark, d):
-    return measures.policy_share(gaps.find_runs(Corpus(spark, d).lists()))
+    return measures.policy_share(gaps.find_runs(corpus_of(spark, d).lists()))
 
 
 @query
 def list_runs(spark, d):
-    return gaps.find_runs(Corpus(spark, d).lists(), 2)
+    return gaps.find_runs(corpus_of(spark, d).lists(), 2)
 
 
 def _tokens(least):
     def run(spark, d):
-        return gaps.tokens_of(gaps.with_gaps(Corpus(spark, d).lists()), least)
+        return gaps.tokens_of(gaps.with_gaps(corpus_of(spark, d).lists()), least)
 
     run.__name__ = f"tokens_min{least}"
     return query(run)
@@ -232,17 +249,17 @@ _tokens(3), _tokens(32)
 
 @query
 def block_cut_tokens(spark, d):
-    return gaps.cut_blocks(gaps.tokens_of(gaps.with_gaps(Corpus(spark, d).lists()), 3))
+    return gaps.cut_blocks(gaps.tokens_of(gaps.with_gaps(corpus_of(spark, d).lists()), 3))
 
 
 @query
 def block_cut_docs(spark, d):
-    return gaps.cut_blocks(gaps.tokens_of(gaps.with_gaps(Corpus(spark, d).lists()), 1 << 30), unit="docs")
+    return gaps.cut_blocks(gaps.tokens_of(gaps.with_gaps(corpus_of(spark, d).lists()), 1 << 30), unit="docs")
 
 
 @query
 def block_counts_by_unit(spark, d):
-    g = written(gaps.with_gaps(Corpus(spark, d).lists()), "gaps")
+    g = written(gaps.with_gaps(corpus_of(spark, d).lists()), "gaps")
     parts = [measures.block_counts(gaps.cut_blocks(gaps.tokens_of(g, least))).withColumn("policy", F.lit(name)) for name, least in (("docs", 1 << 30), ("min3", 3), ("min32", 32))]
     return parts[0].unionByName(parts[1]).unionByName(parts[2])
 
@@ -251,7 +268,7 @@ def block_counts_by_unit(spark, d):
 
 
 def _sizes(spark, d) -> DataFrame:
-    corpus = Corpus(spark, d)
+    corpus = corpus_of(spark, d)
     g = written(gaps.with_gaps(corpus.lists()), "gaps")
     tokens = gaps.tokens_of(g, 3)
     log2 = gaps.floor_log2(F.col("gap"))
@@ -283,7 +300,7 @@ def size_totals(spark, d):
 
 @query
 def size_rle(spark, d):
-    g = gaps.with_gaps(Corpus(spark, d).lists())
+    g = gaps.with_gaps(corpus_of(spark, d).lists())
     w = Window.partitionBy("term_id").orderBy("doc_id")
     g = g.withColumn("_new", F.coalesce(F.col("gap") != F.lag("gap").over(w), F.lit(True)).cast("int")).withColumn("_i", F.sum("_new").over(w.rowsBetween(Window.unboundedPreceding, 0)))
     pairs = g.groupBy("term_id", "_i").agg(F.first("gap").alias("gap"), F.count(F.lit(1)).alias("n"))
@@ -295,7 +312,7 @@ def size_rle(spark, d):
 
 def _roundtrip(codec):
     def run(spark, d):
-        corpus = Corpus(spark, d)
+        corpus = corpus_of(spark, d)
         return corpus.named_again(decode_index(encode_index(corpus.lists(), codec, shard_docs=SHARD), shard_docs=SHARD))
 
     run.__name__ = f"roundtrip_{codec}"
@@ -308,7 +325,7 @@ for _name in CODERS:
 
 def _implicit(codec):
     def run(spark, d):
-        corpus = Corpus(spark, d)
+        corpus = corpus_of(spark, d)
         return exploded(corpus.named_again(decode_index(encode_index(corpus.lists(), codec, shard_docs=SHARD), "implicit", shard_docs=SHARD)))
 
     run.__name__ = f"implicit_{codec}"
@@ -321,32 +338,32 @@ for _name in ("hybrid_vbyte", "hybrid_word", "hybrid_frame"):
 
 @query
 def headers_vbyte(spark, d):
-    h = headers(encode_index(Corpus(spark, d).lists(), "vbyte"))
+    h = headers(encode_index(corpus_of(spark, d).lists(), "vbyte"))
     return h.select("term_id", "block_no", "first_doc", "last_doc", F.col("n_docs"), "max_tf")
 
 
 @query
 def index_space_vbyte(spark, d):
     """Bytes of coded blocks, with and without headers."""
-    index = written(encode_index(Corpus(spark, d).lists(), "vbyte"), "index")
+    index = written(encode_index(corpus_of(spark, d).lists(), "vbyte"), "index")
     a, b = measures.space(index, "lang_text"), measures.space(index, "lang_text", with_headers=True)
     return a.withColumn("with_headers", F.lit(False)).unionByName(b.withColumn("with_headers", F.lit(True)))
 
 
 @query
 def index_space_hybrid_vbyte(spark, d):
-    return measures.space(encode_index(Corpus(spark, d).lists(), "hybrid_vbyte"), "lang_text").select("codec", "bytes", "docids", "blocks")
+    return measures.space(encode_index(corpus_of(spark, d).lists(), "hybrid_vbyte"), "lang_text").select("codec", "bytes", "docids", "blocks")
 
 
 @query
 def frame_profile(spark, d):
-    return measures.frame_profile(encode_index(Corpus(spark, d).lists(), "optpfd"))
+    return measures.frame_profile(encode_index(corpus_of(spark, d).lists(), "optpfd"))
 
 
 @query
 def next_geq_lookup(spark, d):
     """For every tenth number of every list, its block by header."""
-    corpus = Corpus(spark, d)
+    corpus = corpus_of(spark, d)
     lists = written(corpus.lists(), "lists")
     targets = lists.select("term_id", F.col("doc_id").alias("d"))
     return search.next_geq_lookup(encode_index(lists, "vbyte"), targets)
@@ -356,25 +373,24 @@ def next_geq_lookup(spark, d):
 
 
 def _setup(spark, d, codec: str | None = "hybrid_word", log: str = "turn_log"):
-    corpus = Corpus(spark, d)
-    plan = corpus.plan(log)
-    asked = corpus.asked(plan)
+    corpus = corpus_of(spark, d)
+    plan, asked = corpus.plan(log), corpus.asked(log)
     return asked, plan, written(encode_index(asked, codec, shard_docs=SHARD), "index") if codec else None
 
 
 @query
 def query_log_turns(spark, d):
-    return c.turn_log(spark, d, Corpus(spark, d).vocab)
+    return c.turn_log(spark, d, corpus_of(spark, d).vocab)
 
 
 @query
 def query_log_passages(spark, d):
-    return c.passage_log(spark, d, Corpus(spark, d).vocab)
+    return c.passage_log(spark, d, corpus_of(spark, d).vocab)
 
 
 @query
 def query_plan(spark, d):
-    return Corpus(spark, d).plan().select("query_id", "term", "df", "idf", "pos", "n_terms", "n_known")
+    return corpus_of(spark, d).plan().select("query_id", "term", "df", "idf", "pos", "n_terms", "n_known")
 
 
 @query
@@ -482,11 +498,11 @@ def wand_work(spark, d):
 
 @query
 def term_popularity(spark, d):
-    return caching.term_popularity(c.turn_log(spark, d, Corpus(spark, d).vocab))
+    return caching.term_popularity(c.turn_log(spark, d, corpus_of(spark, d).vocab))
 
 
 def _hits(spark, d, unit):
-    log = written(c.turn_log(spark, d, Corpus(spark, d).vocab), "log")
+    log = written(c.turn_log(spark, d, corpus_of(spark, d).vocab), "log")
     return caching.hit_ratio(log, caching.top_q(caching.term_popularity(log), GRID), unit)
 
 
@@ -502,12 +518,12 @@ def hit_ratio_query(spark, d):
 
 @query
 def top_q_lists(spark, d):
-    return caching.top_q(caching.term_popularity(c.turn_log(spark, d, Corpus(spark, d).vocab)), [10, 20, 50])
+    return caching.top_q(caching.term_popularity(c.turn_log(spark, d, corpus_of(spark, d).vocab)), [10, 20, 50])
 
 
 def _ranked_sizes(spark, d) -> DataFrame:
     """(term, rank, bytes): the asked lists by popularity, with their size in the byte coder."""
-    corpus = Corpus(spark, d)
+    corpus = corpus_of(spark, d)
     pop = caching.term_popularity(c.turn_log(spark, d, corpus.vocab))
     g = gaps.with_gaps(c.with_ids(corpus.named, corpus.vocab))
     size = g.groupBy("term_id").agg(F.sum(gaps.vbyte_bytes(F.col("gap") - 1)).cast("long").alias("bytes"))
@@ -597,7 +613,7 @@ def op_join_full(spark, d):
 @query
 def op_join_range(spark, d):
     """Pairs of overlapping runs of the two longest lists: an equi-join on buckets with a residual."""
-    runs = written(gaps.find_runs(Corpus(spark, d).lists().filter("term_id <= 2")), "runs")
+    runs = written(gaps.find_runs(corpus_of(spark, d).lists().filter("term_id <= 2")), "runs")
     size = 64
     side = lambda t, a: runs.filter(F.col("term_id") == t).select(F.col("start").alias(f"{a}_start"), F.col("stop").alias(f"{a}_stop"), F.explode(F.sequence(F.floor(F.col("start") / size), F.floor(F.col("stop") / size))).alias("bucket"))
     met = side(1, "a").join(side(2, "b"), "bucket").filter("a_start <= b_stop AND b_start <= a_stop")
@@ -606,7 +622,7 @@ def op_join_range(spark, d):
 
 @query
 def op_join_theta(spark, d):
-    log = c.turn_log(spark, d, Corpus(spark, d).vocab)
+    log = c.turn_log(spark, d, corpus_of(spark, d).vocab)
     a, b = log.select("query_id", F.col("term").alias("t1")), log.select("query_id", F.col("term").alias("t2"))
     return a.join(b, "query_id").filter("t1 < t2").groupBy("t1", "t2").agg(F.count(F.lit(1)).alias("n"))
 
