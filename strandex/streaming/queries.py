@@ -18,7 +18,10 @@ from strandex.streaming.runs import compact_segments, segment_writer, sessions,
 def _stream(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """A given table as a file stream: its files are the micro-batches."""
     schema = read_table(spark, sf_dir, name).schema
-    return spark.readStream.schema(schema).option("pathGlobFilter", "*.parquet").parquet(f"{sf_dir}/{name}.parquet*")
+    # Event time is a zoned timestamp in Structured Streaming; the tables hold times without zone, read as session time.
+    zoned = {f.name: F.col(f.name).cast("timestamp") for f in schema if f.dataType.typeName() == "timestamp_ntz"}
+    stream = spark.readStream.schema(schema).option("pathGlobFilter", "*.parquet").parquet(f"{sf_dir}/{name}.parquet*")
+    return stream.withColumns(zoned) if zoned else stream
 
 
 def _drained(spark: SparkSession, df: DataFrame, mode: str = "append") -> DataFrame:

@@ -43,20 +43,20 @@ def windowed(stream: DataFrame, ts: str, size: str, slide: str | None = None, la
     """(start, event_type, n, v): counts and sums in tumbling or sliding windows; rows later than the watermark are dropped."""
     w = F.window(ts, size, slide) if slide else F.window(ts, size)
     out = stream.withWatermark(ts, late).groupBy(w.alias("w"), "event_type").agg(F.count(F.lit(1)).alias("n"), F.sum("event_id").alias("v"))
-    return out.select(F.col("w.start").alias("start"), "event_type", "n", "v")
+    return out.select(F.col("w.start").cast("timestamp_ntz").alias("start"), "event_type", "n", "v")
 
 
 def sessions(stream: DataFrame, ts: str, gap: str, late: str = "1 hour") -> DataFrame:
     """(user_id, start, n): sessions that end after a gap without events."""
     out = stream.withWatermark(ts, late).groupBy(F.session_window(ts, gap).alias("w"), "user_id").agg(F.count(F.lit(1)).alias("n"))
-    return out.select("user_id", F.col("w.start").alias("start"), "n")
+    return out.select("user_id", F.col("w.start").cast("timestamp_ntz").alias("start"), "n")
 
 
 def trending_terms(stream: DataFrame, ts: str, text: str, size: str = "1 hour") -> DataFrame:
     """(start, term, n): how often terms are asked for in a window, for a cache that follows the log."""
     terms = stream.select(ts, F.explode(F.regexp_extract_all(F.lower(text), F.lit("[a-zß-ÿ]+"), F.lit(0))).alias("term"))
     out = terms.withWatermark(ts, "1 hour").groupBy(F.window(ts, size).alias("w"), "term").agg(F.count(F.lit(1)).alias("n"))
-    return out.select(F.col("w.start").alias("start"), "term", "n")
+    return out.select(F.col("w.start").cast("timestamp_ntz").alias("start"), "term", "n")
 
 
 def segment_writer(path: str, vocab: DataFrame, codec: str = "hybrid_word"):
