@@ -8,6 +8,13 @@ from strandex.functions.bits import expand, runs_of, token_intervals
 LIMIT = 1 << 28
 
 
+def rebased(gaps: np.ndarray, sizes: np.ndarray, bases: np.ndarray) -> np.ndarray:
+    """Running sums of plain gaps that begin anew, from its base, in every group of `sizes` gaps."""
+    total = np.append(0, np.cumsum(gaps))
+    start = np.cumsum(sizes) - sizes
+    return total[1:] + np.repeat(bases - total[start], sizes)
+
+
 class Coder:
     name = ""
     #: True: differences are stored as they are; False: less one.
@@ -32,6 +39,26 @@ class Coder:
         """(start, stop), rising; adjacent ones may touch."""
         return runs_of(self.decode(data, n, base, last))
 
+    def intervals_many(self, payloads: list[bytes], ns: np.ndarray, bases: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """intervals() of many blocks, one after the other; coders that can decode them in one pass say how."""
+        values = self.values_many(payloads, ns)
+        if values is None:
+            found = [self.intervals(d, n, b) for d, n, b in zip(payloads, ns.tolist(), bases.tolist())]
+            return (np.concatenate([a for a, _ in found]), np.concatenate([b for _, b in found])) if found else (np.zeros(0, np.int64),) * 2
+        stop = rebased(values if self.plain else values + 1, ns, bases)
+        return stop, stop
+
+    def decode_many(self, payloads: list[bytes], ns: np.ndarray, bases: np.ndarray) -> np.ndarray:
+        """The numbers of many blocks, one after the other."""
+        values = self.values_many(payloads, ns)
+        if values is None:
+            found = [self.decode(d, n, b) for d, n, b in zip(payloads, ns.tolist(), bases.tolist())]
+            return np.concatenate(found) if found else np.zeros(0, np.int64)
+        return rebased(values if self.plain else values + 1, ns, bases)
+
+    def values_many(self, payloads: list[bytes], ns: np.ndarray) -> np.ndarray | None:
+        return None
+
     def encode_values(self, values: np.ndarray) -> bytes:
         raise NotImplementedError
 
@@ -54,5 +81,21 @@ class RunCoder(Coder):
     def intervals(self, data, n, base=0, last=None):
         return token_intervals(*self.decode_tokens(data, n), base)
 
+    #: True where the tokens of joined payloads are the joined tokens.
+    joins = True
+
+    def intervals_many(self, payloads, ns, bases):
+        if not self.joins:
+            return super().intervals_many(payloads, ns, bases)
+        is_run, value = self.decode_tokens(b"".join(payloads), int(ns.sum()))
+        # Tokens hold ns numbers a block in turn: where the running count of numbers is, so is the block.
+        held = np.cumsum(np.where(is_run, value, 1))
+        sizes = np.diff(np.append(0, np.searchsorted(held, np.cumsum(ns)) + 1)) if len(ns) else np.zeros(0, np.int64)
+        stop = rebased(value, sizes, bases)
+        return np.where(is_run, stop - value + 1, stop), stop
+
+    def decode_many(self, payloads, ns, bases):
+        return expand(*self.intervals_many(payloads, ns, bases))
+
     def decode(self, data, n, base=0, last=None):
         return expand(*self.intervals(data, n, base))

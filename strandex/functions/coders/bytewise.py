@@ -59,6 +59,9 @@ class VByte(Coder):
     def decode_values(self, data, n):
         return decode_bytes(data)
 
+    def values_many(self, payloads, ns):
+        return self.decode_values(b"".join(payloads), int(ns.sum()))
+
 
 class VByteQuad(VByte):
     name = "vbyte4"

@@ -11,7 +11,7 @@ import numpy as np
 
 from strandex.functions.bits import bit_lengths, pack_fixed, packed_bytes, tokens, unpack_fixed
 from strandex.functions.coders.base import Coder, RunCoder
-from strandex.functions.coders.words import Word16
+from strandex.functions.coders.words import Word16, sixteen_cases
 
 FRAME = 128
 _WORD16 = Word16()
@@ -32,6 +32,9 @@ class PatchedFrame(Coder):
 
     name = "pfor"
 
+    def values_many(self, payloads, ns):
+        return self.decode_values(b"".join(payloads), int(ns.sum()))
+
     def __init__(self, share: float = 0.1):
         self.share = share
 
@@ -127,17 +130,17 @@ class OptPatchedFrame(NewPatchedFrame):
 
     def width(self, block):
         bits = bit_lengths(block)
-        most = int(bits.max()) if len(bits) else 0
-        best, least = most, len(block) * most
-        for width in range(most - 1, -1, -1):
+        most, n = (int(bits.max()) if len(bits) else 0), len(block)
+        best, least = most, n * most
+        # The widths near the one that leaves a tenth of the values out come first, so that the bound cuts early.
+        guess = super().width(block)
+        for width in sorted(range(most), key=lambda w: abs(w - guess)):
             at = np.flatnonzero(bits > width)
-            if len(block) * width >= least:
-                continue
-            # 16-case words hold at most 28 bits: a lower bound that spares most packings.
-            floor = len(block) * width + int((bits[at] - width).sum()) + self.charge * len(at)
-            if floor >= least:
+            patch = np.concatenate((bit_lengths(np.diff(at, prepend=0)), bits[at] - width))
+            # Words hold 28 bits of data in 32, and no value takes less than one.
+            if n * width + self.charge * len(at) + int(np.maximum(patch, 1).sum()) * 32 / 28 >= least:
                 continue
-            cost = len(block) * width + self.charge * len(at) + 8 * len(_WORD16.encode_values(np.concatenate((np.diff(at, prepend=0), block[at] >> width))))
+            cost = n * width + self.charge * len(at) + 32 * len(sixteen_cases(patch.tolist()))
             if cost < least:
                 best, least = width, cost
         return best

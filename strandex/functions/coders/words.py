@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from itertools import groupby
+
 import numpy as np
 
 from strandex.functions.bits import bit_lengths
@@ -85,6 +87,36 @@ class Word9(Coder):
                 out[first[at][:, None] + np.arange(count)] = _slots(words[at], count, width, 28)
         return out[:n]
 
+    def values_many(self, payloads, ns):
+        words = _words(b"".join(payloads))
+        counts = np.array([c for c, _ in NINE])[(words >> np.uint64(28)).astype(np.int64)]
+        flat = self.decode_values(b"".join(payloads), int(counts.sum()))
+        # A block's last word may be padded: what is over its numbers goes.
+        ends = np.cumsum([len(p) // 4 for p in payloads], dtype=np.int64)
+        room = np.diff(np.append(0, np.append(0, np.cumsum(counts))[ends]))
+        within = np.arange(len(flat)) - np.repeat(np.cumsum(room) - room, room)
+        return flat[within < np.repeat(ns, room)]
+
+
+_RUNS_16 = [[(w, len(list(g))) for w, g in groupby(case)] for case in SIXTEEN]
+
+
+def sixteen_cases(bits: list[int]) -> list[int]:
+    """Cases of the words that hold values of these bit lengths, for short lists."""
+    out, at, n = [], 0, len(bits)
+    while at < n:
+        for case, runs in enumerate(_RUNS_16):
+            k = at
+            for width, count in runs:
+                if k < n and max(bits[k : k + count]) > width:
+                    break
+                k += count
+            else:
+                break
+        out.append(case)
+        at += len(SIXTEEN[case])
+    return out
+
 
 class Word16(Coder):
     name = "word16"
@@ -92,6 +124,16 @@ class Word16(Coder):
     def encode_values(self, values):
         _check(values)
         n, bits = len(values), bit_lengths(values)
+        if n < 200:
+            out, at, plain = [], 0, values.tolist()
+            for case in sixteen_cases(bits.tolist()):
+                word, top = case << 28, 28
+                for width, v in zip(SIXTEEN[case], plain[at:]):
+                    top -= width
+                    word |= v << top
+                out.append(word)
+                at += len(SIXTEEN[case])
+            return np.array(out, ">u4").tobytes()
         best = np.full(n, len(SIXTEEN) - 1)
         ok = {w: np.append(np.append(bits <= w, True), np.ones(28, bool)) for widths in SIXTEEN for w in widths}
         for case in range(len(SIXTEEN) - 1, -1, -1):

@@ -117,28 +117,34 @@ def headers(index: DataFrame) -> DataFrame:
     return index.select(*HEADER)
 
 
+def _columns(batch: pa.RecordBatch) -> Iterator[tuple]:
+    """(coder, shard, term, base, n, payloads, tf payloads) of a batch, coder by coder: blocks of one coder are decoded in one
+    pass."""
+    names = batch.column(batch.schema.get_field_index("codec")).to_pylist()
+    get = lambda name: batch.column(batch.schema.get_field_index(name))
+    for codec in dict.fromkeys(names):
+        at = pa.array([i for i, c in enumerate(names) if c == codec])
+        part = lambda name, at=at: get(name).take(at)
+        tf = part("tf_payload").to_pylist() if "tf_payload" in batch.schema.names else None
+        yield CODERS[codec], *(part(x).to_numpy(zero_copy_only=False) for x in ("shard", "term_id", "base", "n_docs")), part("doc_payload").to_pylist(), tf
+
+
 def _intervals(batches):
     for batch in batches:
-        get = batch.to_pydict()
-        shard, term, start, stop = [], [], [], []
-        for i in range(batch.num_rows):
-            a, b = CODERS[get["codec"][i]].intervals(get["doc_payload"][i], get["n_docs"][i], get["base"][i], get["last_doc"][i])
-            shard.append(np.full(len(a), get["shard"][i])), term.append(np.full(len(a), get["term_id"][i])), start.append(a), stop.append(b)
-        cat = lambda x, k: pa.array(np.concatenate(x) if x else [], k)
-        yield pa.RecordBatch.from_arrays([cat(shard, pa.int32()), cat(term, pa.int32()), cat(start, pa.int64()), cat(stop, pa.int64())], ["shard", "term_id", "start", "stop"])
+        for coder, shard, term, base, n, data, _ in _columns(batch):
+            start, stop = coder.intervals_many(data, n, base)
+            # An interval's block: where the running count of numbers has come to.
+            block = np.searchsorted(np.cumsum(n), np.cumsum(stop - start + 1))
+            yield pa.RecordBatch.from_arrays([pa.array(shard[block], pa.int32()), pa.array(term[block], pa.int32()), pa.array(start, pa.int64()), pa.array(stop, pa.int64())], ["shard", "term_id", "start", "stop"])
 
 
 def _postings(batches):
     for batch in batches:
-        get = batch.to_pydict()
-        shard, term, docs, tf = [], [], [], []
-        for i in range(batch.num_rows):
-            n = get["n_docs"][i]
-            d = CODERS[get["codec"][i]].decode(get["doc_payload"][i], n, get["base"][i], get["last_doc"][i])
-            f = get["tf_payload"][i]
-            shard.append(np.full(n, get["shard"][i])), term.append(np.full(n, get["term_id"][i])), docs.append(d), tf.append(decode_bytes(f) + 1 if f is not None else np.ones(n, np.int64))
-        cat = lambda x, k: pa.array(np.concatenate(x) if x else [], k)
-        yield pa.RecordBatch.from_arrays([cat(shard, pa.int32()), cat(term, pa.int32()), cat(docs, pa.int64()), cat(tf, pa.int32())], ["shard", "term_id", "doc_id", "tf"])
+        for coder, shard, term, base, n, data, tf in _columns(batch):
+            docs = coder.decode_many(data, n, base)
+            known = all(f is not None for f in tf)
+            freq = decode_bytes(b"".join(tf)) + 1 if known else np.concatenate([decode_bytes(f) + 1 if f is not None else np.ones(k, np.int64) for f, k in zip(tf, n.tolist())])
+            yield pa.RecordBatch.from_arrays([pa.array(np.repeat(shard, n), pa.int32()), pa.array(np.repeat(term, n), pa.int32()), pa.array(docs, pa.int64()), pa.array(freq, pa.int32())], ["shard", "term_id", "doc_id", "tf"])
 
 
 def decode_index(index: DataFrame, mode: str = "explicit", shard_docs: int = SHARD_DOCS) -> DataFrame:

@@ -66,11 +66,10 @@ def _timed(mode: str, repeats: int):
             out = []
             for codec, g in rows.groupby("codec"):
                 coder, docids = CODERS[codec], int(g["n_docs"].sum())
-                work = list(zip(g["doc_payload"], g["n_docs"].tolist(), g["base"].tolist(), g["last_doc"].tolist()))
+                data, n, base = g["doc_payload"].tolist(), g["n_docs"].to_numpy(), g["base"].to_numpy()
                 for turn in range(repeats):
                     began = time.perf_counter_ns()
-                    for data, n, base, last in work:
-                        (coder.intervals if mode == "implicit" else coder.decode)(data, n, base, last)
+                    (coder.intervals_many if mode == "implicit" else coder.decode_many)(data, n, base)
                     out.append((codec, turn, docids, time.perf_counter_ns() - began))
             yield pd.DataFrame(out, columns=["codec", "turn", "docids", "ns"])
 

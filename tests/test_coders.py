@@ -108,3 +108,14 @@ def test_optimal_partitions_are_no_larger():
 def test_runs_of():
     a, b = runs_of(np.array([1, 2, 3, 7, 9, 10]))
     assert a.tolist() == [1, 7, 9] and b.tolist() == [3, 7, 10]
+
+
+@pytest.mark.parametrize("name", sorted(CODERS))
+def test_many_blocks_at_once(name):
+    coder, rng = CODERS[name], np.random.default_rng(9)
+    lists = [np.cumsum(np.where(rng.random(n) < 0.7, 1, rng.geometric(0.02, n))) + b for n, b in zip((1, 40, 128, 300, 2, 57), (0, 5, 900, 0, 77, 3))]
+    bases = np.array([0, 5, 900, 0, 77, 3])
+    data, ns = [coder.encode(x, int(b)) for x, b in zip(lists, bases)], np.array([len(x) for x in lists])
+    assert np.array_equal(coder.decode_many(data, ns, bases), np.concatenate(lists))
+    assert np.array_equal(expand(*coder.intervals_many(data, ns, bases)), np.concatenate(lists))
+    assert len(coder.decode_many([], ns[:0], bases[:0])) == 0
