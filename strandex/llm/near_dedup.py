@@ -21,15 +21,15 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from strandex.llm.common import settle, table
 
 BANDS, ROWS, LOW_BITS = 32, 4, 4
 MINIMA = BANDS * ROWS
-#: Confirmed are pairs whose estimate is at most this far below the threshold: over five standard deviations.
-SLACK = 0.2
+#: Confirmed are pairs whose estimate is at most this far below the threshold: 4.6 standard deviations.
+SLACK = 0.17
 NO_ID = -(1 << 63)
 #: Distinct words whose hash a Python worker remembers.
 WORD_CACHE = 500_000
@@ -157,6 +157,14 @@ def _sets(width: int):
     return run
 
 
+def _exploded(batches):
+    """(s, rep): a row for each shingle of each set."""
+    for batch in batches:
+        for i, items in zip(batch.column(0).to_pylist(), batch.column(1)):
+            values = _unpacked(items.as_py()).view(np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(values), pa.array(np.full(len(values), i, np.int64))], ["s", "rep"])
+
+
 def _unpacked(items: bytes) -> np.ndarray:
     raw = np.zeros((len(items) // 5, 8), np.uint8)
     raw[:, :5] = np.frombuffer(items, np.uint8).reshape(-1, 5)
@@ -244,25 +252,30 @@ def clustered(docs: DataFrame, width: int = 5, percent: int = 80, id_col: str =
     met = shared.select(F.explode(F.array_distinct(F.array("hub", "other"))).alias("hub"), "rep").filter("hub <> rep").select(F.least("hub", "rep").alias("u"), F.greatest("hub", "rep").alias("v")).distinct()
     met = settle(candidates(met), "pairs")
 
-    def links_of(pairs: DataFrame) -> DataFrame:
-        ids = pairs.select(F.explode(F.array("u", "v")).alias("doc_id")).distinct()
-        held = texts.join(ids, "doc_id", "left_semi").mapInArrow(_sets(width), "id long, n long, items binary")
-        return settle(confirmed(pairs, settle(held, "sets"), percent), "links")
-
-    links = links_of(met)
+    ids = shared.select(F.col("rep").alias("doc_id")).distinct()
+    sets = settle(texts.join(ids, "doc_id", "left_semi").mapInArrow(_sets(width), "id long, n long, items binary").dropDuplicates(["id"]), "sets")
+    links = settle(confirmed(met, sets, percent), "links")
     comps = settle(components(links), "components")
-    # Keys whose classes are not yet in one component: what lies across components is compared in full.
-    placed = _labelled(shared.select("key", "rep"), comps)
-    split = placed.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).filter("lo <> hi").select("key")
-    rest = settle(placed.join(split, "key").join(sigs, "rep"), "rest")
-    a = rest.select("key", F.col("rep").alias("u"), F.col("component").alias("c1"), F.col("n_shingles").alias("n1"), F.col("sig").alias("s1"))
-    b = rest.select("key", F.col("rep").alias("v"), F.col("component").alias("c2"), F.col("n_shingles").alias("n2"), F.col("sig").alias("s2"))
-    sized = percent * F.greatest("n1", "n2") <= 100 * F.least("n1", "n2")
-    across = a.join(b, "key").filter((F.col("u") < F.col("v")) & (F.col("c1") != F.col("c2")) & sized & (estimate(F.col("s1"), F.col("s2")) >= percent / 100 - SLACK)).select("u", "v").distinct()
-    across = settle(across.join(met, ["u", "v"], "left_anti"), "across")
+
+    # Classes of keys that are not yet in one component are open: what lies across components is compared in full.
+    placed = settle(_labelled(shared.select("key", "rep"), comps), "placed")
+    mixed = lambda rows, key: rows.groupBy(key).agg(F.min("component").alias("lo"), F.max("component").alias("hi")).filter("lo <> hi").select(key)
+    open_ = settle(placed.join(mixed(placed, "key"), "key").select("rep", "component").distinct().join(sigs.withColumnRenamed("n_shingles", "n"), "rep"), "open")
+    # Prefixes: with shingles ordered from rare to common, two sets that reach the threshold share one among the first
+    # n - percent * n + 1 of each; what follows the first shared one bounds the rest, by its place in either order.
+    items = settle(sets.join(open_.select(F.col("rep").alias("id")), "id", "left_semi").select("id", "items").mapInArrow(_exploded, "s long, rep long"), "items")
+    often = items.groupBy("s").agg(F.count(F.lit(1)).alias("c")).filter("c > 1")
+    ranked = items.join(often, "s", "left").withColumn("i", F.row_number().over(Window.partitionBy("rep").orderBy(F.coalesce("c", F.lit(1)), "s")))
+    heads = ranked.filter("c IS NOT NULL").drop("c").join(open_, "rep").filter(100 * (F.col("i") - 1) <= (100 - percent) * F.col("n"))
+    heads = settle(heads.select("s", "i", "rep", "component", "n", "sig"), "heads")
+    heads = heads.join(mixed(heads, "s"), "s")
+    a, b = (heads.select("s", *[F.col(c).alias(f"{c}{k}") for c in ("i", "rep", "component", "n", "sig")]) for k in (1, 2))
+    common = F.least(F.col("n1") - F.col("i1"), F.col("n2") - F.col("i2")) + 1
+    can = ((100 + percent) * common >= percent * (F.col("n1") + F.col("n2"))) & (estimate(F.col("sig1"), F.col("sig2")) >= percent / 100 - SLACK)
+    across = a.join(b, "s").filter((F.col("rep1") < F.col("rep2")) & (F.col("component1") != F.col("component2")) & can)
+    across = settle(across.select(F.col("rep1").alias("u"), F.col("rep2").alias("v")).distinct().join(met, ["u", "v"], "left_anti"), "across")
     if across.limit(1).count():
-        late = links_of(across)
-        comps = settle(components(links.unionByName(late)), "components")
+        comps = settle(components(links.unionByName(confirmed(across, sets, percent))), "components")
 
     member = sign.select("doc_id", "n_shingles", "d1", "d2").join(classes, ["d1", "d2"], "left").withColumn("rep", F.coalesce("rep", "doc_id"))
     out = _labelled(member, comps)
