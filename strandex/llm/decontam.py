@@ -8,7 +8,7 @@ Texts and items are compared by their letters and digits in lower case.
 The benchmark is the query set: it is read in blocks of a bounded number of characters, and each block meets all rows.
 
 Defined cases: a null text is empty and hits nothing; items without letters hit nothing; an item shorter than a segment is one
-segment; repeated rows are reported row by row, repeated items each under their id; an empty table on either side gives an
+segment; repeated rows are reported row by row, repeated items each under their id, items without an id under -1; an empty table on either side gives an
 empty result; columns beside ids and texts are not read.
 """
 

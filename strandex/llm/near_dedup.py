@@ -12,7 +12,7 @@ With bands of 4 out of 128 minima, a pair at similarity 0.8 shares no band with
 64-bit hash, in confirmation by the low 40 bits beside exact set sizes.
 
 Defined cases: a null text is empty; a document without words is linked with nothing; ids name documents, and rows that share one are a class member each;
-rows without an id form one node and get no component; an empty table gives an empty result; columns beside id and text are
+rows without an id are linked with nothing, get no component and are kept; an empty table gives an empty result; columns beside id and text are
 not read.
 """
 
@@ -233,8 +233,10 @@ def clustered(docs: DataFrame, width: int = 5, percent: int = 80, id_col: str =
     """(doc_id, n_shingles, component_id, kept): one row per row of docs."""
     texts = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)).alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     sign = settle(signed(texts, width), "signed")
-    classes = settle(sign.filter("n_shingles > 0").groupBy("d1", "d2").agg(F.min("doc_id").alias("rep")), "classes")
-    reps = classes.select("d1", "d2", F.col("rep").alias("doc_id")).join(sign.filter("n_shingles > 0"), ["doc_id", "d1", "d2"]).select(F.col("doc_id").alias("rep"), "n_shingles", "bands", "sig").dropDuplicates(["rep"])
+    known = F.col("doc_id") != NO_ID
+    real = sign.filter((F.col("n_shingles") > 0) & known)
+    classes = settle(real.groupBy("d1", "d2").agg(F.min("doc_id").alias("rep")), "classes")
+    reps = classes.select("d1", "d2", F.col("rep").alias("doc_id")).join(real, ["doc_id", "d1", "d2"]).select(F.col("doc_id").alias("rep"), "n_shingles", "bands", "sig").dropDuplicates(["rep"])
 
     banded = reps.select("rep", F.explode("bands").alias("key"))
     turn = F.struct(F.xxhash64("rep").alias("h"), "rep")
@@ -279,7 +281,6 @@ def clustered(docs: DataFrame, width: int = 5, percent: int = 80, id_col: str =
 
     member = sign.select("doc_id", "n_shingles", "d1", "d2").join(classes, ["d1", "d2"], "left").withColumn("rep", F.coalesce("rep", "doc_id"))
     out = _labelled(member, comps)
-    known = F.col("doc_id") != NO_ID
     return out.select(F.when(known, F.col("doc_id")).alias("doc_id"), "n_shingles", F.when(known, F.col("component")).alias("component_id"), (~known | (F.col("doc_id") == F.col("component"))).alias("kept"))
 
 

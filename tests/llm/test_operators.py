@@ -163,6 +163,14 @@ def test_near_duplicates_against_all_pairs(spark):
             assert (r.n_shingles, r.component_id, r.kept) == (len(sets[r.doc_id]), want[r.doc_id], want[r.doc_id] == r.doc_id)
 
 
+def test_rows_without_id(spark):
+    text = " ".join(f"w{i}" for i in range(60))
+    docs = spark.createDataFrame([(None, text), (None, text), (2, text), (2, text), (5, text + " x"), (7, None)], "doc_id long, text string")
+    got = collections.Counter(tuple(r) for r in near_dedup.clustered(docs).select("doc_id", "component_id", "kept").collect())
+    assert got == {(None, None, True): 2, (2, 2, True): 2, (5, 2, False): 1, (7, 7, True): 1}
+    assert near_dedup.kept_documents(docs).count() == 5
+
+
 def test_large_family(spark):
     """Hundreds of copies around one text, edited so that many miss the threshold: linear work, exact groups."""
     rng = random.Random(6)
