@@ -14,7 +14,7 @@ from strandex.plans import collections as c
 from strandex.plans.scratch import written
 from strandex.sources.tables import read_table
 
-#: Shortest list of the correctness runs, the cache grid, and the shard width that gives several shards on small tables.
+#: Shortest list of the correctness runs, the cache grid, and the least width of a shard.
 LEAST = 32
 GRID = [10, 20, 50, 100, 200, 500]
 SHARD = 400
@@ -37,6 +37,8 @@ class Corpus:
         self.order = written(c.base_order(spark, sf_dir, order), "order")
         self.named = c.renumbered(self.raw, self.order)
         self.n_docs = self.order.count()
+        #: Numbers a shard: several shards on small tables, some eight on larger ones.
+        self.shard = max(SHARD, -(-self.n_docs // 8))
         self._kept: dict = {}
 
     def _once(self, key, make):
@@ -158,7 +160,7 @@ def _order_intersection(strategy):
     def run(spark, d):
         corpus = corpus_of(spark, d)
         log = c.turn_log(spark, d, corpus.vocab)
-        return c.intersection_over(corpus.raw, corpus.vocab, log, corpus.order, 8, top=100, strategy=strategy, shard_docs=SHARD)
+        return c.intersection_over(corpus.raw, corpus.vocab, log, corpus.order, 8, top=100, strategy=strategy, shard_docs=corpus_of(spark, d).shard)
 
     run.__name__ = f"order_intersection_{strategy}"
     return query(run)
@@ -313,7 +315,7 @@ def size_rle(spark, d):
 def _roundtrip(codec):
     def run(spark, d):
         corpus = corpus_of(spark, d)
-        return corpus.named_again(decode_index(encode_index(corpus.lists(), codec, shard_docs=SHARD), shard_docs=SHARD))
+        return corpus.named_again(decode_index(encode_index(corpus.lists(), codec, shard_docs=corpus_of(spark, d).shard), shard_docs=corpus_of(spark, d).shard))
 
     run.__name__ = f"roundtrip_{codec}"
     return query(run)
@@ -326,7 +328,7 @@ for _name in CODERS:
 def _implicit(codec):
     def run(spark, d):
         corpus = corpus_of(spark, d)
-        return exploded(corpus.named_again(decode_index(encode_index(corpus.lists(), codec, shard_docs=SHARD), "implicit", shard_docs=SHARD)))
+        return exploded(corpus.named_again(decode_index(encode_index(corpus.lists(), codec, shard_docs=corpus_of(spark, d).shard), "implicit", shard_docs=corpus_of(spark, d).shard)))
 
     run.__name__ = f"implicit_{codec}"
     return query(run)
@@ -375,7 +377,7 @@ def next_geq_lookup(spark, d):
 def _setup(spark, d, codec: str | None = "hybrid_word", log: str = "turn_log"):
     corpus = corpus_of(spark, d)
     plan, asked = corpus.plan(log), corpus.asked(log)
-    return asked, plan, written(encode_index(asked, codec, shard_docs=SHARD), "index") if codec else None
+    return asked, plan, written(encode_index(asked, codec, shard_docs=corpus_of(spark, d).shard), "index") if codec else None
 
 
 @query
@@ -402,7 +404,7 @@ def and_plain(spark, d):
 def _and_cursor(codec):
     def run(spark, d):
         _, plan, index = _setup(spark, d, codec)
-        return exploded(search.search_and(index, plan, shard_docs=SHARD))
+        return exploded(search.search_and(index, plan, shard_docs=corpus_of(spark, d).shard))
 
     run.__name__ = f"and_cursor_{codec}"
     return query(run)
@@ -415,13 +417,13 @@ for _name in ("vbyte", "word9", "optpfd", "pef", "hybrid_vbyte", "hybrid_word",
 @query
 def and_passages(spark, d):
     _, plan, index = _setup(spark, d, "hybrid_frame", "passage_log")
-    return exploded(search.search_and(index, plan, shard_docs=SHARD))
+    return exploded(search.search_and(index, plan, shard_docs=corpus_of(spark, d).shard))
 
 
 @query
 def and_blockwise(spark, d):
     _, plan, index = _setup(spark, d)
-    return search.and_blockwise(index, plan, shard_docs=SHARD)
+    return search.and_blockwise(index, plan, shard_docs=corpus_of(spark, d).shard)
 
 
 @query
@@ -445,7 +447,7 @@ def or_docs(spark, d):
 def _or_cursor(codec):
     def run(spark, d):
         _, plan, index = _setup(spark, d, codec)
-        return search.search_or(index, plan, shard_docs=SHARD)
+        return search.search_or(index, plan, shard_docs=corpus_of(spark, d).shard)
 
     run.__name__ = f"or_cursor_{codec}"
     return query(run)
@@ -476,7 +478,7 @@ def ranked_exhaustive(spark, d):
 def _wand(codec, block_max):
     def run(spark, d):
         _, plan, index = _setup(spark, d, codec)
-        return search.search_wand(index, plan, block_max=block_max, shard_docs=SHARD)
+        return search.search_wand(index, plan, block_max=block_max, shard_docs=corpus_of(spark, d).shard)
 
     run.__name__ = f"{'block_max' if block_max else 'wand'}_top10_{codec}"
     return query(run)
@@ -490,7 +492,7 @@ _wand("hybrid_word", True)
 @query
 def wand_work(spark, d):
     _, plan, index = _setup(spark, d)
-    return search.counters(search.search_raw(index, plan, "wand", shard_docs=SHARD))
+    return search.counters(search.search_raw(index, plan, "wand", shard_docs=corpus_of(spark, d).shard))
 
 
 # Caching
