@@ -144,8 +144,9 @@ class Model:
         rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
         fit = F.coalesce(F.col("good") & ~F.col("held"), F.lit(False))
         counted = rows.join(self.marks, "doc_id", "left").select("text", fit.alias("fit")).mapInArrow(_count, "kind int, bucket long, n long")
-        found = counted.groupBy("kind", "bucket").agg(F.sum("n").alias("n")).toPandas()  # 2 * BUCKETS rows at most
-        raw, target = (np.bincount(t["bucket"].to_numpy(np.int64), weights=t["n"].to_numpy(np.float64), minlength=BUCKETS) for t in (found[found["kind"] == k] for k in (0, 1)))
+        found = counted.groupBy("kind", "bucket").agg(F.sum("n").alias("n")).toArrow()  # 2 * BUCKETS rows at most
+        kind, bucket, n = (found.column(c).to_numpy() for c in ("kind", "bucket", "n"))
+        raw, target = (np.bincount(bucket[kind == k], weights=n[kind == k], minlength=BUCKETS).astype(np.float64) for k in (0, 1))
         self.ratios = log_ratios(raw, target) if target.sum() else np.zeros(BUCKETS, np.float32)
 
 
