@@ -1,0 +1,193 @@
+"""Substring dedup by word windows at every offset.
+
+A text is its words in lower case. Every window of WINDOW words that an earlier place holds too, by document id, text hash and
+place, is a repeat, wherever it begins or ends; the repeats of a document are merged, so a longer passage is one span.
+Places are kept in code points of the original text.
+
+Hashing every window is too many rows, so a first pass finds where repeats can be. The least hash of the short grams in a
+window depends on the window's words alone, so equal windows have equal least grams. Only these least grams, some 7 in 100
+words, are counted; windows whose least gram occurs at one place only are alone, and the others are hashed in full
+(128 bits) and compared. Nothing that repeats is lost. Exact copies of a text are whole repeats and lend no windows.
+
+Defined cases: a null text has no words; rows that share id and text are one row; rows without an id come first; an empty
+table gives an empty result.
+"""
+
+from __future__ import annotations
+
+import re
+
+import numpy as np
+import pyarrow as pa
+import xxhash
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from strandex.llm.common import BLANK, WORD, settle, table, text_of
+
+#: Words in a window, and in a gram.
+WINDOW, GRAM = 50, 25
+NO_ID = -(1 << 63)
+WORD_CACHE = 300_000
+_WORDS = re.compile(WORD)
+_BLANKS = re.compile(rf"[{BLANK}]+")
+_BASES = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
+_SPANS = "array<struct<start:int,end:int>>"
+
+
+class _Hashes(dict):
+    """Word -> hash of its lower case."""
+
+    def __missing__(self, word: str) -> int:
+        if len(self) >= WORD_CACHE:
+            self.clear()
+        self[word] = h = xxhash.xxh3_64_intdigest(word.lower())
+        return h
+
+
+def _hashed(text: str, hashes: dict) -> np.ndarray:
+    words = [w for w in _BLANKS.split(text) if w]
+    return np.fromiter(map(hashes.__getitem__, words), np.uint64, len(words))
+
+
+def _mixed(x: np.ndarray) -> np.ndarray:
+    x = (x ^ (x >> np.uint64(31))) * np.uint64(0xBF58476D1CE4E5B9)
+    return x ^ (x >> np.uint64(29))
+
+
+def _over(x: np.ndarray, size: int, join) -> np.ndarray:
+    """join over every stretch of `size` places, from stretches of doubled sizes. join(left, right, size of right)."""
+    out, done, have, width = None, 0, x, 1
+    while True:
+        if size & width:
+            out = have if out is None else join(out[: len(out) - width], have[done:], width)
+            done += width
+        if done == size:
+            return out
+        have, width = join(have[: len(have) - width], have[width:], width), 2 * width
+
+
+def _rolled(h: np.ndarray, size: int, base: np.uint64) -> np.ndarray:
+    """A hash of every `size` words in a row."""
+    return _mixed(_over(h, size, lambda a, b, n: a * np.uint64(pow(int(base), n, 1 << 64)) + b))
+
+
+def least_grams(h: np.ndarray, window: int = WINDOW, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray]:
+    """The grams of a text, and of every window the least one."""
+    grams = _rolled(h, gram, _BASES[0])
+    return grams, _over(grams, window - gram + 1, lambda a, b, n: np.minimum(a, b))
+
+
+def _anchors(window: int, gram: int):
+    """(gram, n) of each text: its windows' least grams, and whether they stand at one place or more."""
+
+    def run(batches):
+        hashes = _Hashes()
+        for batch in batches:
+            at, found, times = [], [], []
+            for row, text in enumerate(batch.column(2)):
+                h = _hashed(text.as_py(), hashes)
+                if len(h) < window:
+                    continue
+                grams, least = least_grams(h, window, gram)
+                least = np.unique(least)
+                place = np.minimum(np.searchsorted(least, grams), len(least) - 1)
+                n = np.bincount(place[least[place] == grams], minlength=len(least))
+                at.append(np.full(len(least), row)), found.append(least), times.append(np.minimum(n, 2))
+            if at:
+                rows = pa.array(np.concatenate(at))
+                yield pa.RecordBatch.from_arrays([batch.column(0).take(rows), batch.column(1).take(rows), pa.array(np.concatenate(found).view(np.int64)), pa.array(np.concatenate(times).astype(np.int32))], ["id", "h", "gram", "n"])
+
+    return run
+
+
+def _windows(window: int, gram: int):
+    """The windows of texts whose least gram is among the given ones: (id, h, start, end, h1, h2)."""
+
+    def run(batches):
+        hashes = _Hashes()
+        for batch in batches:
+            for row, (text, known) in enumerate(zip(batch.column(2), batch.column(3))):
+                text = text.as_py()
+                h = _hashed(text, hashes)
+                _, least = least_grams(h, window, gram)
+                at = np.flatnonzero(np.isin(least, known.values.to_numpy(zero_copy_only=False).view(np.uint64)))
+                places = np.array([m.span() for m in _WORDS.finditer(text)], np.int32)
+                h1, h2 = _rolled(h, window, _BASES[0])[at], _rolled(_mixed(h), window, _BASES[1])[at]
+                start, end = places[at, 0], places[at + window - 1, 1]
+                for i in range(0, len(at), 1 << 16):
+                    s = slice(i, i + (1 << 16))
+                    rows = pa.array(np.full(len(at[s]), row))
+                    yield pa.RecordBatch.from_arrays([batch.column(0).take(rows), batch.column(1).take(rows), pa.array(start[s]), pa.array(end[s]), pa.array(h1[s].view(np.int64)), pa.array(h2[s].view(np.int64))], ["id", "h", "start", "end", "h1", "h2"])
+
+    return run
+
+
+def _of_copies(window: int):
+    """What goes of a text that an earlier document holds whole: from its first word to its last."""
+
+    def run(batches):
+        for batch in batches:
+            at, start, end = [], [], []
+            for row, text in enumerate(batch.column(2)):
+                places = [m.span() for m in _WORDS.finditer(text.as_py())]
+                if len(places) >= window:
+                    at.append(row), start.append(places[0][0]), end.append(places[-1][1])
+            rows = pa.array(at, pa.int64())
+            yield pa.RecordBatch.from_arrays([batch.column(0).take(rows), batch.column(1).take(rows), pa.array(start, pa.int32()), pa.array(end, pa.int32())], ["id", "h", "start", "end"])
+
+    return run
+
+
+def _again(units: DataFrame) -> DataFrame:
+    """(id, h, start, end) of the units (id, h, start, end, h1, h2) that are not the first of their hash."""
+    place = F.struct("id", "h", "start")
+    first = units.groupBy("h1", "h2").agg(F.min(place).alias("first"), F.count(F.lit(1)).alias("n")).filter("n > 1").drop("n")
+    return units.join(first, ["h1", "h2"]).filter(place != F.col("first")).select("id", "h", "start", "end")
+
+
+def _texts(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """(id, h, g, text): a row is named by its id and its text's hash; g is a second hash."""
+    text = text_of(text_col)
+    return docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)).alias("id"), F.xxhash64(text).alias("h"), F.xxhash64(F.lit(43), text).alias("g"), text.alias("text"))
+
+
+def repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = WINDOW, gram: int = GRAM) -> DataFrame:
+    """(id, h, start, end): the places that repeat an earlier one. They overlap."""
+    texts = _texts(docs, id_col, text_col).filter(F.length("text") >= 2 * window - 1)
+    first = settle(texts.groupBy("h", "g").agg(F.min("id").alias("first"), F.max("id").alias("last")).filter("first < last").drop("last"), "copied")
+    marked = texts.join(first, ["h", "g"], "left").withColumn("copy", F.coalesce(F.col("id") > F.col("first"), F.lit(False)))
+    marked = settle(marked.select("id", "h", "text", "copy"), "texts")
+    copies = marked.filter("copy").select("id", "h", "text").mapInArrow(_of_copies(window), "id long, h long, start int, end int")
+    own = marked.filter("NOT copy").select("id", "h", "text")
+    anchors = settle(own.mapInArrow(_anchors(window, gram), "id long, h long, gram long, n int").dropDuplicates(["id", "h", "gram"]), "anchors")
+    often = anchors.groupBy("gram").agg(F.sum("n").alias("n")).filter("n > 1").select("gram")
+    held = anchors.select("id", "h", "gram").join(often, "gram").groupBy("id", "h").agg(F.collect_list("gram").alias("grams"))
+    hit = own.dropDuplicates(["id", "h"]).join(held, ["id", "h"]).select("id", "h", "text", "grams")
+    units = settle(hit.mapInArrow(_windows(window, gram), "id long, h long, start int, end int, h1 long, h2 long"), "windows")
+    return _again(units).unionByName(copies)
+
+
+def merged(found: DataFrame) -> DataFrame:
+    """(id, h, spans): the places of a document in order, overlapping ones as one."""
+    none = F.array().cast(_SPANS)
+    state = F.struct(none.alias("out"), F.lit(-1).alias("a"), F.lit(-1).alias("b"))
+    span = lambda s: F.array(F.struct(s["a"].alias("start"), s["b"].alias("end")))
+
+    def step(s, x):
+        inside = x["start"] <= s["b"]
+        closed = F.when(inside | (s["b"] < 0), s["out"]).otherwise(F.concat(s["out"], span(s)))
+        return F.struct(closed.alias("out"), F.when(inside, s["a"]).otherwise(x["start"]).alias("a"), F.when(inside, F.greatest(s["b"], x["end"])).otherwise(x["end"]).alias("b"))
+
+    places = F.sort_array(F.collect_set(F.struct("start", "end")))
+    return found.groupBy("id", "h").agg(places.alias("p")).select("id", "h", F.aggregate("p", state, step, lambda s: F.concat(s["out"], span(s))).alias("spans"))
+
+
+def op8_passage_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The documents that lose passages: how many, how many characters, and the passages' places."""
+    s = F.col("spans")
+    return merged(repeats(table(spark, sf_dir, "documents"))).select(
+        F.when(F.col("id") != NO_ID, F.col("id")).alias("doc_id"), F.size(s).cast("long").alias("n_removed"),
+        F.aggregate(s, F.lit(0).cast("long"), lambda n, x: n + x["end"] - x["start"]).alias("removed_chars"),
+        F.array_join(F.transform(s, lambda x: F.concat(x["start"].cast("string"), F.lit(":"), x["end"].cast("string"))), ",").alias("spans"),
+    )

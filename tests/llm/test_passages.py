@@ -1,0 +1,50 @@
+"""Repeated passages against a plain scan of all windows."""
+
+import random
+
+from strandex.llm import passages
+from tests.llm.test_operators import frame
+
+
+def _plain(texts, window):
+    """Characters that lie in a window of words which an earlier place holds."""
+    seen, out = set(), []
+    for t in texts:
+        places = [m.span() for m in passages._WORDS.finditer(t or "")]
+        gone = set()
+        for i in range(len(places) - window + 1):
+            key = tuple(t[a:b].lower() for a, b in places[i : i + window])
+            if key in seen:
+                gone |= set(range(places[i][0], places[i + window - 1][1]))
+            seen.add(key)
+        out.append(gone)
+    return out
+
+
+def _chars(rows):
+    return {(r.id, c) for r in rows for s in r.spans for c in range(s.start, s.end)}
+
+
+def test_passages_inside_lines(spark):
+    rng = random.Random(3)
+    words = lambda n: [rng.choice("abcdefghij") + str(rng.randrange(3000)) for _ in range(n)]
+    common = [words(n) for n in (50, 61, 308, 49)]
+    texts = []
+    for _ in range(30):
+        parts = words(rng.randrange(80))
+        for _ in range(rng.randrange(3)):
+            c = rng.choice(common)
+            a = rng.randrange(len(c) // 3)
+            parts += rng.choice([c, c, c[a:], [w.upper() for w in c]]) + words(rng.randrange(1, 30))
+        texts.append("".join(w + rng.choice([" ", " ", "  ", "\n", "\t"]) for w in parts))
+    texts += [texts[3], "x y " * 60, None, " ".join(words(400)), texts[5] + " é"]
+    got = _chars(passages.merged(passages.repeats(frame(spark, texts))).collect())
+    want = {(i, c) for i, g in enumerate(_plain(texts, passages.WINDOW)) for c in g}
+    assert want and got == want
+
+
+def test_one_passage_is_one_span(spark):
+    same = " ".join(f"word{i}" for i in range(61))
+    texts = [f"before {same} after it", f"other words stand {same} here", "short"]
+    (row,) = passages.merged(passages.repeats(frame(spark, texts))).collect()
+    assert row.id == 1 and [texts[1][s.start : s.end] for s in row.spans] == [same]
