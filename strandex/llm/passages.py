@@ -1,4 +1,4 @@
-"""Substring dedup by word windows at every offset.
+"""Substring dedup by word windows at every offset, and by lines of any length.
 
 A text is its words in lower case. Every window of WINDOW words that an earlier place holds too, by document id, text hash and
 place, is a repeat, wherever it begins or ends; the repeats of a document are merged, so a longer passage is one span.
@@ -9,6 +9,8 @@ window depends on the window's words alone, so equal windows have equal least gr
 words, are counted; windows whose least gram occurs at one place only are alone, and the others are hashed in full
 (128 bits) and compared. Nothing that repeats is lost. Exact copies of a text are whole repeats and lend no windows.
 
+Lines that are not blank are compared as a whole, also those of one word, so boilerplate that is shorter than a window goes.
+
 Defined cases: a null text has no words; rows that share id and text are one row; rows without an id come first; an empty
 table gives an empty result.
 """
@@ -139,6 +141,36 @@ def _of_copies(window: int):
     return run
 
 
+def _lines(text: str):
+    """(start, end, normal form) of the lines that are not blank."""
+    at = 0
+    for line in text.split("\n"):
+        normal = _BLANKS.sub(" ", line).strip(" ").lower()
+        if normal:
+            yield at, at + len(line), normal
+        at += len(line) + 1
+
+
+def _line_units(hashed: bool):
+    """The lines of texts, with their hashes where these are asked for."""
+
+    def run(batches):
+        for batch in batches:
+            at, start, end, h1, h2 = [], [], [], [], []
+            for row, text in enumerate(batch.column(2)):
+                for a, b, normal in _lines(text.as_py()):
+                    at.append(row), start.append(a), end.append(b)
+                    if hashed:
+                        d = xxhash.xxh3_128_intdigest(normal)
+                        h1.append((d >> 64) - (1 << 63)), h2.append((d & (1 << 64) - 1) - (1 << 63))
+            rows = pa.array(at, pa.int64())
+            out = [batch.column(0).take(rows), batch.column(1).take(rows), pa.array(start, pa.int32()), pa.array(end, pa.int32())]
+            out += [pa.array(h1, pa.int64()), pa.array(h2, pa.int64())] if hashed else []
+            yield pa.RecordBatch.from_arrays(out, ["id", "h", "start", "end", "h1", "h2"][: len(out)])
+
+    return run
+
+
 def _again(units: DataFrame) -> DataFrame:
     """(id, h, start, end) of the units (id, h, start, end, h1, h2) that are not the first of their hash."""
     place = F.struct("id", "h", "start")
@@ -152,14 +184,17 @@ def _texts(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)).alias("id"), F.xxhash64(text).alias("h"), F.xxhash64(F.lit(43), text).alias("g"), text.alias("text"))
 
 
-def repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = WINDOW, gram: int = GRAM) -> DataFrame:
-    """(id, h, start, end): the places that repeat an earlier one. They overlap."""
-    texts = _texts(docs, id_col, text_col).filter(F.length("text") >= 2 * window - 1)
+def _marked(texts: DataFrame) -> DataFrame:
+    """texts with the column copy: an earlier document has the same text."""
     first = settle(texts.groupBy("h", "g").agg(F.min("id").alias("first"), F.max("id").alias("last")).filter("first < last").drop("last"), "copied")
     marked = texts.join(first, ["h", "g"], "left").withColumn("copy", F.coalesce(F.col("id") > F.col("first"), F.lit(False)))
-    marked = settle(marked.select("id", "h", "text", "copy"), "texts")
-    copies = marked.filter("copy").select("id", "h", "text").mapInArrow(_of_copies(window), "id long, h long, start int, end int")
-    own = marked.filter("NOT copy").select("id", "h", "text")
+    return marked.select("id", "h", "text", "copy")
+
+
+def _window_repeats(marked: DataFrame, window: int, gram: int) -> DataFrame:
+    long = marked.filter(F.length("text") >= 2 * window - 1)
+    copies = long.filter("copy").select("id", "h", "text").mapInArrow(_of_copies(window), "id long, h long, start int, end int")
+    own = long.filter("NOT copy").select("id", "h", "text")
     anchors = settle(own.mapInArrow(_anchors(window, gram), "id long, h long, gram long, n int").dropDuplicates(["id", "h", "gram"]), "anchors")
     often = anchors.groupBy("gram").agg(F.sum("n").alias("n")).filter("n > 1").select("gram")
     held = anchors.select("id", "h", "gram").join(often, "gram").groupBy("id", "h").agg(F.collect_list("gram").alias("grams"))
@@ -168,6 +203,19 @@ def repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", win
     return _again(units).unionByName(copies)
 
 
+def _line_repeats(marked: DataFrame) -> DataFrame:
+    lines = lambda rows, hashed, more: rows.select("id", "h", "text").mapInArrow(_line_units(hashed), "id long, h long, start int, end int" + more)
+    units = settle(lines(marked.filter("NOT copy"), True, ", h1 long, h2 long"), "lines")
+    return _again(units).unionByName(lines(marked.filter("copy"), False, ""))
+
+
+def repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = WINDOW, gram: int = GRAM, lines: bool = False) -> DataFrame:
+    """(id, h, start, end): the places that repeat an earlier one. They overlap. lines: lines of any length, too."""
+    marked = _marked(_texts(docs, id_col, text_col))
+    out = _window_repeats(marked, window, gram)
+    return out.unionByName(_line_repeats(marked)) if lines else out
+
+
 def merged(found: DataFrame) -> DataFrame:
     """(id, h, spans): the places of a document in order, overlapping ones as one."""
     none = F.array().cast(_SPANS)
@@ -184,9 +232,9 @@ def merged(found: DataFrame) -> DataFrame:
 
 
 def op8_passage_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The documents that lose passages: how many, how many characters, and the passages' places."""
+    """The documents that lose passages or lines: how many, how many characters, and the places."""
     s = F.col("spans")
-    return merged(repeats(table(spark, sf_dir, "documents"))).select(
+    return merged(repeats(table(spark, sf_dir, "documents"), lines=True)).select(
         F.when(F.col("id") != NO_ID, F.col("id")).alias("doc_id"), F.size(s).cast("long").alias("n_removed"),
         F.aggregate(s, F.lit(0).cast("long"), lambda n, x: n + x["end"] - x["start"]).alias("removed_chars"),
         F.array_join(F.transform(s, lambda x: F.concat(x["start"].cast("string"), F.lit(":"), x["end"].cast("string"))), ",").alias("spans"),

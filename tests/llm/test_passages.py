@@ -48,3 +48,10 @@ def test_one_passage_is_one_span(spark):
     texts = [f"before {same} after it", f"other words stand {same} here", "short"]
     (row,) = passages.merged(passages.repeats(frame(spark, texts))).collect()
     assert row.id == 1 and [texts[1][s.start : s.end] for s in row.spans] == [same]
+
+
+def test_short_lines(spark):
+    """Lines of every length, with copies of whole texts, blanks and case."""
+    texts = ["MIT License\nown text\n\n}", "}\n mit  LICENSE \nmore text", "MIT License\nown text\n\n}", None, "\n \n", "alone here\nalone here"]
+    got = {r.id: [texts[r.id][s.start : s.end] for s in r.spans] for r in passages.merged(passages.repeats(frame(spark, texts), lines=True)).collect()}
+    assert got == {1: ["}", " mit  LICENSE "], 2: ["MIT License", "own text", "}"], 5: ["alone here"]}
