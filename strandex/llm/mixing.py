@@ -200,10 +200,13 @@ def mix(sizes: DataFrame, weights=(1, 2, 3), most: int = MOST_COPIES, seed: int
 def mixed_documents(docs: DataFrame, **options) -> DataFrame:
     """Documents with the column copies; those taken 0 times are left out."""
     sizes = settle(sized(docs), "sizes")
-    taken = mix(sizes, **options).filter("copies > 0").select("doc_id", F.col("source").alias("_src"), "copies").dropDuplicates(["doc_id", "_src"])
+    # Rows without an id are one unit a source, as in mix().
+    unit = F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID))
+    taken = mix(sizes, **options).filter("copies > 0").select(unit.alias("_unit"), F.col("source").alias("_src"), "copies").dropDuplicates(["_unit", "_src"])
     # Ids are joined alone; the source is compared after it, so that no source becomes a hot key.
     base = docs.drop("copies")
-    return base.join(taken, "doc_id").filter(F.col("source").cast("string").eqNullSafe(F.col("_src"))).select(*base.columns, "copies")
+    keyed = base.withColumn("_unit", unit).join(taken, "_unit").filter(F.col("source").cast("string").eqNullSafe(F.col("_src")))
+    return keyed.select(*base.columns, "copies")
 
 
 def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:

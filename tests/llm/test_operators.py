@@ -419,3 +419,11 @@ def test_repeated_ids_are_one_unit(spark):
     docs = frame(spark, ["a b c"] * 4).selectExpr("cast(1 as long) AS doc_id", "text", "source")
     rows = mixing.mix(common.settle(mixing.sized(docs), "sizes")).collect()
     assert len(rows) == 4 and len({r.copies for r in rows}) == 1
+
+
+def test_documents_without_id_are_mixed(spark):
+    docs = frame(spark, [f"word number {i} " * 5 for i in range(12)], ["a", None, "b"] * 4).selectExpr("if(doc_id < 9, null, doc_id) AS doc_id", "text", "source")
+    taken = mixing.mix(common.settle(mixing.sized(docs), "sizes")).filter("copies > 0")
+    rows = mixing.mixed_documents(docs).collect()
+    assert sum(r.doc_id is None for r in rows) == taken.filter("doc_id IS NULL").count() > 0
+    assert len(rows) == taken.count() and sum(r.copies * len(r.text.split()) for r in rows) == taken.selectExpr("sum(copies * size)").first()[0]
