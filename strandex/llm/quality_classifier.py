@@ -6,6 +6,9 @@ word, so that long documents don't outweigh short ones. Gumbel noise on the scal
 without replacement by importance; k is the number of documents whose key passes the level that labelled documents held
 out of the fit ask for.
 
+A few words that are far off the target do not move a mean. So the lowest word ratios of a document are looked at beside it:
+where their mean is under a level, learned from held-out good and toxic labels, the document ranks behind all others.
+
 The raw model counts every n-gram of every document. Counts live in a fixed number of buckets, so what the driver gathers
 does not grow with the input. The target model is fitted on at most FIT_ROWS labelled rows, chosen by hash.
 
@@ -35,6 +38,11 @@ FIT_ROWS = 24_000
 GOOD_LOST = 0.002
 #: The noise is small beside differences of importance: a log ratio of 0.1 a word counts as 50.
 SCALE = 500.0
+#: A document's lowest word ratios that are averaged, the share of held-out good documents that may lie under the level of this
+#: average, and what such a document's key loses: more than the means of two documents can differ by.
+LOWEST = 3
+LOW_LOST = 0.005
+BEHIND = 40 * SCALE
 WORD_CACHE = 300_000
 _TOKENS = re.compile(r"\w+|[^\w\s]+")
 
@@ -80,31 +88,49 @@ def log_ratios(raw: np.ndarray, target: np.ndarray) -> np.ndarray:
     return out.astype(np.float32)
 
 
+def lowest(ratios: np.ndarray) -> float:
+    """The mean of the LOWEST smallest ratios; missing ones count 0."""
+    few = np.partition(ratios, LOWEST - 1)[:LOWEST] if len(ratios) > LOWEST else ratios
+    return float(few.sum(dtype=np.float64)) / LOWEST
+
+
 def _score(ratios: np.ndarray, text_at: int):
-    """Adds the column _ratio to batches."""
+    """Adds the columns _ratio and _low to batches."""
 
     def run(batches):
         hashes = _Hashes()
         for batch in batches:
-            out = []
+            out, low = [], []
             for text in batch.column(text_at):
-                b = buckets(text.as_py(), hashes)
-                words = (len(b) + 1) // 2
-                out.append(float(ratios[b].sum(dtype=np.float64)) / words if words else 0.0)
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(out, pa.float64())], [*batch.schema.names, "_ratio"])
+                found = ratios[buckets(text.as_py(), hashes)]
+                words = (len(found) + 1) // 2
+                out.append(float(found.sum(dtype=np.float64)) / words if words else 0.0)
+                low.append(lowest(found[:words]))
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(out, pa.float64()), pa.array(low, pa.float64())], [*batch.schema.names, "_ratio", "_low"])
 
     return run
 
 
 def with_ratio(docs: DataFrame, ratios: np.ndarray, text_col: str = "text") -> DataFrame:
-    """docs with the column _ratio: the mean log ratio a word."""
-    schema = T.StructType([*docs.schema.fields, T.StructField("_ratio", T.DoubleType())])
+    """docs with the columns _ratio, the mean log ratio a word, and _low, the mean of the lowest words."""
+    schema = T.StructType([*docs.schema.fields, T.StructField("_ratio", T.DoubleType()), T.StructField("_low", T.DoubleType())])
     return docs.mapInArrow(_score(ratios, docs.columns.index(text_col)), schema)
 
 
+def low_level(good: np.ndarray, toxic: np.ndarray) -> float:
+    """The level under which most of toxic and at most LOW_LOST of good lie: the largest difference of the two shares."""
+    if not len(good) or not len(toxic):
+        return float("-inf")
+    at = np.unique(np.concatenate((good, toxic)))
+    lost, caught = (np.searchsorted(np.sort(x), at, side="left") / len(x) for x in (good, toxic))
+    gain = np.where(lost <= LOW_LOST, caught - lost, -1.0)
+    best = int(gain.argmax())
+    return float(at[best]) if gain[best] > 0 else float("-inf")
+
+
 def fit_labels(labels: DataFrame, rows: int = FIT_ROWS) -> DataFrame:
-    """(id, good, held): at most `rows` labelled ids, by hash; held ones set the level, the others fit the target."""
-    one = labels.filter("doc_id IS NOT NULL").groupBy(F.col("doc_id").cast("long").alias("id")).agg(F.min(F.coalesce(F.col("quality") > 0, F.lit(False)) & ~F.coalesce(F.col("toxic") > 0, F.lit(False))).alias("good"))
+    """(id, good, toxic, held): at most `rows` labelled ids, by hash; held ones set the level, the others fit the target."""
+    one = labels.filter("doc_id IS NOT NULL").groupBy(F.col("doc_id").cast("long").alias("id")).agg(F.min(F.coalesce(F.col("quality") > 0, F.lit(False)) & ~F.coalesce(F.col("toxic") > 0, F.lit(False))).alias("good"), F.max(F.coalesce(F.col("toxic") > 0, F.lit(False))).alias("toxic"))
     order = F.xxhash64(F.lit(9), "id")
     return one.orderBy(order, "id").limit(rows).withColumn("held", F.expr("pmod(xxhash64(10, id), 2) = 1"))
 
@@ -137,7 +163,8 @@ def cutoff(keys: DataFrame, k: int, bins: int = 4096) -> float:
 
 
 class Model:
-    """Log ratios of the buckets, and the labelled rows (doc_id, good, held) that they and the level come from."""
+    """Log ratios of the buckets, the level of the lowest ones, and the labelled rows (doc_id, good, toxic, held) that these and
+    the level of the keys come from."""
 
     def __init__(self, docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", fit_rows: int = FIT_ROWS):
         self.marks = F.broadcast(settle(fit_labels(labels, fit_rows), "fit").withColumnRenamed("id", "doc_id"))  # fit_rows rows at most
@@ -148,10 +175,14 @@ class Model:
         kind, bucket, n = (found.column(c).to_numpy() for c in ("kind", "bucket", "n"))
         raw, target = (np.bincount(bucket[kind == k], weights=n[kind == k], minlength=BUCKETS).astype(np.float64) for k in (0, 1))
         self.ratios = log_ratios(raw, target) if target.sum() else np.zeros(BUCKETS, np.float32)
+        held = with_ratio(rows.join(self.marks.filter("held AND (good OR toxic)").select("doc_id", "good"), "doc_id"), self.ratios)
+        held = held.select("good", "_low").toPandas()  # few a label
+        good = held["good"].to_numpy(dtype=bool)
+        self.low = low_level(held["_low"].to_numpy()[good], held["_low"].to_numpy()[~good])
 
 
-def key_of(ratio: Column, ident: Column, text: Column, seed: int) -> Column:
-    return ratio * SCALE + gumbel(seed, ident.cast("long"), F.xxhash64(F.coalesce(text.cast("string"), F.lit(""))))
+def key_of(ratio: Column, behind: Column, ident: Column, text: Column, seed: int) -> Column:
+    return ratio * SCALE - F.when(behind, F.lit(BEHIND)).otherwise(0.0) + gumbel(seed, ident.cast("long"), F.xxhash64(F.coalesce(text.cast("string"), F.lit(""))))
 
 
 def drawn(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", k: int | None = None, seed: int = 0) -> tuple[DataFrame, float]:
@@ -159,15 +190,16 @@ def drawn(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str =
     Gumbel noise.
 
     Without k it follows from labels held out of the fit: all documents whose key reaches the level that all but GOOD_LOST
-    of the good ones reach."""
+    of the good ones reach, those behind aside."""
     rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    keys = with_ratio(rows, model.ratios).select("doc_id", F.col("_ratio").alias("log_ratio"), key_of(F.col("_ratio"), F.col("doc_id"), F.col("text"), seed).alias("key"))
+    behind = F.col("_low") < F.lit(model.low)
+    keys = with_ratio(rows, model.ratios).select("doc_id", F.col("_ratio").alias("log_ratio"), key_of(F.col("_ratio"), behind, F.col("doc_id"), F.col("text"), seed).alias("key"), behind.alias("behind"))
     keys = settle(keys, "keys")
     if k is None:
-        good = keys.join(model.marks, "doc_id").filter("held AND good").select("key").toPandas()["key"].to_numpy()  # few a label
+        good = keys.join(model.marks, "doc_id").filter("held AND good AND NOT behind").select("key").toPandas()["key"].to_numpy()  # few a label
         level = float(np.quantile(good, GOOD_LOST)) if len(good) else float("-inf")
         k = keys.filter(F.col("key") >= level).count()
-    return keys, cutoff(keys, k)
+    return keys.drop("behind"), cutoff(keys, k)
 
 
 def kept_documents(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", seed: int = 0) -> DataFrame:
@@ -175,7 +207,8 @@ def kept_documents(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", t
     model = Model(docs, labels, id_col, text_col)
     _, least = drawn(docs, model, id_col, text_col, seed=seed)
     again = with_ratio(docs, model.ratios, text_col)
-    return again.filter(key_of(F.col("_ratio"), F.col(id_col), F.col(text_col), seed) >= least).drop("_ratio")
+    behind = F.col("_low") < F.lit(model.low)
+    return again.filter(key_of(F.col("_ratio"), behind, F.col(id_col), F.col(text_col), seed) >= least).drop("_ratio", "_low")
 
 
 def op9_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:

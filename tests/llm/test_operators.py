@@ -427,3 +427,19 @@ def test_documents_without_id_are_mixed(spark):
     rows = mixing.mixed_documents(docs).collect()
     assert sum(r.doc_id is None for r in rows) == taken.filter("doc_id IS NULL").count() > 0
     assert len(rows) == taken.count() and sum(r.copies * len(r.text.split()) for r in rows) == taken.selectExpr("sum(copies * size)").first()[0]
+
+
+def test_few_toxic_words_are_enough(spark):
+    """Good prose with 3 toxic words in 150: held-out documents go, and clean ones stay."""
+    rng = random.Random(2)
+    plain = [f"w{i}" for i in range(400)]
+    texts = [[rng.choice(plain) for _ in range(150)] for _ in range(1200)]
+    toxic = {i for i in range(1200) if i % 6 == 0}
+    for i in toxic:
+        for at in rng.sample(range(150), 3):
+            texts[i][at] = rng.choice(["vile", "foul"])
+    labels = spark.createDataFrame([(i, 1, int(i in toxic)) for i in range(1200)], "doc_id long, quality int, toxic int")
+    docs = frame(spark, [" ".join(t) for t in texts])
+    kept = {r.doc_id for r in quality_classifier.kept_documents(docs, labels).select("doc_id").collect()}
+    held = {r.id for r in quality_classifier.fit_labels(labels).filter("held").collect()}
+    assert len(held & toxic & kept) <= 0.1 * len(held & toxic) and len((held - toxic) & kept) >= 0.98 * len(held - toxic)
