@@ -151,14 +151,15 @@ def order_intersection(postings: DataFrame, list_rank: DataFrame, base: DataFram
 
     postings (term, doc_id), list_rank (term, rank[, from_pair]) of the selected lists, base an order; documents of no selected
     list come last. strategy: local plans on the driver over at most LOCAL_SIGNATURES signatures, global with one job a
-    round, sharded independently in slices of the base order; auto takes local while it can, else sharded.
+    round, sharded independently in slices of the base order; auto takes local while it can, else
+    global, which has the same rules but for threshold_on, where it knows the residual threshold alone.
     """
     marks = "from_pair" in list_rank.columns
     from_pair = [r.rank for r in list_rank.filter("from_pair").select("rank").collect()] if marks else []
     sigs = written(signatures_of(postings, list_rank, base), "sigs")
     distinct = sigs.filter(F.size("sig") > 0).groupBy("sig").agg(F.count(F.lit(1)).alias("w"))
     if strategy == "auto":
-        strategy = "local" if distinct.limit(LOCAL_SIGNATURES + 1).count() <= LOCAL_SIGNATURES else "sharded"
+        strategy = "local" if distinct.limit(LOCAL_SIGNATURES + 1).count() <= LOCAL_SIGNATURES else "global"
     if strategy == "sharded":
 
         def shard(rows: pd.DataFrame) -> pd.DataFrame:
@@ -175,6 +176,8 @@ def order_intersection(postings: DataFrame, list_rank: DataFrame, base: DataFram
         keyed = sliced.groupBy("shard").applyInPandas(shard, "old_id long, base long, shard long, round long, depth long")
         return order_by_columns(keyed, "old_id", ["shard", "round", F.col("depth").desc(), "base"])
     if strategy == "global":
+        if threshold_on != "residual":
+            raise ValueError("the global strategy has the residual threshold only")
         rules = _plan_global(sigs, least, from_pair, reinsertion, max_rounds)
     else:
         rows = distinct.limit(LOCAL_SIGNATURES + 1).collect()

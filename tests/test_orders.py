@@ -113,3 +113,15 @@ def test_errors_and_path():
     assert order_greedy_path({"x": [1, 3], "y": [2]}, [1, 2, 3]) == [1, 3, 2]
     with pytest.raises(ValueError):
         order_greedy_path({}, list(range(3000)))
+
+
+def test_auto_keeps_the_order_beyond_the_local_bound(spark, monkeypatch):
+    from strandex.operators import intersect_order
+
+    rng = random.Random(5)
+    postings, ranks, base = _tables(spark, [sorted(rng.sample(range(1, 90), 50)) for _ in range(4)])
+    want = _by_new(order_intersection(postings, ranks, base, 3, strategy="local"))
+    monkeypatch.setattr(intersect_order, "LOCAL_SIGNATURES", 3)
+    assert _by_new(order_intersection(postings, ranks, base, 3, shard_docs=16)) == want
+    with pytest.raises(ValueError):
+        order_intersection(postings, ranks, base, 3, threshold_on="full")
