@@ -189,22 +189,49 @@ def field_spans(field: Field, text: str) -> list[tuple[int, int]]:
     return [(a, b) for a, b in out]
 
 
-def _invented(rng: random.Random) -> tuple[list[str], list[int]]:
-    """Tokens and tags of a secret in one of the usual forms."""
+def _several(rng: random.Random, some) -> tuple[list[str], str]:
+    """What stands before a secret of several tokens, and the secret."""
+    letters = string.ascii_letters + string.digits
+    name = rng.choice(["password", "secret", "token", "api_key", "Password", "auth", "credential", "private_key"])
+    lead = rng.choice([f"{name}=", f"{name} = ", f"{name}: ", f'{name}="', f'{name}: "', f"{name} is "])
+    kind = rng.randrange(4)
+    if kind == 0:  # padded base64
+        return lead, some(letters + "+/", 20, 60) + rng.choice(["=", "=="])
+    if kind == 1:  # a user's password in an address
+        return rng.choice(["", "url ", "url=", "connect to "]), some(string.ascii_lowercase, 3, 8) + ":" + some(letters, 8, 20) + "@" + some(string.ascii_lowercase, 3, 9) + rng.choice([".example.com", ".internal", "-db.local"])
+    if kind == 2:  # signs that part tokens
+        return lead, some(letters, 4, 9) + rng.choice("$!~:%^&*") + "".join(some(letters, 2, 8) + rng.choice("$!~:%^&*#") for _ in range(rng.randint(1, 3))) + some(string.digits, 2, 4)
+    what = rng.choice(["RSA PRIVATE KEY", "PRIVATE KEY", "EC PRIVATE KEY"])
+    lines = [some(letters + "+/", 48, 64) for _ in range(rng.randint(1, 6))]
+    return rng.choice(["", "key: "]), "\n".join([f"-----BEGIN {what}-----", *lines[:-1], lines[-1] + rng.choice(["", "=", "=="]), f"-----END {what}-----"])
+
+
+def _invented(rng: random.Random) -> tuple[str, str, str]:
+    """What stands before a secret in one of the usual forms, the secret, and what closes it."""
     letters = string.ascii_letters + string.digits
-    kind = rng.randrange(6)
     some = lambda signs, a, b: "".join(rng.choice(signs) for _ in range(rng.randint(a, b)))
+    if rng.random() < 0.45:
+        lead, value = _several(rng, some)
+        return lead, value, '"' if lead.endswith('"') else ""
+    kind = rng.randrange(6)
     value = [some("0123456789abcdef", 24, 64), some(letters, 16, 44), "AKIA" + some(string.ascii_uppercase + string.digits, 16, 16), "ghp_" + some(letters, 30, 36), "eyJ" + some(letters, 20, 40) + "." + some(letters + "_-", 20, 50), some(letters + "_-", 20, 40)][kind]
     if not any(c.isdigit() for c in value):
         value = value[:-3] + some(string.digits, 3, 3)
     name = rng.choice(["password", "secret", "token", "api_key", "TOKEN", "Password", "auth", "access_key", "credential", "private_key"])
-    lead = rng.choice([[name, "="], [name, "=", '"'], [name, ":"], [name, ":", '"'], ["Authorization", ":", "Bearer"], ['"', name, '"', ":", '"'], ["key"], []] if kind in (2, 3, 4) else [[name, "="], [name, "=", '"'], [name, ":"], [name, ":", '"'], ["Bearer"], ['"', name, '"', ":", '"']])
-    tail = ['"'] if lead and lead[-1] == '"' else []
-    return [*lead, value, *tail], [OUT] * len(lead) + [BEGIN] + [OUT] * len(tail)
+    named = [f"{name}=", f"{name} = ", f'{name}="', f'{name} = "', f"{name}: ", f'{name}: "', "Bearer ", f'"{name}": "']
+    lead = rng.choice(named + ["Authorization: Bearer ", "key ", ""] if kind in (2, 3, 4) else named)
+    return lead, value, '"' if lead.endswith('"') else ""
+
+
+def _not_inside(cut: int, tags: list[int]) -> int:
+    """The last place up to cut where no secret is cut in two."""
+    while cut < len(tags) and tags[cut] == INSIDE:
+        cut -= 1
+    return cut
 
 
 def training_windows(texts: list[str], seed: int = 5) -> list[tuple[list[str], list[int], np.ndarray]]:
-    """Windows of (tokens, tags, text features): half of them with an invented secret, and some long harmless tokens."""
+    """Windows of (tokens, tags, text features): half of them with an invented secret, and some with harmless things that look alike."""
     rng = random.Random(seed)
     out = []
     for k, text in enumerate(texts or ["no secret stands here, only a few plain words."] * 40):
@@ -215,20 +242,25 @@ def training_windows(texts: list[str], seed: int = 5) -> list[tuple[list[str], l
         for _ in range(3):
             at = rng.randrange(len(places))
             part = places[at : at + WINDOW]
-            tags = [OUT] * len(part)
+            tags, last = [OUT] * len(part), None
             for i, (_, (a, b)) in enumerate(part):
-                if any(x <= a and b <= y and b - a >= 12 for _, x, y in own):
-                    tags[i] = BEGIN
+                of = next(((x, y) for _, x, y in own if x <= a and b <= y), None)
+                if of and of != last and b - a >= 12:  # the name and its sign come before the value
+                    tags[i], last = BEGIN, of
+                elif of and of == last:
+                    tags[i] = INSIDE
             tokens = [t for t, _ in part]
             draw = rng.random()
             if draw < 0.5:
-                new, marks = _invented(rng)
-                cut = rng.randrange(1, len(tokens) + 1)
+                lead, value, tail = (_TOKEN.findall(x) for x in _invented(rng))
+                new, marks = lead + value + tail, [OUT] * len(lead) + [BEGIN] + [INSIDE] * (len(value) - 1) + [OUT] * len(tail)
+                cut = _not_inside(rng.randrange(1, len(tokens) + 1), tags)
                 tokens, tags = tokens[:cut] + new + tokens[cut:], tags[:cut] + marks + tags[cut:]
             elif draw < 0.65:
-                plain = rng.choice(["2024-05-17", "1,234,567".replace(",", ""), "www.example.com/a/long/path", "item-" + str(rng.randrange(10**6)), "".join(rng.choice("aeiounrst") for _ in range(22)), str(rng.randrange(10**15, 10**16)), "192.168.10." + str(rng.randrange(256))])
-                cut = rng.randrange(len(tokens) + 1)
-                tokens, tags = tokens[:cut] + [plain] + tokens[cut:], tags[:cut] + [OUT] + tags[cut:]
+                plain = rng.choice(["2024-05-17", "1,234,567".replace(",", ""), "www.example.com/a/long/path", "item-" + str(rng.randrange(10**6)), "".join(rng.choice("aeiounrst") for _ in range(22)), str(rng.randrange(10**15, 10**16)), "192.168.10." + str(rng.randrange(256)), f"anna.{rng.randrange(100)}@post.example.org", f"+{rng.randrange(1, 99)} ({rng.randrange(100, 999)}) {rng.randrange(100, 999)}-{rng.randrange(1000, 9999)}"])
+                new = _TOKEN.findall(plain)
+                cut = _not_inside(rng.randrange(len(tokens) + 1), tags)
+                tokens, tags = tokens[:cut] + new + tokens[cut:], tags[:cut] + [OUT] * len(new) + tags[cut:]
             out.append((tokens[: WINDOW + 8], tags[: WINDOW + 8], text_features(text)))
     return out
 
