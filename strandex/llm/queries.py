@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from strandex.llm import chat, decontam, line_dedup, mixing, near_dedup, passages, pii, quality_classifier, quality_rules, secrets_crf, token_counts
+from strandex.llm import chat, decontam, mixing, near_dedup, pii, quality_classifier, quality_rules, secrets_crf, substring_dedup, token_counts
 
 QUERIES = {
     "op1_chat_format": chat.op1_chat_format,
@@ -12,8 +12,7 @@ QUERIES = {
     "op5_decontamination": decontam.op5_decontamination,
     "op6_secret_scan": secrets_crf.op6_secret_scan,
     "op7_token_counts": token_counts.op7_token_counts,
-    "op8_line_dedup": line_dedup.op8_line_dedup,
-    "op8_passage_dedup": passages.op8_passage_dedup,
+    "op8_substring_dedup": substring_dedup.op8_substring_dedup,
     "op9_quality_classifier": quality_classifier.op9_quality_classifier,
     "op10_mixing": mixing.op10_mixing,
 }
@@ -21,5 +20,5 @@ QUERIES = {
 ORACLE_SQL = {
     "op1_chat_format": chat.OP1_SQL,
     "op4_quality_rules": quality_rules.OP4_SQL,
-    "op8_line_dedup": line_dedup.OP8_SQL,
+    "op8_substring_dedup": substring_dedup.OP8_SQL,
 }

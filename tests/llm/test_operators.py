@@ -7,7 +7,7 @@ import re
 
 import pytest
 
-from strandex.llm import chat, common, decontam, line_dedup, mixing, near_dedup, pii, quality_classifier, quality_rules, queries, secrets_crf, token_counts
+from strandex.llm import chat, common, decontam, mixing, near_dedup, pii, quality_classifier, quality_rules, queries, secrets_crf, substring_dedup, token_counts
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, size long, start string, spans string, kept string, key string, h string, _t string, copies2 string"
 
@@ -38,7 +38,7 @@ def test_odd_rows(spark, rows):
     assert token_counts.counted(docs).count() == n
     assert secrets_crf.secrets(docs).count() == n
     assert mixing.mix(common.settle(mixing.sized(docs), "sizes")).count() == n
-    out = line_dedup.deduplicated(docs)
+    out = substring_dedup.deduplicated(docs)
     assert out.count() == n and out.columns[: len(docs.columns)] == docs.columns
     kept = quality_classifier.kept_documents(docs, labels)
     assert kept.columns == docs.columns and kept.count() <= n
@@ -331,19 +331,6 @@ def test_token_counts_on_documents(spark, sf):
         assert (r.n_tokens, r.n_pretokens) == (sum(_greedy(w.encode(), first, later) for w in words), len(words))
 
 
-# Lines
-
-
-def test_line_dedup(spark):
-    long = " ".join(f"word{i}" for i in range(25))
-    texts = [f"short\n{long}\nend one", f"{long.upper()}  \nend two", f"a\n\n{long}\n{long}", "short\nend"]
-    out = {r.doc_id: r for r in line_dedup.deduplicated(frame(spark, texts)).collect()}
-    assert out[0].text == texts[0] and out[3].text == texts[3]
-    assert out[1].text == "end two" and out[2].text == "a\n\n"
-    assert [texts[1][s.start : s.end] for s in out[1].removed] == [long.upper() + "  "]
-    assert len(out[2].removed) == 2
-
-
 # Classifier
 
 
