@@ -31,6 +31,8 @@ LETTERS_PER_EDIT = 16
 BLOCK_CHARS = 4_000_000
 PIECE = 1 << 18
 BITMAP_BITS = 23
+#: Pairs of a hit and an entry that are held at once.
+HITS = 1 << 20
 _DROP = bytes(c for c in range(128) if not chr(c).isalnum())
 _SAME = bytes(range(256))
 
@@ -61,21 +63,24 @@ def bound(m: int, edits: int) -> int:
 
 
 class Segments:
-    """The segments of some items, with a table of their q-grams."""
+    """The distinct segments of some items, with a table of their q-grams. items: those that have the segment."""
 
     def __init__(self, items: list[tuple[int, str]]):
-        self.item, self.text, self.edits, self.least = [], [], [], []
+        held: dict[bytes, list[int]] = {}
         for item, raw in items:
             data = letters(raw)
             if len(data) < Q:
                 continue
             last = max(0, len(data) - SEGMENT)
-            for at in sorted({*range(0, last + 1, STRIDE), last}):
-                piece = data[at : at + SEGMENT]
-                e = budget(len(piece))
-                while e and len(piece) - Q + 1 - Q * e < 1:
-                    e -= 1
-                self.item.append(item), self.text.append(piece), self.edits.append(e), self.least.append(bound(len(piece), e))
+            for piece in {data[at : at + SEGMENT] for at in {*range(0, last + 1, STRIDE), last}}:
+                held.setdefault(piece, []).append(item)
+        self.text, self.items = list(held), [sorted(set(x)) for x in held.values()]
+        self.edits, self.least = [], []
+        for piece in self.text:
+            e = budget(len(piece))
+            while e and len(piece) - Q + 1 - Q * e < 1:
+                e -= 1
+            self.edits.append(e), self.least.append(bound(len(piece), e))
         hashes = [qgram_hashes(np.frombuffer(t, np.uint8)) for t in self.text]
         h = np.concatenate(hashes) if hashes else np.zeros(0, np.uint64)
         seg = np.repeat(np.arange(len(hashes)), [len(x) for x in hashes]) if hashes else np.zeros(0, np.int64)
@@ -102,27 +107,53 @@ class Segments:
         return (np.concatenate(places), np.concatenate(grams)) if places else (np.zeros(0, np.int64),) * 2
 
     def regions(self, places: np.ndarray, grams: np.ndarray) -> Iterator[tuple[int, int, int]]:
-        """(segment, lowest diagonal, highest diagonal) of the bands that reach their bound."""
+        """(segment, lowest diagonal, highest diagonal) of the bands that reach their bound. Places rise.
+
+        A band's hits lie close together, so the places are worked off in stretches that hold HITS pairs of a hit and an
+        entry, or a single band's: memory does not grow with the text, also where text and segments repeat a few letters."""
         n = self.count[grams]
+        if int(n.sum()) < self.fewest:
+            return
+        lines = 2 * self.width
+        reach = lines + self.width + SEGMENT  # from a band's lowest diagonal to its last hit
+        sums = np.append(0, np.cumsum(n))
+        top = int(places[-1]) // lines + SEGMENT // lines + 2
+        band, from_place = 0, 0
+        while band < top:
+            if from_place < len(places):  # bands that end before the next hit are empty
+                band = max(band, (int(places[from_place]) - reach + SEGMENT) // lines)
+            low = int(np.searchsorted(places, band * lines - SEGMENT))
+            if low == len(places):
+                return
+            far = int(np.searchsorted(sums, sums[low] + HITS, side="right")) - 1
+            stop = top if far >= len(places) else max(band + 1, (int(places[far]) - reach + SEGMENT) // lines)
+            high = int(np.searchsorted(places, stop * lines - SEGMENT + reach))
+            yield from self._bands(places[low:high], grams[low:high], n[low:high], lines, band, stop)
+            band, from_place = stop, int(np.searchsorted(places, stop * lines - SEGMENT))
+
+    def _bands(self, places: np.ndarray, grams: np.ndarray, n: np.ndarray, lines: int, begin: int, stop: int) -> Iterator[tuple[int, int, int]]:
+        """regions() of the bands from begin to before stop."""
         if int(n.sum()) < self.fewest:
             return
         entry = np.repeat(self.first[grams], n) + (np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n))
         seg, off = self.seg[entry], self.off[entry]
         diagonal = np.repeat(places, n) - off
-        lines, edits = 2 * self.width, self.edits_of[seg]
+        edits = self.edits_of[seg]
         band = (diagonal + SEGMENT) // lines  # never negative
         # A band has `lines` diagonals and `edits` more of the next one.
         both = np.concatenate((np.arange(len(seg)), np.flatnonzero(((diagonal + SEGMENT) % lines < edits) & (band > 0))))
         of = band[both].copy()
         of[len(seg) :] -= 1
-        top = int(of.max()) + 1
-        key = (seg[both] * top + of) * SEGMENT + off[both]
-        key = np.unique(key) // SEGMENT
+        within = (of >= begin) & (of < stop)
+        both, of = both[within], of[within] - begin
+        width = stop - begin
+        key = np.unique((seg[both] * width + of) * SEGMENT + off[both]) // SEGMENT
         groups, count = np.unique(key, return_counts=True)
-        s = groups // top
-        for g, i in zip(groups[count >= self.least_of[s]], s[count >= self.least_of[s]]):
-            low = int(g % top) * lines - SEGMENT
-            yield int(i), low, low + lines - 1 + self.edits[i]
+        s = groups // width
+        enough = count >= self.least_of[s]
+        for g, i in zip(groups[enough].tolist(), s[enough].tolist()):
+            low = (g % width + begin) * lines - SEGMENT
+            yield i, low, low + lines - 1 + self.edits[i]
 
 
 def banded_distance(pattern: bytes, text: bytes, low: int, high: int, most: int) -> tuple[int, int, int] | None:
@@ -189,14 +220,19 @@ def _scan(items: list[tuple[int, str]]):
                 doc = np.searchsorted(starts, places, side="right") - 1
                 for d, k, n in zip(*np.unique(doc, return_index=True, return_counts=True)):
                     ident, text, data = held[d]
-                    found: dict[int, list] = {}
+                    found: dict[int, tuple[int, int, int]] = {}  # segment -> edits and hull of its places
                     for s, low, high in segments.regions(places[k : k + n] - starts[d], grams[k : k + n]):
                         if got := banded_distance(segments.text[s], data, low, high, segments.edits[s]):
-                            found.setdefault(segments.item[s], []).append((s, *got))
-                    for item, got in sorted(found.items()):
-                        best = {s: min(x[1] for x in got if x[0] == s) for s, *_ in got}
-                        a, b = original_spans(text.as_py(), [(min(x[2] for x in got), max(x[3] for x in got))])[0]
-                        out.append((ident, item, len(best), sum(best.values()), a, b))
+                            e, a, b = found.get(s, got)
+                            found[s] = min(e, got[0]), min(a, got[1]), max(b, got[2])
+                    by_item: dict[int, list[tuple[int, int, int]]] = {}
+                    for s, got in found.items():
+                        for item in segments.items[s]:
+                            by_item.setdefault(item, []).append(got)
+                    if by_item:
+                        hulls = {item: (min(x[1] for x in got), max(x[2] for x in got)) for item, got in by_item.items()}
+                        spans = dict(zip(hulls, original_spans(text.as_py(), list(hulls.values()))))
+                        out.extend((ident, item, len(got), sum(x[0] for x in got), *spans[item]) for item, got in sorted(by_item.items()))
                 held.clear()
 
             for ident, text in zip(batch.column(0).to_pylist(), batch.column(1)):
@@ -216,14 +252,22 @@ def _scan(items: list[tuple[int, str]]):
 
 
 def _blocks(benchmark: DataFrame) -> Iterator[list[tuple[int, str]]]:
-    """The benchmark's items, BLOCK_CHARS characters at a time on average."""
+    """The benchmark's items, at most BLOCK_CHARS characters at a time, or what a single small bucket of them holds."""
     items = benchmark.select(F.col("item_id").cast("long").alias("i"), F.col("text").cast("string").alias("t")).filter("t IS NOT NULL")
     n = max(1, -(-(items.agg(F.sum(F.length("t"))).first()[0] or 0) // BLOCK_CHARS))
+    blocks: list[list[int]] = [[]]
     if n > 1:
-        items = settle(items.withColumn("b", F.expr(f"pmod(xxhash64(i, t), {n})")), "items")
-    for b in range(n):
-        block = items.filter(F.col("b") == b) if n > 1 else items
-        yield sorted((-1 if r.i is None else r.i, r.t) for r in block.select("i", "t").collect())
+        items = settle(items.withColumn("b", F.expr(f"pmod(xxhash64(i, t), {16 * n})")), "items")
+        room = BLOCK_CHARS
+        for r in items.groupBy("b").agg(F.sum(F.length("t")).alias("c")).orderBy("b").collect():  # 16 rows a block
+            if r.c > room and blocks[-1]:
+                blocks.append([])
+                room = BLOCK_CHARS
+            blocks[-1].append(r.b)
+            room -= r.c
+    for block in blocks:
+        chosen = items.filter(F.col("b").isin(block)) if block else items
+        yield sorted((-1 if r.i is None else r.i, r.t) for r in chosen.select("i", "t").collect())
 
 
 def contaminated(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
