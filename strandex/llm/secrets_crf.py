@@ -4,12 +4,14 @@ Tokens are tagged as begin, inside or outside of a secret by their shape, their
 and decoded by Viterbi. Base spans (assignments to names such as password, access keys, long hexadecimal runs) are found by
 pattern and always stay; the field adds the spans that they do not cover.
 
-The field is trained on windows of at most TRAIN_ROWS documents, chosen by hash, into which invented secrets are set in the
-forms in which secrets appear. A text in which no token could pay for the way out of the outside state and back has the
-outside state everywhere; only the other texts need the full decoding, which gives the same tags.
-
-Defined cases: a null text is empty and has no spans; an empty table gives an empty result; repeated rows are tagged row by row;
-columns beside id and text are not read.
+The field is trained on windows of at most TRAIN_ROWS documents, chosen by the hash of their ids and cut from the whole texts by
+the tasks that hold them, so that the driver sees windows alone. Into some of them invented secrets are set in the forms in
+which secrets appear. A text in which no token could pay for the way out of the outside state and back has the
+outside state everywhere; only the other texts need the full decoding, which gives the same tags. Of the tagged spans those
+stay whose path is likelier than the outside state by LEAST_GAIN.
+
+Defined cases: a null text is empty and has no spans; an empty table gives an empty result; repeated rows are tagged row by row, and
+of rows that share an id one lends windows; columns beside id and text are not read.
 """
 
 from __future__ import annotations
@@ -21,6 +23,7 @@ import string
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -28,16 +31,19 @@ from strandex.llm.common import table
 
 BASE_KINDS = ("assign", "access", "hex")
 KINDS = (*BASE_KINDS, "field")
-#: Documents that lend windows to the training, and tokens in a window.
+#: Documents that lend windows to the training, windows of each, and tokens in a window.
 TRAIN_ROWS = 400
+WINDOWS = 8
 WINDOW = 28
+#: Log-odds against the outside state that a tagged span must reach.
+LEAST_GAIN = 4.0
 TOKEN_CACHE = 400_000
 
 _ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.I | re.A)
 _ASSIGN_HINTS = ("passw", "secret", "token", "apikey", "api_key")
 _ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 _HEX = re.compile(r"[0-9a-f]{24,}")
-_TOKEN = re.compile(r"[\w+/.\-]+|[^\w\s]")
+_TOKEN = re.compile(r"[\w+/\-]+(?:\.[\w+/\-]+)*|[^\w\s]")  # a sentence's full stop is a token of its own
 _KEYWORDS = frozenset("password passwd pwd secret token api_key apikey api key access auth authorization bearer credential credentials private_key".split())
 _PREFIXES = ("akia", "ghp_", "sk-", "xox", "eyj", "aiza", "glpat-")
 
@@ -87,33 +93,48 @@ def shape(token: str) -> tuple[int, ...]:
 
 
 SHAPES = 43
-#: A token's own features, those of the two before and of the one after, and four of the text.
+#: Buckets of a word's identity, beside its shape; what is not a word has none.
+WORDS = 128
+SIZE = SHAPES + WORDS
+#: A token's own features, those of the two before and of the one after, and those of the text.
 PARTS = 4
-N_FEATURES = PARTS * SHAPES + 4
+TEXT_FEATURES = 8
+N_FEATURES = PARTS * SIZE + TEXT_FEATURES
+
+
+def features(token: str) -> tuple[int, ...]:
+    """Shape and, for a word, identity."""
+    found = shape(token)
+    if len(token) > 1 and token.isalpha():
+        found += (SHAPES + xxhash.xxh3_64_intdigest(token.lower()) % WORDS,)
+    return found
 
 
 def text_features(text: str) -> np.ndarray:
-    n = max(1, len(text))
-    return np.array([1.0, "=" in text, text.count("{") + text.count(";") > n / 200, n > 2000], np.float64)
+    """What kind of file a text looks like: assignments, code, settings, markup, prose."""
+    n, lines = max(1, len(text)), text.count("\n") + 1
+    signs = text.count("=") + text.count(":")
+    return np.array(
+        [1.0, "=" in text, text.count("{") + text.count(";") > n / 200, n > 2000, signs > 0.3 * lines, "://" in text, "<" in text and "</" in text, text.count(". ") > n / 400],
+        np.float64,
+    )
 
 
 class _Types(dict):
-    """Token -> number of its feature set; few sets exist."""
+    """Token -> number of its feature set."""
 
     def __init__(self):
         self.sets: dict[tuple[int, ...], int] = {}
-        self.rows: list[np.ndarray] = []
+        self.rows: list[tuple[int, ...]] = []
 
     def __missing__(self, token: str) -> int:
         if len(self) >= TOKEN_CACHE:
             self.clear()
-        found = shape(token)
+        found = features(token)
         k = self.sets.get(found)
         if k is None:
             k = self.sets[found] = len(self.rows)
-            row = np.zeros(SHAPES)
-            row[list(found)] = 1
-            self.rows.append(row)
+            self.rows.append(found)
         self[token] = k
         return k
 
@@ -136,24 +157,46 @@ class Field:
     def scores(self, tokens: list[str], text: str) -> np.ndarray:
         ids = np.fromiter(map(self.types.__getitem__, tokens), np.int64, len(tokens))
         if len(self.own) < len(self.types.rows):
-            new = np.array(self.types.rows[len(self.own) :])
-            parts = np.stack([new @ self.weights[p * SHAPES : (p + 1) * SHAPES] for p in range(PARTS)], axis=1)
-            self.own = np.concatenate([self.own, parts])
-        s = self.own[ids, 0] + text_features(text) @ self.weights[PARTS * SHAPES :]
+            w = self.weights[: PARTS * SIZE].reshape(PARTS, SIZE, 3)
+            self.own = np.concatenate([self.own, [w[:, list(r)].sum(axis=1) for r in self.types.rows[len(self.own) :]]])
+        s = self.own[ids, 0] + text_features(text) @ self.weights[PARTS * SIZE :]
         s[1:] += self.own[ids[:-1], 1]
         s[2:] += self.own[ids[:-2], 2]
         s[:-1] += self.own[ids[1:], 3]
         return s
 
-    def tags(self, tokens: list[str], text: str) -> np.ndarray | None:
-        """The best tags, or None where all are outside."""
+    def tags(self, tokens: list[str], text: str, least_gain: float = LEAST_GAIN) -> np.ndarray | None:
+        """The best tags, without secrets that gain less than least_gain over the outside state; None where all are outside."""
         if not tokens:
             return None
         s = self.scores(tokens, text)
         gain = np.maximum(s[:, BEGIN], s[:, INSIDE]) - s[:, OUT] + self.step
         if not (gain > -self.pay - 1e-9).any():
             return None
-        return self.viterbi(s)
+        tags = self.viterbi(s)
+        for a, b in self.secrets(tags):
+            if self.gain(s, tags, a, b) < least_gain:
+                tags[a:b] = OUT
+        return tags
+
+    @staticmethod
+    def secrets(tags: np.ndarray) -> list[tuple[int, int]]:
+        """(from, to) of the tagged secrets, in tokens."""
+        out: list[list[int]] = []
+        for i in np.flatnonzero(tags).tolist():
+            if tags[i] == BEGIN or not out:
+                out.append([i, i + 1])
+            else:
+                out[-1][1] = i + 1
+        return [(a, b) for a, b in out]
+
+    def gain(self, s: np.ndarray, tags: np.ndarray, a: int, b: int) -> float:
+        """How much likelier, in log, the tags are than with the outside state from a to before b."""
+        other = tags.copy()
+        other[a:b] = OUT
+        near = slice(max(0, a - 1), min(len(tags), b + 1))
+        sums = [s[np.arange(near.start, near.stop), t[near]].sum() + self.moves[t[near][:-1], t[near][1:]].sum() for t in (tags, other)]
+        return float(sums[0] - sums[1])
 
     def viterbi(self, s: np.ndarray) -> np.ndarray:
         (oo, ob, oi), (bo, bb, bi), (io, ib, ii) = self.moves.tolist()
@@ -180,13 +223,7 @@ def field_spans(field: Field, text: str) -> list[tuple[int, int]]:
     if tags is None or not tags.any():
         return []
     places = [m.span() for m in _TOKEN.finditer(text)]
-    out: list[list[int]] = []
-    for (a, b), tag in zip(places, tags.tolist()):
-        if tag == BEGIN or tag == INSIDE and not out:
-            out.append([a, b])
-        elif tag == INSIDE:
-            out[-1][1] = b
-    return [(a, b) for a, b in out]
+    return [(places[a][0], places[b - 1][1]) for a, b in field.secrets(tags)]
 
 
 def _several(rng: random.Random, some) -> tuple[list[str], str]:
@@ -230,65 +267,85 @@ def _not_inside(cut: int, tags: list[int]) -> int:
     return cut
 
 
-def training_windows(texts: list[str], seed: int = 5) -> list[tuple[list[str], list[int], np.ndarray]]:
-    """Windows of (tokens, tags, text features): half of them with an invented secret, and some with harmless things that look alike."""
+Window = tuple[list[str], list[int], np.ndarray]
+
+
+def cut_windows(text: str, rng: random.Random, n: int = WINDOWS) -> list[Window]:
+    """(tokens, tags, text features) of windows at random places of a text; base spans are secrets."""
+    own, places, out = base_spans(text), [(m.group(), m.span()) for m in _TOKEN.finditer(text)], []
+    told = text_features(text)
+    for _ in range(n if places else 0):
+        at = rng.randrange(len(places))
+        part = places[at : at + WINDOW]
+        tags, last = [OUT] * len(part), None
+        near = [(x, y) for _, x, y in own if x < part[-1][1][1] and part[0][1][0] < y]
+        for i, (_, (a, b)) in enumerate(part):
+            of = next(((x, y) for x, y in near if x <= a and b <= y), None)
+            if of and of != last and b - a >= 12:  # the name and its sign come before the value
+                tags[i], last = BEGIN, of
+            elif of and of == last:
+                tags[i] = INSIDE
+        out.append(([t for t, _ in part], tags, told))
+    return out
+
+
+def _harmless(rng: random.Random) -> str:
+    """What is no secret but looks like one."""
+    return rng.choice(
+        [
+            "2024-05-17", "1234567", "www.example.com/a/long/path", f"item-{rng.randrange(10**6)}", "".join(rng.choice("aeiounrst") for _ in range(22)),
+            str(rng.randrange(10**15, 10**16)), f"192.168.10.{rng.randrange(256)}", f"anna.{rng.randrange(100)}@post.example.org",
+            f"+{rng.randrange(1, 99)} ({rng.randrange(100, 999)}) {rng.randrange(100, 999)}-{rng.randrange(1000, 9999)}",
+        ]
+    )
+
+
+def training_windows(windows: list[Window], seed: int = 5) -> list[Window]:
+    """Some windows with an invented secret set in, some with harmless things that look alike, the others as they are."""
     rng = random.Random(seed)
     out = []
-    for k, text in enumerate(texts or ["no secret stands here, only a few plain words."] * 40):
-        own = base_spans(text)
-        places = [(m.group(), m.span()) for m in _TOKEN.finditer(text[:200_000])]
-        if not places:
-            continue
-        for _ in range(3):
-            at = rng.randrange(len(places))
-            part = places[at : at + WINDOW]
-            tags, last = [OUT] * len(part), None
-            for i, (_, (a, b)) in enumerate(part):
-                of = next(((x, y) for _, x, y in own if x <= a and b <= y), None)
-                if of and of != last and b - a >= 12:  # the name and its sign come before the value
-                    tags[i], last = BEGIN, of
-                elif of and of == last:
-                    tags[i] = INSIDE
-            tokens = [t for t, _ in part]
-            draw = rng.random()
-            if draw < 0.5:
-                lead, value, tail = (_TOKEN.findall(x) for x in _invented(rng))
-                new, marks = lead + value + tail, [OUT] * len(lead) + [BEGIN] + [INSIDE] * (len(value) - 1) + [OUT] * len(tail)
-                cut = _not_inside(rng.randrange(1, len(tokens) + 1), tags)
-                tokens, tags = tokens[:cut] + new + tokens[cut:], tags[:cut] + marks + tags[cut:]
-            elif draw < 0.65:
-                plain = rng.choice(["2024-05-17", "1,234,567".replace(",", ""), "www.example.com/a/long/path", "item-" + str(rng.randrange(10**6)), "".join(rng.choice("aeiounrst") for _ in range(22)), str(rng.randrange(10**15, 10**16)), "192.168.10." + str(rng.randrange(256)), f"anna.{rng.randrange(100)}@post.example.org", f"+{rng.randrange(1, 99)} ({rng.randrange(100, 999)}) {rng.randrange(100, 999)}-{rng.randrange(1000, 9999)}"])
-                new = _TOKEN.findall(plain)
-                cut = _not_inside(rng.randrange(len(tokens) + 1), tags)
-                tokens, tags = tokens[:cut] + new + tokens[cut:], tags[:cut] + [OUT] * len(new) + tags[cut:]
-            out.append((tokens[: WINDOW + 8], tags[: WINDOW + 8], text_features(text)))
+    for tokens, tags, told in windows or cut_windows("no secret stands here, only a few plain words.", rng, 120):
+        draw = rng.random()
+        if draw < 0.45:
+            lead, value, tail = (_TOKEN.findall(x) for x in _invented(rng))
+            new, marks = lead + value + tail, [OUT] * len(lead) + [BEGIN] + [INSIDE] * (len(value) - 1) + [OUT] * len(tail)
+        elif draw < 0.6:
+            new = _TOKEN.findall(_harmless(rng))
+            marks = [OUT] * len(new)
+        else:
+            new, marks = [], []
+        cut = _not_inside(rng.randrange(len(tokens) + 1), tags)
+        tokens, tags = tokens[:cut] + new + tokens[cut:], tags[:cut] + marks + tags[cut:]
+        out.append((tokens[: WINDOW + 12], tags[: WINDOW + 12], told))
     return out
 
 
-def train(texts: list[str], seed: int = 5, epochs: int = 60, rate: float = 0.15, decay: float = 1e-3) -> Field:
+def train(windows: list[Window], seed: int = 5, epochs: int = 80, rate: float = 0.15, decay: float = 3e-4) -> Field:
     """Maximum likelihood by forward-backward sums over all windows at once, with adaptive steps."""
-    windows = training_windows(texts, seed)
+    windows = training_windows(windows, seed)
     types, n, length = _Types(), len(windows), max(len(w[0]) for w in windows)
-    x = np.zeros((n, length, N_FEATURES))
-    y, live = np.zeros((n, length), int), np.zeros((n, length), bool)
-    for k, (tokens, tags, of_text) in enumerate(windows):
-        rows = np.array([types.rows[types[t]] for t in tokens])
+    ids, y, live = np.zeros((n, length), int), np.zeros((n, length), int), np.zeros((n, length), bool)
+    for k, (tokens, tags, _) in enumerate(windows):
         m = len(tokens)
-        x[k, :m, :SHAPES] = rows
-        x[k, 1:m, SHAPES : 2 * SHAPES] = rows[:-1]
-        x[k, 2:m, 2 * SHAPES : 3 * SHAPES] = rows[:-2]
-        x[k, : m - 1, 3 * SHAPES : 4 * SHAPES] = rows[1:]
-        x[k, :m, 4 * SHAPES :] = of_text
-        y[k, :m], live[k, :m] = tags, True
+        ids[k, :m], y[k, :m], live[k, :m] = [types[t] for t in tokens], tags, True
+    told = np.stack([w[2] for w in windows])
+    table = np.zeros((len(types.rows), SIZE))
+    for k, row in enumerate(types.rows):
+        table[k, list(row)] = 1
+    # A part looks at the token so many places before; the last one at the token after.
+    back = (0, 1, 2, -1)
+    seen = [(slice(max(0, b), length + min(0, b)), slice(max(0, -b), length - max(0, b))) for b in back]
     w, t = np.zeros((N_FEATURES, 3)), np.zeros((3, 3))
     banned = np.zeros((3, 3))
     banned[OUT, INSIDE] = _FORBIDDEN
-    flat, gold = x.reshape(-1, N_FEATURES), np.eye(3)[y] * live[..., None]
+    gold = np.eye(3)[y] * live[..., None]
     pairs = live[:, 1:]
     gold_moves = np.einsum("kti,ktj->ij", gold[:, :-1] * pairs[..., None], gold[:, 1:])
     sums = [np.zeros_like(w), np.zeros_like(w), np.zeros_like(t), np.zeros_like(t)]
     for epoch in range(1, epochs + 1):
-        s = (flat @ w).reshape(n, length, 3)
+        s = np.broadcast_to((told @ w[PARTS * SIZE :])[:, None, :], (n, length, 3)).copy()
+        for p, (to, of) in enumerate(seen):
+            s[:, to] += (table @ w[p * SIZE : (p + 1) * SIZE])[ids[:, of]] * live[:, of, None]
         moves = t + banned
         a, b = np.empty_like(s), np.zeros_like(s)
         a[:, 0] = s[:, 0] + np.array([0, 0, _FORBIDDEN])
@@ -299,9 +356,14 @@ def train(texts: list[str], seed: int = 5, epochs: int = 60, rate: float = 0.15,
         for i in range(length - 2, -1, -1):
             step = np.logaddexp.reduce(moves + (s[:, i + 1] + b[:, i + 1])[:, None, :], axis=2)
             b[:, i] = np.where(live[:, i + 1, None], step, 0)
-        p = np.exp(a + b - z[:, None, None]) * live[..., None]
+        rest = gold - np.exp(a + b - z[:, None, None]) * live[..., None]
         joint = np.exp(a[:, :-1, :, None] + moves + (s[:, 1:] + b[:, 1:])[:, :, None, :] - z[:, None, None, None]) * pairs[..., None, None]
-        for g, value, m1, m2 in ((flat.T @ (gold - p).reshape(-1, 3) / n - decay * w, w, sums[0], sums[1]), ((gold_moves - joint.sum((0, 1))) / n - decay * t, t, sums[2], sums[3])):
+        slope = np.empty_like(w)
+        for p, (to, of) in enumerate(seen):
+            at, r = ids[:, of].ravel(), (rest[:, to] * live[:, of, None]).reshape(-1, 3)
+            slope[p * SIZE : (p + 1) * SIZE] = table.T @ np.stack([np.bincount(at, r[:, c], len(table)) for c in range(3)], axis=1)
+        slope[PARTS * SIZE :] = told.T @ rest.sum(axis=1)
+        for g, value, m1, m2 in ((slope / n - decay * w, w, sums[0], sums[1]), ((gold_moves - joint.sum((0, 1))) / n - decay * t, t, sums[2], sums[3])):
             m1 += 0.1 * (g - m1)
             m2 += 0.01 * (g * g - m2)
             value += rate * (m1 / (1 - 0.9**epoch)) / (np.sqrt(m2 / (1 - 0.99**epoch)) + 1e-8)
@@ -327,11 +389,28 @@ def _scan(weights: np.ndarray, moves: np.ndarray):
     return run
 
 
+_WINDOW = "h long, k int, tokens array<string>, tags array<int>, told array<double>"
+
+
+def _cut(batches):
+    for batch in batches:
+        rows = []
+        for h, text in zip(batch.column(0).to_pylist(), batch.column(1)):
+            cut = cut_windows(text.as_py(), random.Random(h))
+            rows += [(h, k, tokens, tags, told.tolist()) for k, (tokens, tags, told) in enumerate(cut)]
+        kinds = [pa.int64(), pa.int32(), pa.list_(pa.string()), pa.list_(pa.int32()), pa.list_(pa.float64())]
+        cols = list(zip(*rows)) or [()] * 5
+        yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds)], ["h", "k", "tokens", "tags", "told"])
+
+
 def trained(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", rows: int = TRAIN_ROWS) -> Field:
-    """A field trained on windows of at most `rows` documents, chosen by the hash of the id."""
-    text = F.substring(F.col(text_col).cast("string"), 1, 20_000)  # windows are cut from here; the scan reads whole texts
-    sample = docs.filter(F.col(text_col).isNotNull()).select(F.xxhash64(F.lit(6), F.col(id_col)).alias("h"), F.col(id_col).alias("i"), text.alias("t"))
-    return train([r.t for r in sample.orderBy("h", "i", "t").limit(rows).collect()])
+    """A field trained on windows of at most `rows` documents, chosen by the hash of the id. The driver gets 8 bytes a document
+    that is chosen, and then its windows."""
+    named = docs.filter(F.col(text_col).isNotNull()).select(F.xxhash64(F.lit(6), F.col(id_col)).alias("h"), F.col(text_col).cast("string").alias("t"))
+    chosen = [r.h for r in named.select("h").distinct().orderBy("h").limit(rows).collect()]
+    cut = named.filter(F.col("h").isin(chosen)).mapInArrow(_cut, _WINDOW)
+    one = cut.groupBy("h", "k").agg(F.min(F.struct("tokens", "tags", "told")).alias("w")).orderBy("h", "k").select("w.*").collect()
+    return train([(r.tokens, r.tags, np.array(r.told)) for r in one])
 
 
 def secrets(docs: DataFrame, field: Field | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
