@@ -1,8 +1,8 @@
 """Line-first cleaning with built-in functions alone.
 
-Every line is judged by itself: navigation bars, boilerplate, lines of symbols and shouting are removed, as are lines
-without letters. What is left is the cleaned text; a document that loses too much of its text is rejected, as is one that
-fails the base rules (too short, or too repetitive).
+Every line is judged by itself. Removed are lines without letters, lines that no mark of punctuation ends, navigation (separators
+between items, or arrows of a path), boilerplate, lines of symbols and shouting. What is left is the cleaned text; a
+document that loses too much of its text is rejected, as is one that fails the base rules (too short, or too repetitive).
 
 Defined cases: a null text has no words, no lines and is rejected; an empty table gives an empty result; repeated rows
 are judged row by row; columns beside id and text are not read.
@@ -20,12 +20,18 @@ MIN_WORDS = 50
 MOST_REPEATED = 50
 SYMBOLS = "#*$%&|<>"
 WINDOW_WORDS = 3
-#: Rules for a line. NAV_BARS: separators in a navigation line.
-NAV_BARS = 3
+#: Rules for a line. ENDED: what the last mark of a sentence looks like, closing quotes and brackets behind it. NAV_BARS: separators in
+#: a navigation line.
+ENDED = r"""[.!?:;…。！？]["'”’»)\]]*[\x20\x09-\x0D]*\z"""
+NAV_SIGNS, NAV_BARS = "|»›•·→", 3
 SYMBOL_SHARE = 0.08
 SHOUT_SHARE = 0.5
 SHOUT_LETTERS = 20
-BOILERPLATE = "cookie policy|privacy policy|terms of (use|service)|all rights reserved|enable javascript|lorem ipsum|click here|sign up now|subscribe to our|is licensed under the|permission is hereby granted"
+BOILERPLATE = (
+    "cookie policy|privacy policy|terms of (use|service)|terms and conditions|all rights reserved|enable javascript|javascript is disabled|lorem ipsum"
+    "|click here|sign up now|sign in to|log in to|subscribe to our|subscribe now|share this|follow us on"
+    "|skip to (main )?content|back to top|read more|is licensed under the|permission is hereby granted"
+)
 #: The share of a text's non-blank characters that must be left.
 KEEP_SHARE = 0.5
 
@@ -36,12 +42,14 @@ def _sole(text: Column, kept_class: str) -> Column:
 
 
 def line_fails(line: Column) -> Column:
-    """True for a line that is navigation, boilerplate, symbols or shouting. A blank line passes."""
+    """True for a line without letters or a closing mark, and for navigation, boilerplate, symbols and shouting. Blank ones pass."""
     size = F.length(line)
     upper = _sole(line, r"\p{Lu}")
     letters = _sole(line, r"\p{L}")
     return (size > 0) & (
-        (size - F.length(F.replace(line, F.lit("|"), F.lit(""))) >= NAV_BARS)
+        ~F.rlike(line, F.lit(r"\p{L}"))
+        | ~F.rlike(line, F.lit(ENDED))
+        | (_sole(line, NAV_SIGNS) >= NAV_BARS)
         | (_sole(line, SYMBOLS) > SYMBOL_SHARE * size)
         | F.when(F.rlike(line, F.lit(r"\p{Lu}{2}")), (letters >= SHOUT_LETTERS) & (upper > SHOUT_SHARE * letters)).otherwise(False)
         | F.rlike(line, F.lit(f"(?i)({BOILERPLATE})"))
@@ -129,11 +137,16 @@ cover AS (
   SELECT doc_id, count(DISTINCT i + k) AS n FROM twin, (VALUES (0), (1), (2)) AS o(k) GROUP BY doc_id),
 judged AS (
   SELECT doc_id, t, ls, ws, list_filter(ls, lambda x: NOT (
-      length(x) - length(replace(x, '|', '')) >= 3
+      NOT regexp_matches(x, '\p{L}')
+      OR NOT regexp_matches(x, '[.!?:;…。！？]["''”’»)\]]*[\x20\x09-\x0D]*\z')
+      OR length(regexp_replace(x, '[^|»›•·→]+', '', 'g')) >= 3
       OR length(regexp_replace(x, '[^#*$%&|<>]+', '', 'g')) > 0.08 * length(x)
       OR (regexp_matches(x, '\p{Lu}{2}') AND length(regexp_replace(x, '\P{L}+', '', 'g')) >= 20
           AND length(regexp_replace(x, '\P{Lu}+', '', 'g')) > 0.5 * length(regexp_replace(x, '\P{L}+', '', 'g')))
-      OR regexp_matches(x, '(?i)(cookie policy|privacy policy|terms of (use|service)|all rights reserved|enable javascript|lorem ipsum|click here|sign up now|subscribe to our|is licensed under the|permission is hereby granted)')
+      OR regexp_matches(x, '(?i)('
+        || 'cookie policy|privacy policy|terms of (use|service)|terms and conditions|all rights reserved|enable javascript|javascript is disabled|lorem ipsum'
+        || '|click here|sign up now|sign in to|log in to|subscribe to our|subscribe now|share this|follow us on'
+        || '|skip to (main )?content|back to top|read more|is licensed under the|permission is hereby granted)')
     )) AS good FROM w),
 m AS (
   SELECT j.doc_id, CAST(len(ws) AS BIGINT) AS n_words, CAST(length(array_to_string(ws, '')) AS BIGINT) AS word_chars,
