@@ -9,12 +9,12 @@ from strandex.functions.coders.base import Coder
 from strandex.functions.coders.bitwise import Delta, EliasFano, Gamma, Golomb, Interpolative, PartitionedEliasFano, Rice
 from strandex.functions.coders.bytewise import HybridVByte, RunLength, VByte, VByteQuad
 from strandex.functions.coders.frames import HybridFrame, NewPatchedFrame, OptPatchedFrame, PatchedFrame
-from strandex.functions.coders.words import HybridWord, SimpleRunWord, Wah, Word9, Word16
+from strandex.functions.coders.words import HybridWord, SimpleRunWord, Wah, Word9, Word9Plain, Word16
 
 CODERS: dict[str, Coder] = {
     c.name: c
     for c in (
-        VByte(), VByteQuad(), Word9(), Word16(), PatchedFrame(), NewPatchedFrame(), OptPatchedFrame(), Gamma(), Delta(), Golomb(), Rice(),
+        VByte(), VByteQuad(), Word9(), Word9Plain(), Word16(), PatchedFrame(), NewPatchedFrame(), OptPatchedFrame(), Gamma(), Delta(), Golomb(), Rice(),
         Interpolative(), EliasFano(), PartitionedEliasFano(), Wah(), RunLength(), HybridVByte(), SimpleRunWord(), HybridWord(), HybridFrame(),
     )
 }

@@ -98,6 +98,12 @@ class Word9(Coder):
         return flat[within < np.repeat(ns, room)]
 
 
+class Word9Plain(Word9):
+    """Nine cases on differences as they are: what the run-aware word coders start from."""
+
+    name, plain = "word9_plain", True
+
+
 _RUNS_16 = [[(w, len(list(g))) for w, g in groupby(case)] for case in SIXTEEN]
 
 

@@ -19,7 +19,7 @@ from strandex.functions.coders import CODERS
 from strandex.functions.coders.bytewise import decode_bytes, encode_bytes
 from strandex.operators.gaps import CHUNK
 
-SHARD_DOCS = 1 << 24
+SHARD_DOCS = 1 << 20
 BLOCK = 128
 #: Bytes of a block's header on top of its payload; a parameter of the measures.
 HEADER_BYTES = 16
@@ -98,10 +98,15 @@ def encode_index(postings: DataFrame, codec: str, size: int = BLOCK, unit: str =
         F.col("doc_id").cast("long").alias("d"), F.col("tf").cast("int").alias("tf"),
     )
     rows = rows.withColumn("d", F.col("d") - F.col("shard").cast("long") * shard_docs).withColumn("chunk", F.floor((F.col("d") - 1) / CHUNK).cast("int"))
-    rows = rows.repartition("shard", "term_id", "chunk").sortWithinPartitions("shard", "term_id", "chunk", "d").select("shard", "term_id", "chunk", "d", "tf")
+    # Tasks are dealt by number: coding costs time, not bytes, and small partitions joined by size would run one after the other.
+    rows = rows.repartition(tasks(rows.sparkSession), "shard", "term_id", "chunk").sortWithinPartitions("shard", "term_id", "chunk", "d").select("shard", "term_id", "chunk", "d", "tf")
     return rows.mapInArrow(_encoder(codec, size, unit, with_tf), SCHEMA)
 
 
+def tasks(spark: SparkSession) -> int:
+    return int(spark.conf.get("spark.sql.shuffle.partitions"))
+
+
 def write_index(index: DataFrame, path: str, mode: str = "errorifexists") -> None:
     """Parquet by shard, sorted so that row groups can be skipped by term and number; payloads are not compressed again."""
     by_list = index.repartition("shard", "term_id").sortWithinPartitions("shard", "term_id", "block_no")

@@ -3,14 +3,15 @@
 from __future__ import annotations
 
 from pyspark import StorageLevel
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from strandex.operators.ranks import global_rank, running_total
+
 
 def term_popularity(query_terms: DataFrame) -> DataFrame:
-    """(term, n, rank): terms by how many queries ask for them. One row a term; ranks run over the log, not the documents."""
-    n = query_terms.groupBy("term").agg(F.count(F.lit(1)).alias("n"))
-    return n.withColumn("rank", F.row_number().over(Window.orderBy(F.desc("n"), "term")).cast("long"))
+    """(term, n, rank): terms by how many queries ask for them."""
+    return global_rank(query_terms.groupBy("term").agg(F.count(F.lit(1)).alias("n")), [F.desc("n"), F.asc("term")], "rank")
 
 
 def top_q(popularity: DataFrame, grid: list[int]) -> DataFrame:
@@ -33,8 +34,8 @@ def hit_ratio(query_terms: DataFrame, chosen: DataFrame, unit: str = "term") ->
 
 def fit_budget(sizes: DataFrame, budget: int) -> DataFrame:
     """(term, rank, bytes, used): lists in rank order while their sum stays in the budget."""
-    used = F.sum("bytes").over(Window.orderBy("rank").rowsBetween(Window.unboundedPreceding, 0))
-    return sizes.withColumn("used", used).filter(F.col("used") <= budget).select("term", "rank", "bytes", "used")
+    summed = running_total(sizes.select("term", "rank", "bytes"), [F.asc("rank")], F.col("bytes"), "used")
+    return summed.filter(F.col("used") <= budget).select("term", "rank", "bytes", "used")
 
 
 def pin_lists(index: DataFrame, term_ids: DataFrame) -> DataFrame:

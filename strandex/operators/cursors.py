@@ -16,6 +16,8 @@ from strandex.functions.coders import CODERS, RUN_AWARE
 from strandex.functions.coders.bytewise import decode_bytes
 
 END = 1 << 62
+#: Opened blocks that a list keeps.
+KEPT_BLOCKS = 4096
 
 
 @dataclass
@@ -46,6 +48,8 @@ class Blocks:
         """(starts, stops, place of each interval's first number, integers) of a block; decoded once a shard."""
         got = self.opened.get(b)
         if got is None:
+            if len(self.opened) >= KEPT_BLOCKS:
+                self.opened.clear(), self.freq.clear()
             coder = CODERS[self.codec[b]]
             n, base, last = int(self.n[b]), int(self.base[b]), int(self.last[b])
             if coder.name in RUN_AWARE:

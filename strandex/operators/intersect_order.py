@@ -40,38 +40,53 @@ def _queue(waiting: list[int], tails: Iterable[int], residual, from_pair: set[in
     return front + sorted(rest, key=lambda r: (-residual[r], r))
 
 
-def plan_rules(signatures: list[tuple[tuple[int, ...], int]], least: int, from_pair: Iterable[int] = (), reinsertion: str = "length_desc", threshold_on: str = "residual", max_rounds: int | None = None) -> list[Rule]:
-    """Rules of all rounds from (signature, weight) pairs. Ranks count from 1."""
+def plan_rules(
+    signatures: list[tuple[tuple[int, ...], int]], least: int, from_pair: Iterable[int] = (), reinsertion: str = "length_desc", threshold_on: str = "residual",
+    max_rounds: int | None = None,
+) -> list[Rule]:
+    """Rules of all rounds from (signature, weight) pairs. Ranks count from 1.
+
+    A list is held as the places of the signatures that have it: memory and time follow the signatures' lengths, not lists
+    times signatures."""
     if least < 1:
         raise ValueError("the threshold is at least 1")
+    n = len(signatures)
     weight = np.array([w for _, w in signatures], np.int64)
-    holds: dict[int, list[int]] = {}
-    for i, (sig, _) in enumerate(signatures):
-        for r in sig:
-            holds.setdefault(r, []).append(i)
-    n = len(weight)
-    content = {r: np.zeros(n, bool) for r in holds}
-    for r, at in holds.items():
-        content[r][at] = True
-    member = {r: c.copy() for r, c in content.items()}
-    unfixed, pairs = np.ones(n, bool), set(from_pair)
-    residual = {r: int(weight[c].sum()) for r, c in content.items()}
-    queue, rules = sorted(holds), []
+    sizes = np.array([len(s) for s, _ in signatures], np.int64)
+    ranks = np.fromiter((r for s, _ in signatures for r in s), np.int64, int(sizes.sum()))
+    first = np.cumsum(sizes) - sizes
+    order = np.argsort(ranks, kind="stable")
+    names, begin = np.unique(ranks[order], return_index=True)
+    member = dict(zip(names.tolist(), np.split(np.repeat(np.arange(n, dtype=np.int32), sizes)[order], begin[1:])))
+    residual = np.zeros(int(names.max()) + 1 if len(names) else 1, np.int64)
+    np.add.at(residual, ranks, np.repeat(weight, sizes))
+    content, unfixed, marked, pairs = dict(member), np.ones(n, bool), np.zeros(n, bool), set(from_pair)
+
+    def shared(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        marked[a] = True
+        both = b[marked[b]]
+        marked[a] = False
+        return both
+
+    queue, rules = names.tolist(), []
     while queue and (max_rounds is None or len(rules) < max_rounds):
-        depth = [content[queue[0]] & unfixed if threshold_on == "residual" else content[queue[0]]]
+        head = content[queue[0]]
+        depth, chain = head[unfixed[head]] if threshold_on == "residual" else head, 1
         for r in queue[1:]:
-            deeper = depth[-1] & content[r]
-            if int(weight[deeper].sum()) < least:
+            depth = shared(depth, content[r])
+            if int(weight[depth].sum()) < least:
                 break
-            depth.append(deeper)
-        chain = queue[: len(depth)]
-        taken = (member[chain[0]] if len(chain) == 1 else member[chain[0]] & member[chain[1]]) & unfixed
+            chain += 1
+        chain = queue[:chain]
+        taken = member[chain[0]] if len(chain) == 1 else shared(member[chain[0]], member[chain[1]])
+        taken = taken[unfixed[taken]]
         rules.append((chain, 1 if len(chain) == 1 else 2))
-        unfixed &= ~taken
-        for r in np.unique([x for i in np.flatnonzero(taken) for x in signatures[i][0]]).tolist():
-            residual[r] = int(weight[member[r] & unfixed].sum())
+        unfixed[taken] = False
+        of = np.repeat(taken, sizes[taken])
+        at = np.arange(len(of)) - np.repeat(np.cumsum(sizes[taken]) - sizes[taken], sizes[taken]) + first[of]
+        np.subtract.at(residual, ranks[at], weight[of])
         for r in chain:
-            content[r] = member[r] & unfixed
+            content[r] = member[r][unfixed[member[r]]]
         waiting = [r for r in queue[len(chain) :] if residual[r] > 0]
         tails = chain if len(chain) > 1 else []
         pairs -= set(chain)
@@ -79,18 +94,26 @@ def plan_rules(signatures: list[tuple[tuple[int, ...], int]], least: int, from_p
     return rules
 
 
-def replay(signature: tuple[int, ...], rules: list[Rule]) -> tuple[int, int]:
-    """(round, depth) at which a signature is taken; (len(rules), 0) if never."""
-    has = set(signature)
+def by_head(rules: list[Rule]) -> dict[int, list[tuple[int, list[int], int]]]:
+    """Rules with their numbers, by the list that their chain begins with."""
+    out: dict[int, list[tuple[int, list[int], int]]] = {}
     for k, (chain, least) in enumerate(rules):
-        depth = 0
-        for r in chain:
-            if r not in has:
+        out.setdefault(chain[0], []).append((k, chain, least))
+    return out
+
+
+def replay(signature: tuple[int, ...], heads: dict[int, list[tuple[int, list[int], int]]], n_rules: int) -> tuple[int, int]:
+    """(round, depth) at which a signature is taken; (n_rules, 0) if never. Only rules whose first list has it are looked at."""
+    has, best = set(signature), (n_rules, 0)
+    for r in signature:
+        for k, chain, least in heads.get(r, ()):
+            if k >= best[0]:
+                break
+            depth = next((i for i, x in enumerate(chain) if x not in has), len(chain))
+            if depth >= least:
+                best = k, depth
                 break
-            depth += 1
-        if depth >= least:
-            return k, depth
-    return len(rules), 0
+    return best
 
 
 def signatures_of(postings: DataFrame, list_rank: DataFrame, base: DataFrame) -> DataFrame:
@@ -101,13 +124,14 @@ def signatures_of(postings: DataFrame, list_rank: DataFrame, base: DataFrame) ->
 
 def _keyed(sigs: DataFrame, rules: list[Rule]) -> DataFrame:
     """sigs with the columns round and depth. Rules are few; distinct signatures of a batch are replayed once."""
+    heads, n = by_head(rules), len(rules)
 
     def run(batches):
         known: dict[tuple[int, ...], tuple[int, int]] = {}
         for rows in batches:
             keys = [tuple(s) for s in rows["sig"]]
             for k in set(keys) - known.keys():
-                known[k] = replay(k, rules)
+                known[k] = replay(k, heads, n)
             placed = [known[k] for k in keys]
             yield pd.DataFrame({"old_id": rows["old_id"], "base": rows["base"], "round": [p[0] for p in placed], "depth": [p[1] for p in placed]})
 
@@ -169,7 +193,8 @@ def order_intersection(postings: DataFrame, list_rank: DataFrame, base: DataFram
                 if k:
                     weights[k] = weights.get(k, 0) + 1
             rules = plan_rules(sorted(weights.items()), least, from_pair, reinsertion, threshold_on, max_rounds)
-            known = {k: replay(k, rules) for k in set(keys)}
+            heads = by_head(rules)
+            known = {k: replay(k, heads, len(rules)) for k in set(keys)}
             return pd.DataFrame({"old_id": rows["old_id"], "base": rows["base"], "shard": rows["shard"], "round": [known[k][0] for k in keys], "depth": [known[k][1] for k in keys]})
 
         sliced = sigs.withColumn("shard", F.floor((F.col("base") - 1) / shard_docs).cast("long"))

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from strandex.operators.ranks import global_rank
@@ -58,7 +58,7 @@ def rank_lists(query_terms: DataFrame, vocab: DataFrame, first_n: int = 10_000,
     """(term, rank, from_pair). query_terms (query_id, term), vocab (term, df).
 
     pairs: term pairs of the first queries by falling frequency lend both their lists, once each; then all other lists by
-    falling length. length and popularity rank by those alone. Lists are ranked, not documents: rows are few.
+    falling length. length and popularity rank by those alone.
     """
     lists = vocab.select("term", "df")
     if ranking == "length":
@@ -71,8 +71,9 @@ def rank_lists(query_terms: DataFrame, vocab: DataFrame, first_n: int = 10_000,
         some = query_terms.join(ids, "query_id", "left_semi").select("query_id", "term").distinct()
         a, b = some.select("query_id", F.col("term").alias("t1")), some.select("query_id", F.col("term").alias("t2"))
         pairs = a.join(b, "query_id").filter("t1 < t2").groupBy("t1", "t2").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") >= least_pairs)
-        placed = pairs.withColumn("_k", F.row_number().over(Window.orderBy(F.desc("n"), "t1", "t2")).cast("long"))
-        both = placed.select(F.explode(F.array(F.struct((F.col("_k") * 2).alias("p"), F.col("t1").alias("term")), F.struct((F.col("_k") * 2 + 1).alias("p"), F.col("t2").alias("term")))).alias("e")).select("e.*")
+        placed = global_rank(pairs, [F.desc("n"), F.asc("t1"), F.asc("t2")], "_k")
+        side = lambda k, t: F.struct((F.col("_k") * 2 + k).alias("p"), F.col(t).alias("term"))
+        both = placed.select(F.explode(F.array(side(0, "t1"), side(1, "t2"))).alias("e")).select("e.*")
         keyed = lists.join(both.groupBy("term").agg(F.min("p").alias("_p")), "term", "left").select("term", "_p", F.col("df").alias("_n"))
     out = global_rank(keyed, [F.col("_p").asc_nulls_last(), F.desc("_n"), F.asc("term")], "rank")
     return out.select("term", F.col("rank").cast("int").alias("rank"), F.col("_p").isNotNull().alias("from_pair"))

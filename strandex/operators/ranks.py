@@ -1,4 +1,4 @@
-"""Dense ranks over a whole table without a window over one partition."""
+"""Dense ranks and running sums over a whole table without a window over one partition."""
 
 from __future__ import annotations
 
@@ -8,18 +8,27 @@ from pyspark.sql import functions as F
 from strandex.plans.scratch import written
 
 
-def global_rank(df: DataFrame, order: list[Column], name: str) -> DataFrame:
-    """df with its place, from 1, in the given total order.
+def running_total(df: DataFrame, order: list[Column], value: Column, name: str) -> DataFrame:
+    """df with the sum of value over its rows up to each one, in the given total order.
 
-    Rows are range-partitioned and ranked inside their partition; the driver turns one count a partition into offsets.
+    Rows are range-partitioned and summed inside their partition; one sum a partition goes to the driver and comes back as a
+    table of offsets that is broadcast: a row a partition.
     """
-    n = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    parts = written(df.repartitionByRange(n, *order).withColumn("_part", F.spark_partition_id()), "ranked")
-    counts = sorted(parts.groupBy("_part").count().collect())
+    spark = df.sparkSession
+    n = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    parts = df.withColumn("_v", value.cast("long")).repartitionByRange(n, *order).withColumn("_part", F.spark_partition_id())
+    parts = written(parts, "ranked")
+    sums = sorted((r[0], r[1] or 0) for r in parts.groupBy("_part").agg(F.sum("_v")).collect())
     offset, offsets = 0, []
-    for part, count in counts:
+    for part, total in sums:
         offsets.append((part, offset))
-        offset += count
-    inside = F.row_number().over(Window.partitionBy("_part").orderBy(*order))
-    offset_of = F.create_map(*[F.lit(x) for pair in offsets for x in pair])[F.col("_part")] if offsets else F.lit(0)
-    return parts.withColumn(name, (inside + offset_of).cast("long")).drop("_part")
+        offset += total
+    before = spark.createDataFrame(offsets, "_part int, _before long")
+    inside = F.sum("_v").over(Window.partitionBy("_part").orderBy(*order).rowsBetween(Window.unboundedPreceding, 0))
+    out = parts.withColumn("_inside", inside).join(F.broadcast(before), "_part")
+    return out.withColumn(name, F.col("_inside") + F.col("_before")).select(*df.columns, name)
+
+
+def global_rank(df: DataFrame, order: list[Column], name: str) -> DataFrame:
+    """df with its place, from 1, in the given total order."""
+    return running_total(df, order, F.lit(1), name)

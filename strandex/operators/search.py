@@ -1,21 +1,26 @@
 """Searches over block indexes and their relational twins.
 
-The cursor searches run once a shard, for a whole batch of queries: the batch travels with the code, the blocks of its terms
-stay where they are, and every block is decoded at most once a shard. The relational searches say the same as joins,
-groups and windows over postings or intervals; they are the better way where a batch touches nearly every block.
+The searches carry a batch of queries to the blocks of its terms. search_and, search_or and search_wand meet them range by
+range, as arrays (ranges.py). search_raw moves a cursor a list document by document and counts what that costs; it is the measure
+of work that the coders and orders are compared by, a shard a group. The relational searches say the same as joins, groups
+and windows over postings or intervals.
 """
 
 from __future__ import annotations
 
 import math
+from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from strandex.operators.blocks import SHARD_DOCS, decode_index, headers
+from strandex.operators.blocks import SHARD_DOCS, decode_index, headers, tasks
 from strandex.operators.cursors import Blocks, Cursor, Work, intersect, top_k, unite
-from strandex.operators.gaps import find_runs
+from strandex.operators.gaps import chunk_of, find_runs, merged_intervals
+from strandex.operators.ranges import FOUND, RANGE_DOCS, searcher
+from strandex.plans.scratch import written
 
 #: Queries that travel with the code at once; larger logs are cut into batches.
 QUERY_BATCH = 20_000
@@ -36,12 +41,25 @@ def plan_queries(query_terms: DataFrame, vocab: DataFrame, n_docs: int) -> DataF
     return known.join(asked, "query_id").select("query_id", "term", "term_id", "df", "idf", "pos", "n_terms", "n_known")
 
 
-def _batches(plan: DataFrame) -> list[list[tuple[int, list[int], list[int], bool]]]:
-    """(query, term ids, idfs, all terms known), QUERY_BATCH queries at a time."""
-    rows = plan.groupBy("query_id").agg(F.array_sort(F.collect_list(F.struct("pos", "term_id", "idf"))).alias("t"), F.first(F.col("n_terms") == F.col("n_known")).alias("all")).toPandas()
-    queries = [(int(q), [int(x["term_id"]) for x in t], [int(x["idf"]) for x in t], bool(a)) for q, t, a in zip(rows["query_id"], rows["t"], rows["all"])]
-    queries.sort()
-    return [queries[i : i + QUERY_BATCH] for i in range(0, len(queries), QUERY_BATCH)] or [[]]
+Query = tuple[int, list[int], list[int], bool]
+
+
+def _queries(plan: DataFrame, *more: str) -> tuple[list[Query], pd.DataFrame]:
+    """(query, term ids, idfs, all terms known) of a batch, and its rows."""
+    rows = plan.select("query_id", "term_id", "idf", "pos", (F.col("n_terms") == F.col("n_known")).alias("all"), *more).toPandas().sort_values(["query_id", "pos"])
+    queries = [(int(q), g["term_id"].tolist(), g["idf"].tolist(), bool(g["all"].iloc[0])) for q, g in rows.groupby("query_id", sort=True)]
+    return queries, rows
+
+
+def _batches(plan: DataFrame) -> Iterator[DataFrame]:
+    """The plan in batches of some QUERY_BATCH queries: what the driver holds does not grow with the log."""
+    n = -(-plan.select("query_id").distinct().count() // QUERY_BATCH)
+    if n <= 1:
+        yield plan
+        return
+    plan = written(plan.withColumn("_batch", F.expr(f"pmod(xxhash64(query_id), {n})")), "batches")
+    for b in range(n):
+        yield plan.filter(F.col("_batch") == b).drop("_batch")
 
 
 def _lists(rows: pd.DataFrame) -> dict[int, Blocks]:
@@ -54,7 +72,7 @@ def _lists(rows: pd.DataFrame) -> dict[int, Blocks]:
 _FOUND = "shard int, query_id long, start long, stop long, score long, ints long, docs long, blocks long, total long"
 
 
-def _shard_search(batch: list[tuple[int, list[int], list[int], bool]], kind: str, k: int, lazy: bool, shard_docs: int):
+def _shard_search(batch: list[Query], kind: str, k: int, lazy: bool, shard_docs: int):
     """All queries of a batch against the blocks of one shard."""
 
     def shard(rows: pd.DataFrame) -> pd.DataFrame:
@@ -90,11 +108,57 @@ def _run(index: DataFrame, plan: DataFrame, kind: str, k: int, lazy: bool, shard
     blocks = index.select(*cols).join(wanted, "term_id", "left_semi")
     out = None
     for batch in _batches(plan):
-        part = blocks.groupBy("shard").applyInPandas(_shard_search(batch, kind, k, lazy, shard_docs), _FOUND)
+        part = blocks.groupBy("shard").applyInPandas(_shard_search(_queries(batch)[0], kind, k, lazy, shard_docs), _FOUND)
         out = part if out is None else out.unionByName(part)
     return out
 
 
+def _list_bounds(index: DataFrame, plan: DataFrame, k: int) -> DataFrame:
+    """(term_id, most, kth): the largest frequency of each asked list, and the k-th largest of its blocks' largest ones (0 where it has
+    fewer blocks), from headers alone. Counted by frequency first, so that no list is ever one group of blocks."""
+    counted = headers(index).join(plan.select("term_id").distinct(), "term_id", "left_semi").groupBy("term_id", "max_tf").agg(F.count(F.lit(1)).alias("n"))
+    upto = F.sum("n").over(Window.partitionBy("term_id").orderBy(F.desc("max_tf")))
+    return counted.withColumn("upto", upto).groupBy("term_id").agg(F.max("max_tf").alias("most"), F.coalesce(F.max(F.when(F.col("upto") >= k, F.col("max_tf"))), F.lit(0)).alias("kth"))
+
+
+def _least_frequencies(rows: pd.DataFrame, seeds: pd.Series) -> pd.DataFrame:
+    """(term_id, need): blocks whose largest frequency is under need cannot lift a document to the k best of any query."""
+    bound = rows["most"] * rows["idf"]
+    others = bound.groupby(rows["query_id"]).transform("sum") - bound
+    need = np.ceil((rows["query_id"].map(seeds) - others) / rows["idf"].clip(lower=1))
+    return need.clip(lower=0).astype("int64").groupby(rows["term_id"]).min().rename("need").reset_index()
+
+
+def _run_ranges(index: DataFrame, plan: DataFrame, kind: str, k: int, shard_docs: int, range_docs: int) -> DataFrame:
+    """Rows of FOUND. A task sorts the blocks of its shards by range and reads them as a stream."""
+    spark, ranked = index.sparkSession, kind in ("wand", "block_max")
+    cols = ["shard", "term_id", "base", "first_doc", "last_doc", "n_docs", "max_tf", "codec", "doc_payload"]
+    if ranked:
+        cols.append("tf_payload")  # Boolean searches read no frequencies
+        plan = plan.join(_list_bounds(index, plan, k), "term_id")
+    range_docs, outs = min(range_docs, shard_docs), []
+    batches = list(_batches(plan))
+    for batch in batches:
+        queries, rows = _queries(batch, *(("most", "kth") if ranked else ()))
+        seeds, list_tf = np.zeros(len(queries), np.int64), {}
+        wanted = rows[["term_id"]].drop_duplicates().assign(need=0)
+        if ranked and len(rows):
+            reach = (rows["kth"] * rows["idf"]).groupby(rows["query_id"]).max().sort_index()
+            seeds, list_tf = reach.to_numpy(np.int64), dict(zip(rows["term_id"].tolist(), rows["most"].tolist()))
+            wanted = _least_frequencies(rows, reach)
+        need = spark.createDataFrame([(int(t), int(x)) for t, x in wanted[["term_id", "need"]].itertuples(index=False)], "term_id int, need long")
+        blocks = index.select(*cols).join(F.broadcast(need), "term_id").filter(F.col("max_tf") >= F.col("need")).drop("need")  # a batch's terms
+        part = lambda c: F.floor((F.col(c) - 1) / range_docs).cast("int")
+        cut = blocks.select(F.col("shard"), F.explode(F.sequence(part("first_doc"), part("last_doc"))).alias("part"), *cols[1:])
+        sorted_ = cut.repartition(tasks(spark), "shard").sortWithinPartitions("shard", "part", "term_id", "first_doc")
+        found = sorted_.mapInArrow(searcher(queries, kind, k, shard_docs, range_docs, seeds, list_tf), FOUND)
+        outs.append(found if len(batches) == 1 else written(found, "found"))
+    out = outs[0]
+    for more in outs[1:]:
+        out = out.unionByName(more)
+    return out
+
+
 def counters(found: DataFrame) -> DataFrame:
     """(query_id, ints_decoded, docs_represented, blocks_opened, blocks_total) of a search's raw rows."""
     return found.filter("start IS NULL").groupBy("query_id").agg(F.sum("ints").alias("ints_decoded"), F.sum("docs").alias("docs_represented"), F.sum("blocks").alias("blocks_opened"), F.sum("total").alias("blocks_total"))
@@ -105,25 +169,29 @@ def search_raw(index: DataFrame, plan: DataFrame, kind: str, k: int = 10, lazy:
     return _run(index, plan, kind, k, lazy, shard_docs)
 
 
-def merged_intervals(intervals: DataFrame, key: str = "query_id") -> DataFrame:
-    """(key, start, stop): maximal intervals; those that overlap or touch are one."""
-    w = Window.partitionBy(key).orderBy("start", "stop")
-    before = F.max("stop").over(w.rowsBetween(Window.unboundedPreceding, -1))
-    marked = intervals.withColumn("_new", F.coalesce(F.col("start") > before + 1, F.lit(True)).cast("int"))
-    groups = marked.withColumn("_g", F.sum("_new").over(w.rowsBetween(Window.unboundedPreceding, 0)))
-    return groups.groupBy(key, "_g").agg(F.min("start").alias("start"), F.max("stop").alias("stop")).drop("_g")
+def _over_edges(found: DataFrame, shard_docs: int) -> DataFrame:
+    """Intervals that are maximal in their shard, joined where they go on in the next one: only those at an edge meet others."""
+    low = F.col("shard").cast("long") * shard_docs
+    at_edge = (F.col("start") == low + 1) | (F.col("stop") == low + shard_docs)
+    return merged_intervals(found, within=F.when(at_edge, F.lit(-1)).otherwise(F.col("shard")))
 
 
-def search_and(index: DataFrame, plan: DataFrame, shard_docs: int = SHARD_DOCS) -> DataFrame:
-    """(query_id, start, stop): what all terms of a query share, as intervals."""
-    found = search_raw(index, plan, "and", shard_docs=shard_docs).filter("start IS NOT NULL")
-    return merged_intervals(found.select("query_id", "start", "stop"))
+def search_and(index: DataFrame, plan: DataFrame, shard_docs: int = SHARD_DOCS, range_docs: int = RANGE_DOCS) -> DataFrame:
+    """(query_id, start, stop): what all terms of a query share, as maximal intervals; shards meet at their edges."""
+    return _over_edges(_run_ranges(index, plan, "and", 0, shard_docs, range_docs), shard_docs)
 
 
-def search_or(index: DataFrame, plan: DataFrame, shard_docs: int = SHARD_DOCS) -> DataFrame:
+def search_or(index: DataFrame, plan: DataFrame, shard_docs: int = SHARD_DOCS, range_docs: int = RANGE_DOCS) -> DataFrame:
     """(query_id, start, stop): what any term of a query has, as maximal intervals; shards meet at their edges."""
-    found = search_raw(index, plan, "or", shard_docs=shard_docs).filter("start IS NOT NULL")
-    return merged_intervals(found.select("query_id", "start", "stop"))
+    return _over_edges(_run_ranges(index, plan, "or", 0, shard_docs, range_docs), shard_docs)
+
+
+def cursor_search(index: DataFrame, plan: DataFrame, kind: str, k: int = 10, lazy: bool = False, shard_docs: int = SHARD_DOCS) -> DataFrame:
+    """As search_and, search_or or search_wand, with cursors that move document by document."""
+    found = search_raw(index, plan, kind, k, lazy, shard_docs).filter("start IS NOT NULL")
+    if kind in ("and", "or"):
+        return _over_edges(found, shard_docs)
+    return best_of(found.select("query_id", F.col("start").alias("doc_id"), "score"), k)
 
 
 def best_of(scored: DataFrame, k: int) -> DataFrame:
@@ -132,9 +200,9 @@ def best_of(scored: DataFrame, k: int) -> DataFrame:
     return scored.withColumn("rank", F.row_number().over(w)).filter(F.col("rank") <= k).select("query_id", "rank", "doc_id", "score")
 
 
-def search_wand(index: DataFrame, plan: DataFrame, k: int = 10, block_max: bool = False, shard_docs: int = SHARD_DOCS) -> DataFrame:
-    """(query_id, rank, doc_id, score): the k best a query, by skipping below the k-th best score."""
-    found = search_raw(index, plan, "block_max" if block_max else "wand", k, shard_docs=shard_docs).filter("start IS NOT NULL")
+def search_wand(index: DataFrame, plan: DataFrame, k: int = 10, block_max: bool = False, shard_docs: int = SHARD_DOCS, range_docs: int = RANGE_DOCS) -> DataFrame:
+    """(query_id, rank, doc_id, score): the k best a query, by skipping what cannot reach the k-th best score."""
+    found = _run_ranges(index, plan, "block_max" if block_max else "wand", k, shard_docs, range_docs)
     return best_of(found.select("query_id", F.col("start").alias("doc_id"), "score"), k)
 
 
@@ -173,13 +241,11 @@ def or_intervals(postings: DataFrame, plan: DataFrame) -> DataFrame:
     return merged_intervals(runs.select("query_id", "start", "stop"))
 
 
-def taat(postings: DataFrame, plan: DataFrame, kind: str = "and", most_terms: int = 16) -> DataFrame:
-    """Term at a time: accumulators (query_id, doc_id, score) meet one list after the other."""
+def taat(postings: DataFrame, plan: DataFrame, kind: str = "and", steps: int = 8) -> DataFrame:
+    """Term at a time: accumulators (query_id, doc_id, score) meet one list after the other; every few steps they are written."""
     if kind == "and":
         plan = plan.filter("n_known = n_terms")
     deepest = plan.agg(F.max("pos")).first()[0] or 0
-    if deepest > most_terms:
-        raise ValueError(f"a query has more than {most_terms} terms")
     acc = None
     for pos in range(1, deepest + 1):
         here = plan.filter(F.col("pos") == pos).select("query_id", "term_id", "idf")
@@ -193,6 +259,8 @@ def taat(postings: DataFrame, plan: DataFrame, kind: str = "and", most_terms: in
             acc = both.select("query_id", "doc_id", (F.col("score") + F.coalesce("s", F.lit(0))).alias("score"))
         else:
             acc = acc.unionByName(hits.withColumnRenamed("s", "score")).groupBy("query_id", "doc_id").agg(F.sum("score").alias("score"))
+        if pos % steps == 0 and pos < deepest:
+            acc = written(acc, "accumulators")
     if acc is None:
         acc = postings.join(plan, "term_id").select("query_id", "doc_id", F.lit(0).cast("long").alias("score"))
     return acc
@@ -211,10 +279,17 @@ def and_blockwise(index: DataFrame, plan: DataFrame, shard_docs: int = SHARD_DOC
 
 
 def next_geq_lookup(index: DataFrame, targets: DataFrame) -> DataFrame:
-    """As-of form of the header lookup: for targets (term_id, d) the first block of the list whose last number is at least d."""
-    blocks = headers(index).select("term_id", F.col("last_doc").alias("d"), "block_no", F.lit(1).alias("is_block"))
-    both = blocks.unionByName(targets.select("term_id", "d", F.lit(None).cast("long").alias("block_no"), F.lit(0).alias("is_block")))
-    w = Window.partitionBy("term_id").orderBy("d", "is_block").rowsBetween(Window.currentRow, Window.unboundedFollowing)
-    return both.withColumn("block", F.first("block_no", ignorenulls=True).over(w)).filter("is_block = 0").select("term_id", "d", "block")
-
-
+    """As-of form of the header lookup: for targets (term_id, d) the first block of the list whose last number is at least d.
+
+    Looked up inside chunks; a chunk whose last block ends before a target lends the first block of a later one."""
+    none = F.lit(None).cast("long")
+    blocks = headers(index).select("term_id", F.col("last_doc").alias("d"), "block_no")
+    chunk = chunk_of(F.col("d")).alias("_c")
+    both = blocks.select("term_id", chunk, "d", "block_no").unionByName(targets.select("term_id", chunk, "d", none.alias("block_no")))
+    # One row a chunk that has blocks or targets: the first block of the chunks after it.
+    firsts = both.groupBy("term_id", "_c").agg(F.min("block_no").alias("_first"))
+    later = Window.partitionBy("term_id").orderBy("_c").rowsBetween(1, Window.unboundedFollowing)
+    firsts = firsts.select("term_id", "_c", F.first("_first", ignorenulls=True).over(later).alias("_later"))
+    w = Window.partitionBy("term_id", "_c").orderBy("d", F.col("block_no").asc_nulls_first()).rowsBetween(Window.currentRow, Window.unboundedFollowing)
+    found = both.withColumn("_in", F.first("block_no", ignorenulls=True).over(w)).filter("block_no IS NULL").join(firsts, ["term_id", "_c"])
+    return found.select("term_id", "d", F.coalesce("_in", "_later").alias("block"))

@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from strandex.operators.intersect_order import order_intersection
 from strandex.operators.lists import build_postings, index_columns, index_edges, stripped, terms_of, tokenize
 from strandex.operators.orders import apply_order, order_by_columns, order_original, order_random, order_url, rank_lists
+from strandex.operators.ranks import global_rank
 from strandex.sources.tables import read_table
 
 #: Columns that sort rows of lineitem so that equal values meet; the rest breaks ties.
@@ -33,14 +34,18 @@ def lineitem_columns() -> dict:
     }
 
 
-def lineitem_lists(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """(term, doc_id, tf): column values of lineitem over its sorted rows."""
-    from strandex.operators.ranks import global_rank
-
-    rows = global_rank(read_table(spark, sf_dir, "lineitem"), [F.col(c) for c in LINEITEM_SORT], "row_id")
+def lineitem_lists(spark: SparkSession, sf_dir: str, sort: bool = True) -> DataFrame:
+    """(term, doc_id, tf): column values of lineitem over its rows, sorted by column or in the order of their keys."""
+    by = LINEITEM_SORT if sort else ["l_orderkey", "l_linenumber", *(x for x in LINEITEM_SORT if x not in ("l_orderkey", "l_linenumber"))]
+    rows = global_rank(read_table(spark, sf_dir, "lineitem"), [F.col(x) for x in by], "row_id")
     return index_columns(rows, "row_id", lineitem_columns())
 
 
+def numbered(lists: DataFrame) -> DataFrame:
+    """(term_id, doc_id, tf): lists that are named by a term, under a number that the term's hash gives."""
+    return lists.select(F.pmod(F.xxhash64("term"), F.lit(1 << 30)).cast("int").alias("term_id"), "doc_id", "tf")
+
+
 def supplier_graph(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(term, doc_id, tf): suppliers' neighbours are the parts they ship."""
     return index_edges(read_table(spark, sf_dir, "lineitem"), F.col("l_suppkey"), F.col("l_partkey"))

@@ -219,6 +219,7 @@ for _n in ("hybrid_vbyte", "hybrid_word", "hybrid_frame"):
 SQL["or_cursor_vbyte"] = _OR
 for _n in ("plain", "blockwise", "taat", *(f"cursor_{x}" for x in ("vbyte", "word9", "optpfd", "pef", "hybrid_vbyte", "hybrid_word", "hybrid_frame"))):
     SQL[f"and_{_n}"] = _and()
+SQL |= {"stepwise_and": _and(), "stepwise_or": _OR, "stepwise_wand": _RANKED, "stepwise_block_max": _RANKED}
 for _n in ("wand_top10_vbyte", "wand_top10_word9", "wand_top10_hybrid_word", "wand_top10_hybrid_frame", "block_max_top10_hybrid_word"):
     SQL[_n] = _RANKED
 _RANKED_SIZES = f"""{_gaps("lang_text", 0)},{_TURNS}, {_POP},
@@ -226,3 +227,75 @@ sz AS (SELECT term_id, CAST(sum({_VBYTE('(gap - 1)')}) AS BIGINT) AS bytes FROM
 sizes AS (SELECT term, rank, bytes FROM sz JOIN voc USING (term_id) JOIN pop USING (term))"""
 SQL["fit_budget"] = f"WITH {_RANKED_SIZES}, x AS (SELECT term, rank, bytes, CAST(sum(bytes) OVER (ORDER BY rank) AS BIGINT) AS used FROM sizes) SELECT * FROM x WHERE used <= 20000"
 SQL["cache_space_vbyte"] = f"WITH {_RANKED_SIZES}, {_GRID} SELECT CAST(q AS BIGINT) AS q, CAST(sum(bytes) AS BIGINT) AS bytes, count(*) AS lists FROM sizes, grid WHERE rank <= q GROUP BY q"
+
+_RANKS = f"""{_BASE},{_order()},{_TURNS},
+ids AS (SELECT DISTINCT query_id FROM log ORDER BY query_id LIMIT 10000), o AS (SELECT DISTINCT query_id, term FROM log SEMI JOIN ids USING (query_id)),
+pr AS (SELECT a.term AS t1, b.term AS t2, count(*) AS n FROM o a JOIN o b ON a.query_id = b.query_id AND a.term < b.term GROUP BY 1, 2 HAVING count(*) >= 2),
+k AS (SELECT t1, t2, row_number() OVER (ORDER BY n DESC, t1, t2) AS k FROM pr),
+e AS (SELECT term, min(p) AS p FROM (SELECT t1 AS term, 2 * k AS p FROM k UNION ALL SELECT t2, 2 * k + 1 FROM k) GROUP BY term),
+ranked AS (SELECT term, row_number() OVER (ORDER BY p ASC NULLS LAST, df DESC, term) AS rank FROM voc LEFT JOIN e USING (term))"""
+# The numbers of documents that the first d lists share: they are the first of the order, for every d with 8 of them or more.
+_PREFIXES = f"""WITH {_RANKS},
+placed AS (SELECT doc_id, rank, row_number() OVER (PARTITION BY doc_id ORDER BY rank) AS i FROM post JOIN ranked USING (term) WHERE rank <= 100),
+deep AS (SELECT doc_id, max(rank) AS depth FROM placed WHERE rank = i GROUP BY doc_id),
+d AS (SELECT unnest(range(2, depth + 1)) AS depth FROM deep)
+SELECT CAST(depth AS INTEGER) AS depth, count(*) AS n, CAST(1 AS BIGINT) AS first, count(*) AS last FROM d GROUP BY depth HAVING count(*) >= 8"""
+for _n in ("local", "global"):
+    SQL[f"order_intersection_prefixes_{_n}"] = _PREFIXES
+# Two lists: what they share first if that is 8 documents or more, then the longer rest; else one after the other.
+SQL["order_intersection_two_lists"] = f"""WITH {_BASE},{_order()},
+m AS (SELECT doc_id, bool_or(term_id = 1) AS a, bool_or(term_id = 2) AS b FROM post JOIN voc USING (term) WHERE term_id <= 2 GROUP BY doc_id),
+n AS (SELECT count(*) FILTER (a AND b) AS ab, count(*) FILTER (a AND NOT b) AS a_, count(*) FILTER (b AND NOT a) AS b_ FROM m)
+SELECT old_id, row_number() OVER (ORDER BY CASE WHEN a AND b THEN 0 WHEN a THEN CASE WHEN ab >= 8 AND b_ > a_ THEN 2 WHEN ab >= 8 THEN 1 ELSE 0 END
+    WHEN b THEN CASE WHEN ab >= 8 AND b_ > a_ THEN 1 ELSE 2 END ELSE 3 END, new_id) AS new_id FROM ord CROSS JOIN n LEFT JOIN m ON old_id = doc_id"""
+
+# Space by order. The byte coders are sums over gaps and tokens; blocks do not touch them.
+_SPACE_ORDERS = ("original", "random", "lang_text", "lang_size")
+
+
+def _space(order: str) -> str:
+    return f"""WITH {_tokens(3).replace(_gaps(), _gaps(order))},
+        v AS (SELECT 'vbyte' AS codec, CAST(sum({_VBYTE('(gap - 1)')}) AS BIGINT) AS bytes, count(*) AS docids FROM gaps),
+        h AS (SELECT 'hybrid_vbyte' AS codec, CAST(sum({_VBYTE('value')} + CASE WHEN kind = 'run' THEN 1 ELSE 0 END) AS BIGINT) AS bytes, CAST(sum(n_docs) AS BIGINT) AS docids FROM tokens)
+        SELECT '{order}' AS doc_order, codec, bytes, docids, round(8 * bytes / docids, 6) AS bits_per_docid FROM (SELECT * FROM v UNION ALL SELECT * FROM h)"""
+
+
+_ALL_SPACE = " UNION ALL ".join(f"SELECT * FROM ({_space(o)})" for o in _SPACE_ORDERS)
+SQL["space_by_order"] = _ALL_SPACE
+SQL["space_savings"] = f"""WITH cells AS ({_ALL_SPACE}), b AS (SELECT bytes AS base FROM cells WHERE doc_order = 'original' AND codec = 'vbyte')
+    SELECT doc_order, codec, bytes, docids, bits_per_docid, round(1 - bytes / base, 6) AS saving FROM cells, b"""
+
+# Pages, in the order of their addresses.
+_PAGES = f"""
+pt AS (SELECT page_id, unnest(regexp_extract_all(lower(regexp_replace(html, '<[^>]*>', ' ', 'g')), '{_LETTERS}')) AS term FROM pages),
+pp AS (SELECT term, page_id, CAST(count(*) AS INTEGER) AS tf FROM pt GROUP BY 1, 2),
+pv AS (SELECT term, row_number() OVER (ORDER BY count(*) DESC, term) AS term_id, count(*) AS df FROM pp GROUP BY term),
+po AS (SELECT page_id, row_number() OVER (ORDER BY url, page_id) AS doc_id FROM pages),
+lists AS (SELECT term_id, term, doc_id, tf FROM pp JOIN po USING (page_id) JOIN pv USING (term) WHERE df >= 8)"""
+SQL["pages_postings"] = SQL["pages_roundtrip_hybrid_word"] = f"WITH {_PAGES} SELECT term, doc_id, tf FROM lists"
+SQL["pages_consecutive_share"] = f"""WITH {_PAGES}, g AS (SELECT doc_id - coalesce(lag(doc_id) OVER (PARTITION BY term_id ORDER BY doc_id), 0) AS gap FROM lists)
+    SELECT CAST(sum(CASE WHEN gap = 1 THEN 1 ELSE 0 END) AS BIGINT) AS consecutive, count(*) AS gaps, round(sum(CASE WHEN gap = 1 THEN 1 ELSE 0 END) / count(*), 6) AS share FROM g"""
+SQL["pages_runs"] = f"WITH {_PAGES},{_runs()} {_HIST}"
+_PAGE_LOG = """
+plan AS (SELECT a.term_id AS query_id, x.term_id FROM (SELECT term_id FROM pv WHERE term_id <= 40) a, LATERAL (SELECT unnest([a.term_id, a.term_id + 7, 2 * a.term_id + 1]) AS term_id) x),
+met AS (SELECT query_id, doc_id, count(*) AS n FROM lists JOIN plan USING (term_id) GROUP BY 1, 2)"""
+SQL["pages_and"] = f"WITH {_PAGES},{_PAGE_LOG} SELECT query_id, doc_id FROM met WHERE n = 3"
+SQL["pages_or"] = f"""WITH {_PAGES},{_PAGE_LOG}, i AS (SELECT query_id, doc_id, doc_id - row_number() OVER (PARTITION BY query_id ORDER BY doc_id) AS i FROM met)
+    SELECT query_id, min(doc_id) AS start, max(doc_id) AS stop FROM i GROUP BY query_id, i"""
+
+# Column lists over sorted rows, and the operators around the methods.
+SQL["lineitem_consecutive_share"] = f"""WITH {_ROWS}, g AS (SELECT doc_id - coalesce(lag(doc_id) OVER (PARTITION BY term ORDER BY doc_id), 0) AS gap FROM cols)
+    SELECT CAST(sum(CASE WHEN gap = 1 THEN 1 ELSE 0 END) AS BIGINT) AS consecutive, count(*) AS gaps, round(sum(CASE WHEN gap = 1 THEN 1 ELSE 0 END) / count(*), 6) AS share FROM g"""
+SQL["lineitem_space"] = f"""WITH {_ROWS}, g AS (SELECT term, doc_id, doc_id - coalesce(lag(doc_id) OVER (PARTITION BY term ORDER BY doc_id), 0) AS gap FROM cols),
+    one AS (SELECT *, gap = 1 AS o, row_number() OVER w - sum(CASE WHEN gap = 1 THEN 1 ELSE 0 END) OVER w AS i FROM g WINDOW w AS (PARTITION BY term ORDER BY doc_id)),
+    sized AS (SELECT *, o AND count(*) OVER (PARTITION BY term, i, o) >= 3 AS r FROM one),
+    tokens AS (SELECT count(*) AS value, 1 AS run FROM sized WHERE r GROUP BY term, i UNION ALL SELECT gap, 0 FROM sized WHERE NOT r)
+    SELECT 'vbyte' AS codec, CAST(sum({_VBYTE('(gap - 1)')}) AS BIGINT) AS bytes, count(*) AS docids FROM g
+    UNION ALL SELECT 'hybrid_vbyte', CAST(sum({_VBYTE('value')} + run) AS BIGINT), (SELECT count(*) FROM g) FROM tokens"""
+SQL["op_quantiles"] = f"""WITH {_BASE}, l AS (SELECT CAST(df AS DOUBLE) AS df FROM voc)
+    SELECT quantile_cont(df, 0.5) AS median, quantile_cont(df, 0.9) AS p90, quantile_cont(df, 0.99) AS p99, max(df) AS longest FROM l"""
+SQL["op_salted_counts"] = "SELECT source, count(*) AS n, CAST(sum(n_chars) AS BIGINT) AS chars, count(DISTINCT lang) AS langs FROM documents GROUP BY source"
+SQL["op_sample"] = "SELECT doc_id, lang FROM documents WHERE substr(md5('7:' || doc_id), 1, 2) < '40'"
+SQL["op_dates"] = """SELECT strftime(l_shipdate, '%Y-%m') AS month, CAST(min(date_diff('day', DATE '1990-01-01', CAST(l_shipdate AS DATE))) AS INTEGER) AS first_day,
+    count(DISTINCT dayofweek(l_shipdate)) AS weekdays, count(*) AS n FROM lineitem GROUP BY 1"""
+SQL["op_maps"] = "SELECT lang, CAST(count(*) FILTER (source = 'src0') AS BIGINT) AS src0, CAST(count(DISTINCT source) AS INTEGER) AS sources FROM documents GROUP BY lang"

@@ -9,9 +9,10 @@ from strandex.functions.coders import CODERS
 from strandex.operators import caching, gaps, measures, search
 from strandex.operators.blocks import decode_index, encode_index, exploded, headers
 from strandex.operators.lists import build_postings, build_vocab, filter_lists, postings_in_place, terms_of, tokenize
-from strandex.operators.orders import apply_order, order_pair_first, order_sequential, rank_lists
+from strandex.operators.intersect_order import order_intersection
+from strandex.operators.orders import order_pair_first, order_sequential, rank_lists
 from strandex.plans import collections as c
-from strandex.plans.scratch import written
+from strandex.plans.scratch import clean, written
 from strandex.sources.tables import read_table
 
 #: Shortest list of the correctness runs, the cache grid, and the least width of a shard.
@@ -60,17 +61,29 @@ class Corpus:
         return rows.join(self.vocab.select("term_id", "term"), "term_id").drop("term_id")
 
 
+    def index(self, codec: str, log: str = "turn_log") -> DataFrame:
+        """The block index of the lists that a log asks for."""
+        return self._once(("index", codec, log), lambda: encode_index(self.asked(log), codec, shard_docs=self.shard))
+
+
 _CORPORA: dict = {}
 
 
 def corpus_of(spark: SparkSession, sf_dir: str, order: str = "lang_text") -> Corpus:
-    """The corpus of a session, built once: queries share it as they would share an index on disk."""
+    """The corpus of a session, built once: queries share it as they would share an index on disk. It is of the tables as they
+    were then; forget() drops it."""
     key = (spark.sparkContext.applicationId, sf_dir, order)
     if key not in _CORPORA:
         _CORPORA[key] = Corpus(spark, sf_dir, order)
     return _CORPORA[key]
 
 
+def forget(spark: SparkSession) -> None:
+    """Drops the corpora and deletes all intermediate tables of the session."""
+    _CORPORA.clear()
+    clean(spark)
+
+
 # Construction
 
 
@@ -170,6 +183,33 @@ for _name in ("local", "global", "sharded"):
     _order_intersection(_name)
 
 
+def _prefixes(strategy):
+    """(depth, n, first, last): the places of what the first `depth` lists share, while that is the threshold of 8 or more."""
+
+    def run(spark, d):
+        corpus = corpus_of(spark, d)
+        log = written(c.turn_log(spark, d, corpus.vocab), "log")
+        ranked = written(rank_lists(log, corpus.vocab).filter("rank <= 100"), "ranked")
+        new = order_intersection(corpus.raw.select("term", "doc_id"), ranked, corpus.order, 8, strategy=strategy)
+        held = corpus.raw.join(ranked, "term").groupBy("doc_id").agg(F.array_sort(F.collect_set("rank")).alias("ranks"))
+        depth = F.size(F.filter("ranks", lambda r, i: r == i + 1))
+        places = new.join(held, new.old_id == held.doc_id).filter(depth >= 2).select("new_id", F.explode(F.sequence(F.lit(2), depth)).alias("depth"))
+        return places.groupBy("depth").agg(F.count(F.lit(1)).alias("n"), F.min("new_id").alias("first"), F.max("new_id").alias("last")).filter("n >= 8")
+
+    run.__name__ = f"order_intersection_prefixes_{strategy}"
+    return query(run)
+
+
+for _name in ("local", "global"):
+    _prefixes(_name)
+
+
+@query
+def order_intersection_two_lists(spark, d):
+    corpus = corpus_of(spark, d)
+    return order_intersection(corpus.raw.select("term", "doc_id"), _top_lists(corpus.vocab, 2), corpus.order, 8)
+
+
 @query
 def rank_lists_pairs(spark, d):
     corpus = corpus_of(spark, d)
@@ -357,6 +397,26 @@ def index_space_hybrid_vbyte(spark, d):
     return measures.space(encode_index(corpus_of(spark, d).lists(), "hybrid_vbyte"), "lang_text").select("codec", "bytes", "docids", "blocks")
 
 
+def _space_cells(spark, d) -> DataFrame:
+    out = None
+    for order in ("original", "random", "lang_text", "lang_size"):
+        for codec in ("vbyte", "hybrid_vbyte"):
+            part = measures.space(encode_index(corpus_of(spark, d, order).lists(), codec, with_tf=False), order).drop("blocks")
+            out = part if out is None else out.unionByName(part)
+    return out
+
+
+@query
+def space_by_order(spark, d):
+    """Coded bytes of the byte coder and its hybrid under four orders."""
+    return _space_cells(spark, d)
+
+
+@query
+def space_savings(spark, d):
+    return measures.savings(written(_space_cells(spark, d), "cells"), "original", "vbyte")
+
+
 @query
 def frame_profile(spark, d):
     return measures.frame_profile(encode_index(corpus_of(spark, d).lists(), "optpfd"))
@@ -364,7 +424,7 @@ def frame_profile(spark, d):
 
 @query
 def next_geq_lookup(spark, d):
-    """For every tenth number of every list, its block by header."""
+    """For every number of every list, its block by header."""
     corpus = corpus_of(spark, d)
     lists = written(corpus.lists(), "lists")
     targets = lists.select("term_id", F.col("doc_id").alias("d"))
@@ -377,7 +437,7 @@ def next_geq_lookup(spark, d):
 def _setup(spark, d, codec: str | None = "hybrid_word", log: str = "turn_log"):
     corpus = corpus_of(spark, d)
     plan, asked = corpus.plan(log), corpus.asked(log)
-    return asked, plan, written(encode_index(asked, codec, shard_docs=corpus_of(spark, d).shard), "index") if codec else None
+    return asked, plan, corpus.index(codec, log) if codec else None
 
 
 @query
@@ -489,6 +549,22 @@ for _name in ("vbyte", "word9", "hybrid_word", "hybrid_frame"):
 _wand("hybrid_word", True)
 
 
+def _stepwise(kind, lazy):
+    """The same results by cursors that move document by document; lazy ones decode a block only as far as they look."""
+
+    def run(spark, d):
+        _, plan, index = _setup(spark, d)
+        found = search.cursor_search(index, plan, kind, lazy=lazy, shard_docs=corpus_of(spark, d).shard)
+        return exploded(found) if kind == "and" else found
+
+    run.__name__ = f"stepwise_{kind}"
+    return query(run)
+
+
+for _name, _lazy in (("and", True), ("or", False), ("wand", False), ("block_max", True)):
+    _stepwise(_name, _lazy)
+
+
 @query
 def wand_work(spark, d):
     _, plan, index = _setup(spark, d)
@@ -543,9 +619,75 @@ def cache_space_vbyte(spark, d):
     return caching.top_q(sizes, GRID).join(sizes.select("term", "bytes"), "term").groupBy("q").agg(F.sum("bytes").alias("bytes"), F.count(F.lit(1)).alias("lists"))
 
 
+# The second collection: pages in the order of their addresses
+
+
+class Pages:
+    def __init__(self, spark: SparkSession, d: str):
+        raw = written(c.page_postings(spark, d), "postings")
+        self.vocab = written(build_vocab(raw).filter("df >= 8"), "vocab")
+        self.lists = written(c.with_ids(c.renumbered(raw, written(c.base_order(spark, d, "url"), "order")), self.vocab), "lists")
+
+    def named(self, rows: DataFrame) -> DataFrame:
+        return rows.join(self.vocab.select("term_id", "term"), "term_id").drop("term_id")
+
+    def searched(self) -> tuple[DataFrame, DataFrame]:
+        """An index, and forty queries of three lists each."""
+        q = F.col("query_id")
+        terms = F.array(q, q + 7, 2 * q + 1)
+        plan = self.vocab.filter("term_id <= 40").select(F.col("term_id").cast("long").alias("query_id")).select("query_id", F.posexplode(terms).alias("p", "term_id"))
+        plan = plan.select("query_id", F.col("term_id").cast("int").alias("term_id"), (F.col("p") + 1).alias("pos"), F.lit(1).cast("long").alias("idf"), F.lit(3).alias("n_terms"), F.lit(3).alias("n_known"))
+        return written(encode_index(self.lists, "hybrid_word", shard_docs=SHARD), "index"), plan
+
+
+@query
+def pages_postings(spark, d):
+    pages = Pages(spark, d)
+    return pages.named(pages.lists)
+
+
+@query
+def pages_roundtrip_hybrid_word(spark, d):
+    pages = Pages(spark, d)
+    return pages.named(decode_index(encode_index(pages.lists, "hybrid_word", shard_docs=SHARD), shard_docs=SHARD))
+
+
+@query
+def pages_consecutive_share(spark, d):
+    return measures.consecutive_share(gaps.with_gaps(Pages(spark, d).lists))
+
+
+@query
+def pages_runs(spark, d):
+    return measures.run_histogram(gaps.find_runs(Pages(spark, d).lists))
+
+
+@query
+def pages_and(spark, d):
+    return exploded(search.search_and(*Pages(spark, d).searched(), shard_docs=SHARD))
+
+
+@query
+def pages_or(spark, d):
+    return search.search_or(*Pages(spark, d).searched(), shard_docs=SHARD)
+
+
 # Column, graph and version lists
 
 
+@query
+def lineitem_consecutive_share(spark, d):
+    return measures.consecutive_share(gaps.with_gaps(c.lineitem_lists(spark, d), key="term"))
+
+
+@query
+def lineitem_space(spark, d):
+    """Coded bytes of all column lists, where runs are long."""
+    lists = written(c.numbered(c.lineitem_lists(spark, d)), "lists")
+    parts = [measures.space(encode_index(lists, codec, with_tf=False), "").select("codec", "bytes", "docids") for codec in ("vbyte", "hybrid_vbyte")]
+    return parts[0].unionByName(parts[1])
+
+
 @query
 def bitmap_lineitem_runs(spark, d):
     return measures.run_histogram(gaps.find_runs(c.lineitem_lists(spark, d), key="term"))
@@ -696,6 +838,50 @@ def op_topk(spark, d):
     return c.documents(spark, d).select("doc_id", "n_chars").orderBy(F.desc("n_chars"), "doc_id").limit(20)
 
 
+@query
+def op_quantiles(spark, d):
+    """How long lists are."""
+    v = c.document_postings(spark, d).groupBy("term").agg(F.count(F.lit(1)).cast("double").alias("df"))
+    return v.agg(F.percentile("df", 0.5).alias("median"), F.percentile("df", 0.9).alias("p90"), F.percentile("df", 0.99).alias("p99"), F.max("df").alias("longest"))
+
+
+@query
+def op_approximate_counts(spark, d):
+    """Terms and documents by sketches."""
+    return c.document_postings(spark, d).agg(F.approx_count_distinct("term", 0.01).alias("terms"), F.approx_count_distinct("doc_id", 0.01).alias("docs"))
+
+
+@query
+def op_salted_counts(spark, d):
+    """Counts by source in two steps: a hot source is spread over salts first."""
+    salted = c.documents(spark, d).withColumn("salt", F.pmod(F.xxhash64("doc_id"), F.lit(32)))
+    part = salted.groupBy("source", "salt").agg(F.count(F.lit(1)).alias("n"), F.sum("n_chars").alias("chars"), F.collect_set("lang").alias("langs"))
+    langs = F.size(F.array_distinct(F.flatten(F.collect_list("langs")))).cast("long")  # at most 32 small sets
+    return part.groupBy("source").agg(F.sum("n").alias("n"), F.sum("chars").alias("chars"), langs.alias("langs"))
+
+
+@query
+def op_sample(spark, d):
+    """A quarter of the documents, the same ones in every run."""
+    return c.documents(spark, d).filter(F.md5(F.concat(F.lit("7:"), F.col("doc_id").cast("string"))).substr(1, 2) < "40").select("doc_id", "lang")
+
+
+@query
+def op_dates(spark, d):
+    day = F.col("l_shipdate").cast("date")
+    return read_table(spark, d, "lineitem").groupBy(F.date_format("l_shipdate", "yyyy-MM").alias("month")).agg(
+        F.min(F.date_diff(day, F.lit("1990-01-01").cast("date"))).alias("first_day"), F.count_distinct(F.dayofweek(day)).alias("weekdays"), F.count(F.lit(1)).alias("n")
+    )
+
+
+@query
+def op_maps(spark, d):
+    """Documents by language and source, as a map a language."""
+    n = c.documents(spark, d).groupBy("lang", "source").agg(F.count(F.lit(1)).alias("n"))
+    maps = n.groupBy("lang").agg(F.map_from_entries(F.collect_list(F.struct("source", "n"))).alias("m"))
+    return maps.select("lang", F.coalesce(F.try_element_at("m", F.lit("src0")), F.lit(0)).alias("src0"), F.size("m").alias("sources"))
+
+
 @query
 def op_prefix_terms(spark, d):
     return c.document_postings(spark, d).filter("term LIKE 'the%'").groupBy("term").agg(F.count(F.lit(1)).alias("df"))

@@ -2,27 +2,48 @@
 
 from __future__ import annotations
 
+from functools import partial
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from strandex.functions.coders import MAIN
 from strandex.functions.coders.bytewise import HybridVByte
 from strandex.operators import caching, gaps, measures, search
-from strandex.operators.blocks import encode_index
+from strandex.operators.blocks import BLOCK, encode_index
+from strandex.operators.lists import build_vocab
+from strandex.operators.orders import order_original
 from strandex.plans import collections as c
 from strandex.plans.queries import corpus_of
 from strandex.plans.scratch import written
+from strandex.sources.tables import read_table
 
 #: The unordered collection, the content order that stands for the address order, and the intersection order over it.
 ORDERS = ("original", "lang_text", "intersection")
+#: The orders of the other collections: pages by address, rows of lineitem as they are and sorted by column.
+COLLECTION_ORDERS = {"documents": ORDERS, "pages": ("original", "url", "intersection"), "lineitem": ("original", "sorted")}
 _LONG = "doc_order string, codec string, algorithm string, metric string, value double"
 
 
-def lists_under(spark: SparkSession, sf_dir: str, order: str, least: int, threshold: int = 8, **options) -> DataFrame:
-    """(term_id, doc_id, tf) of the lists with `least` numbers under an order; intersection is built over lang_text."""
+def lists_under(spark: SparkSession, sf_dir: str, order: str, least: int, threshold: int = 8, collection: str = "documents", base: str = "lang_text", **options) -> DataFrame:
+    """(term_id, doc_id, tf) of the lists with `least` numbers under an order; intersection is built over the base order, of pages over
+    that by address."""
+    if collection == "lineitem":
+        lists = c.lineitem_lists(spark, sf_dir, sort=order == "sorted")
+        sizes = lists.groupBy("term").agg(F.count(F.lit(1)).alias("df")).filter(F.col("df") >= least)
+        return written(c.numbered(lists.join(sizes, "term", "left_semi")), "lists")
+    if collection == "pages":
+        raw = written(c.page_postings(spark, sf_dir), "postings")
+        vocab = written(build_vocab(raw).filter(F.col("df") >= least), "vocab")
+        ids = read_table(spark, sf_dir, "pages").select("page_id")
+        new = written(order_original(ids, "page_id") if order == "original" else c.base_order(spark, sf_dir, "url"), "order")
+        if order == "intersection":
+            few = raw.join(vocab.select("term"), "term", "left_semi")
+            new = written(c.intersection_over(few, vocab, few.select(F.col("doc_id").alias("query_id"), "term").limit(0), new, threshold, ranking="length", **options), "order")
+        return written(c.with_ids(c.renumbered(raw, new), vocab), "lists")
     if order != "intersection":
         return corpus_of(spark, sf_dir, order).lists(least)
-    corpus = corpus_of(spark, sf_dir)
+    corpus = corpus_of(spark, sf_dir, base)
     log = c.turn_log(spark, sf_dir, corpus.vocab)
     big = corpus.vocab.filter(F.col("df") >= least)
     new = written(c.intersection_over(corpus.raw.join(big.select("term"), "term", "left_semi"), big, log, corpus.order, threshold, **options), "order")
@@ -33,32 +54,37 @@ def _long(spark: SparkSession, rows: list[tuple]) -> DataFrame:
     return spark.createDataFrame(rows, _LONG)
 
 
-def distributions(spark: SparkSession, sf_dir: str, least: int = 128, orders: tuple[str, ...] = ("original", "random", *ORDERS[1:])) -> DataFrame:
+def distributions(spark: SparkSession, sf_dir: str, least: int = 128, collection: str = "documents", orders: tuple[str, ...] | None = None) -> DataFrame:
     """Share of gaps of one, and what part of the numbers lies in runs that each policy captures, by order."""
     rows = []
-    for order in orders:
-        lists = lists_under(spark, sf_dir, order, least)
-        rows.append((order, "", "", "consecutive_share", float(measures.consecutive_share(gaps.with_gaps(lists)).first()["share"])))
-        rows += [(order, "", "", f"in_runs_of_{r.least_run}", float(r.share)) for r in measures.policy_share(gaps.find_runs(lists)).collect()]
+    for order in orders or COLLECTION_ORDERS[collection]:
+        lists = lists_under(spark, sf_dir, order, least, collection=collection)
+        rows.append((order, "", collection, "consecutive_share", float(measures.consecutive_share(gaps.with_gaps(lists)).first()["share"])))
+        rows += [(order, "", collection, f"in_runs_of_{r.least_run}", float(r.share)) for r in measures.policy_share(gaps.find_runs(lists)).collect()]
     return _long(spark, rows)
 
 
-def space_matrix(spark: SparkSession, sf_dir: str, least: int = 128, codecs: tuple[str, ...] = MAIN, orders: tuple[str, ...] = ORDERS, with_headers: bool = False) -> DataFrame:
-    """Bits a number and bytes, by order and coder."""
+def space_matrix(
+    spark: SparkSession, sf_dir: str, least: int = 128, codecs: tuple[str, ...] = MAIN, orders: tuple[str, ...] | None = None, with_headers: bool = False,
+    collection: str = "documents", size: int = BLOCK, **options,
+) -> DataFrame:
+    """Bits a number and bytes, by order and coder. size: tokens in a block; a number above all lists' lengths packs whole lists."""
     rows = []
-    for order in orders:
-        lists = lists_under(spark, sf_dir, order, least)
+    for order in orders or COLLECTION_ORDERS[collection]:
+        lists = lists_under(spark, sf_dir, order, least, collection=collection, **(options if order == "intersection" else {}))
         for codec in codecs:
-            r = measures.space(encode_index(lists, codec, with_tf=False), order, with_headers).first()
-            rows += [(order, codec, "", "bytes", float(r.bytes)), (order, codec, "", "bits_per_docid", r.bits_per_docid), (order, codec, "", "blocks", float(r.blocks))]
+            r = measures.space(encode_index(lists, codec, size=size, with_tf=False), order, with_headers).first()
+            rows += [(order, codec, collection, "bytes", float(r.bytes)), (order, codec, collection, "bits_per_docid", r.bits_per_docid), (order, codec, collection, "blocks", float(r.blocks))]
     return _long(spark, rows)
 
 
-def decode_matrix(spark: SparkSession, sf_dir: str, least: int = 128, codecs: tuple[str, ...] = MAIN, orders: tuple[str, ...] = ORDERS) -> DataFrame:
-    """Millions of numbers a second, implicit where the coder keeps runs."""
+def decode_matrix(spark: SparkSession, sf_dir: str, least: int = 128, codecs: tuple[str, ...] = MAIN, orders: tuple[str, ...] = ORDERS, asked: bool = True) -> DataFrame:
+    """Millions of numbers a second, implicit where the coder keeps runs. asked: only lists that the turn log asks for."""
     rows = []
+    terms = corpus_of(spark, sf_dir).plan().select("term_id").distinct()
     for order in orders:
         lists = lists_under(spark, sf_dir, order, least)
+        lists = lists.join(terms, "term_id", "left_semi") if asked else lists
         for codec in codecs:
             index = written(encode_index(lists, codec, with_tf=False), "index")
             for mode in ("explicit", "implicit") if codec.startswith("hybrid") else ("explicit",):
@@ -66,10 +92,10 @@ def decode_matrix(spark: SparkSession, sf_dir: str, least: int = 128, codecs: tu
     return _long(spark, rows)
 
 
-def query_matrix(spark: SparkSession, sf_dir: str, codecs: tuple[str, ...] = MAIN[1:], orders: tuple[str, ...] = ORDERS, algorithms: tuple[str, ...] = ("and", "wand", "block_max", "or"), shard_docs: int = 4096) -> DataFrame:
-    """Milliseconds a query and work counters, by order, coder and algorithm."""
+def query_matrix(spark: SparkSession, sf_dir: str, codecs: tuple[str, ...] = MAIN[1:], orders: tuple[str, ...] = ORDERS, algorithms: tuple[str, ...] = ("and", "wand", "block_max", "or"), shard_docs: int = 4096, log: str = "turn_log") -> DataFrame:
+    """Milliseconds a query by the range searches, and the cursors' work counters, by order, coder and algorithm."""
     corpus = corpus_of(spark, sf_dir)
-    plan = corpus.plan()
+    plan = corpus.plan(log)
     asked, n = plan.select("term_id").distinct(), plan.select("query_id").distinct().count()
     rows = []
     for order in orders:
@@ -77,13 +103,9 @@ def query_matrix(spark: SparkSession, sf_dir: str, codecs: tuple[str, ...] = MAI
         for codec in codecs:
             index = written(encode_index(lists, codec, shard_docs=shard_docs), "index")
             for algorithm in algorithms:
-                kept: dict[str, DataFrame] = {}
-
-                def run(index=index, algorithm=algorithm, kept=kept):
-                    kept["found"] = written(search.search_raw(index, plan, algorithm, shard_docs=shard_docs), "found")
-
-                timed = measures.time_queries(run, n, {})
-                work = search.counters(kept["found"]).agg(F.avg("ints_decoded").alias("i"), F.avg("blocks_opened").alias("b")).first()
+                found = {"and": search.search_and, "or": search.search_or}.get(algorithm) or partial(search.search_wand, block_max=algorithm == "block_max")
+                timed = measures.time_queries(lambda: written(found(index, plan, shard_docs=shard_docs), "found"), n, {})  # noqa: B023
+                work = search.counters(search.search_raw(index, plan, algorithm, shard_docs=shard_docs)).agg(F.avg("ints_decoded").alias("i"), F.avg("blocks_opened").alias("b")).first()
                 rows += [(order, codec, algorithm, "ms_per_query", timed["ms_per_query"]), (order, codec, algorithm, "ints_decoded", float(work.i or 0)), (order, codec, algorithm, "blocks_opened", float(work.b or 0))]
     return _long(spark, rows)
 
@@ -111,19 +133,27 @@ def cache_sweep(spark: SparkSession, sf_dir: str, grid: tuple[int, ...] = (10, 2
     return _long(spark, rows)
 
 
+_OUTSIDE = ("pef", "eliasfano", "interpolative", "gamma", "delta", "golomb", "rice", "pfor", "newpfd", "word16", "rle", "word_rle", "hybrid_word", "hybrid_frame")
+
+
 def outside_baselines(spark: SparkSession, sf_dir: str, least: int = 128) -> DataFrame:
     """Space of the run-aware coders beside Elias-Fano, partitioned Elias-Fano, interpolative and bit coders."""
-    return space_matrix(spark, sf_dir, least, ("pef", "eliasfano", "interpolative", "gamma", "delta", "golomb", "rice", "pfor", "newpfd", "word16", "rle", "word_rle", "hybrid_word", "hybrid_frame"), ORDERS[1:])
+    return space_matrix(spark, sf_dir, least, _OUTSIDE, ORDERS[1:])
 
 
-def order_ablation(spark: SparkSession, sf_dir: str, least: int = 128, thresholds: tuple[int, ...] = (1, 8, 32, 128), rankings: tuple[str, ...] = ("pairs", "length", "popularity"), measured_on: tuple[str, ...] = ("residual", "full")) -> DataFrame:
-    """Share of gaps of one by threshold, ranking of lists, and what the threshold counts."""
+def order_ablation(
+    spark: SparkSession, sf_dir: str, least: int = 128, thresholds: tuple[int | None, ...] = (1, 8, 32, 128, None), rankings: tuple[str, ...] = ("pairs", "length", "popularity"),
+    measured_on: tuple[str, ...] = ("residual", "full"), bases: tuple[str, ...] = ("original", "lang_text"),
+) -> DataFrame:
+    """Share of gaps of one by threshold (None: above all intersections), ranking of lists, what the threshold counts, and base order."""
     rows = []
-    for m in thresholds:
-        for ranking in rankings:
-            for on in measured_on:
-                lists = lists_under(spark, sf_dir, "intersection", least, m, ranking=ranking, threshold_on=on)
-                rows.append((f"intersection M={m}", "", f"{ranking},{on}", "consecutive_share", float(measures.consecutive_share(gaps.with_gaps(lists)).first()["share"])))
+    for base in bases:
+        for m in thresholds:
+            for ranking in rankings:
+                for on in measured_on if m else measured_on[:1]:
+                    lists = lists_under(spark, sf_dir, "intersection", least, m or 1 << 40, base=base, ranking=ranking, threshold_on=on)
+                    share = float(measures.consecutive_share(gaps.with_gaps(lists)).first()["share"])
+                    rows.append((f"intersection over {base}, M={m or 'infinite'}", "", f"{ranking},{on}", "consecutive_share", share))
     return _long(spark, rows)
 
 
@@ -144,10 +174,51 @@ def extensions(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Column lists over sorted rows and graph lists: space of run-aware coders beside word-aligned bitmaps."""
     rows = []
     for name, lists in (("lineitem", c.lineitem_lists(spark, sf_dir)), ("graph", c.supplier_graph(spark, sf_dir))):
-        ids = lists.withColumn("term_id", F.pmod(F.xxhash64("term"), F.lit(1 << 30)).cast("int"))
-        ids = written(ids.select("term_id", "doc_id", "tf"), "lists")
+        ids = written(c.numbered(lists), "lists")
         for codec in ("wah", "vbyte", "pef", "hybrid_vbyte", "hybrid_word", "hybrid_frame"):
             rows.append((name, codec, "", "bytes", float(measures.space(encode_index(ids, codec, with_tf=False), name).first()["bytes"])))
     return _long(spark, rows)
 
 
+def space_breakdown(spark: SparkSession, sf_dir: str, least: int = 128, orders: tuple[str, ...] = ORDERS) -> DataFrame:
+    """What the word hybrid wins and loses against the nine-case coder, in bits a number: plain gaps in place of gaps less one, runs, and
+    the ends of blocks (against whole lists in one block)."""
+    rows, whole = [], 1 << 30
+    for order in orders:
+        lists = lists_under(spark, sf_dir, order, least)
+        bits = lambda codec, size: measures.space(encode_index(lists, codec, size=size, with_tf=False), order).first()["bits_per_docid"]  # noqa: B023, E731
+        cells = {f"{codec},{name}": bits(codec, size) for codec in ("word9", "word_rle", "hybrid_word") for name, size in (("blocks", BLOCK), ("whole", whole))}
+        plain = measures.space(encode_index(lists, "word9_plain", size=whole, with_tf=False), order).first()["bits_per_docid"]
+        rows += [(order, k.partition(",")[0], k.partition(",")[2], "bits_per_docid", v) for k, v in cells.items()]
+        rows.append((order, "word9_plain", "whole", "bits_per_docid", plain))
+    return _long(spark, rows)
+
+
+def _small(function, **grid):
+    """A workload on a grid that suits small tables, as a registered query."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        return function(spark, sf_dir, **grid)
+
+    run.__doc__ = function.__doc__
+    return run
+
+
+QUERIES = {
+    "workload_distributions": _small(distributions, least=8, orders=("original", "random", "lang_text", "intersection")),
+    "workload_distributions_pages": _small(distributions, least=8, collection="pages"),
+    "workload_distributions_lineitem": _small(distributions, least=8, collection="lineitem"),
+    "workload_space": _small(space_matrix, least=8, orders=ORDERS[1:]),
+    "workload_space_headers": _small(space_matrix, least=8, codecs=("vbyte", "word9", "hybrid_word"), orders=ORDERS[1:], with_headers=True),
+    "workload_space_lineitem": _small(space_matrix, least=8, codecs=("vbyte", "word9", "hybrid_vbyte", "hybrid_word"), collection="lineitem"),
+    "workload_space_breakdown": _small(space_breakdown, least=8, orders=ORDERS[1:2]),
+    "workload_decode": _small(decode_matrix, least=8, codecs=("vbyte", "hybrid_vbyte"), orders=ORDERS[1:]),
+    "workload_queries": _small(query_matrix, codecs=("word9", "hybrid_word"), orders=ORDERS[1:2], algorithms=("and", "or")),
+    "workload_queries_passages": _small(query_matrix, codecs=("hybrid_word",), orders=ORDERS[1:2], algorithms=("and",), log="passage_log"),
+    "workload_wand_work": _small(wand_work, codecs=("word9", "hybrid_word"), orders=ORDERS[1:]),
+    "workload_cache": _small(cache_sweep, grid=(10, 50)),
+    "workload_outside_baselines": _small(outside_baselines, least=8),
+    "workload_order_ablation": _small(order_ablation, least=8, thresholds=(8, None), rankings=("pairs",), measured_on=("residual",)),
+    "workload_short_runs": _small(short_run_ablation, least=8, least_runs=(2, 3)),
+    "workload_extensions": _small(extensions),
+}

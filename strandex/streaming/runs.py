@@ -39,10 +39,12 @@ def track_runs(stream: DataFrame, key: str, ident: str) -> DataFrame:
     return rows.groupBy("key").applyInPandasWithState(_track, RUN_SCHEMA, "start long, last long", "append", GroupStateTimeout.NoTimeout)
 
 
-def windowed(stream: DataFrame, ts: str, size: str, slide: str | None = None, late: str = "1 hour") -> DataFrame:
-    """(start, event_type, n, v): counts and sums in tumbling or sliding windows; rows later than the watermark are dropped."""
+def windowed(stream: DataFrame, ts: str, size: str, slide: str | None = None, late: str | None = "1 hour") -> DataFrame:
+    """(start, event_type, n, v): counts and sums in tumbling or sliding windows; rows later than the watermark are dropped. late None:
+    the stream has its watermark already."""
     w = F.window(ts, size, slide) if slide else F.window(ts, size)
-    out = stream.withWatermark(ts, late).groupBy(w.alias("w"), "event_type").agg(F.count(F.lit(1)).alias("n"), F.sum("event_id").alias("v"))
+    stream = stream.withWatermark(ts, late) if late else stream
+    out = stream.groupBy(w.alias("w"), "event_type").agg(F.count(F.lit(1)).alias("n"), F.sum("event_id").alias("v"))
     return out.select(F.col("w.start").cast("timestamp_ntz").alias("start"), "event_type", "n", "v")
 
 
@@ -52,6 +54,11 @@ def sessions(stream: DataFrame, ts: str, gap: str, late: str = "1 hour") -> Data
     return out.select("user_id", F.col("w.start").cast("timestamp_ntz").alias("start"), "n")
 
 
+def windowed_once(stream: DataFrame, ts: str, ident: str, size: str, late: str = "1 hour") -> DataFrame:
+    """As windowed(), with events that are delivered again inside the watermark counted once."""
+    return windowed(stream.withWatermark(ts, late).dropDuplicatesWithinWatermark([ident]), ts, size, late=None)
+
+
 def trending_terms(stream: DataFrame, ts: str, text: str, size: str = "1 hour") -> DataFrame:
     """(start, term, n): how often terms are asked for in a window, for a cache that follows the log."""
     terms = stream.select(ts, F.explode(F.regexp_extract_all(F.lower(text), F.lit("[a-zß-ÿ]+"), F.lit(0))).alias("term"))

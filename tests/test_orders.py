@@ -4,7 +4,7 @@ import random
 
 import pytest
 
-from strandex.operators.intersect_order import order_greedy_path, order_intersection, plan_rules, replay
+from strandex.operators.intersect_order import by_head, order_greedy_path, order_intersection, plan_rules, replay
 from strandex.operators.orders import order_sequential, rank_lists
 
 A = [10, 30, 65, 66, 67, 70, 98]
@@ -65,7 +65,8 @@ def test_against_brute_force(spark):
             if s:
                 sigs.setdefault(s, []).append(d)
         rules = plan_rules(sorted((s, len(x)) for s, x in sigs.items()), least)
-        keyed = sorted((replay(s, rules)[0], -replay(s, rules)[1], d) for s, x in sigs.items() for d in x)
+        placed = {s: replay(s, by_head(rules), len(rules)) for s in sigs}
+        keyed = sorted((placed[s][0], -placed[s][1], d) for s, x in sigs.items() for d in x)
         assert [d for *_, d in keyed] == brute(lists, least)
 
 

@@ -128,3 +128,86 @@ def test_empty_and_unknown(spark):
     assert sorted(tuple(r) for r in search.search_or(index, plan).collect()) == [(1, 4, 5), (2, 4, 5)]
     with pytest.raises(ValueError):
         encode_index(postings, "nothing")
+
+
+def _random_index(spark, rng, codec, n_docs, shard_docs):
+    """Lists with runs, rare and common ones, over several shards; queries with missing terms."""
+    lists = {}
+    for term in range(1, 9):
+        docs, want = set(), rng.choice([3, 40, 400])
+        while len(docs) < want:
+            at = rng.randint(1, n_docs)
+            docs |= set(range(at, min(n_docs, at + rng.choice([0, 0, 4, 60])) + 1))
+        lists[term] = {d: rng.choice([1, 1, 1, 2, 3, 9]) for d in docs}
+    rows = [(t, d, f) for t, x in lists.items() for d, f in x.items()]
+    index = encode_index(spark.createDataFrame(rows, "term_id int, doc_id long, tf int"), codec, size=8, shard_docs=shard_docs)
+    queries = {q: sorted(rng.sample(range(1, 9), rng.randint(1, 4))) for q in range(1, 25)}
+    plan = [(q, t, 100 + 13 * t, p, len(ts) + (q % 7 == 0), len(ts)) for q, ts in queries.items() for p, t in enumerate(ts, 1)]
+    return lists, queries, index, spark.createDataFrame(plan, "query_id long, term_id int, idf long, pos int, n_terms int, n_known int")
+
+
+@pytest.mark.parametrize("codec,range_docs", [("hybrid_word", 64), ("word9", 300), ("hybrid_frame", 1 << 15), ("vbyte", 17)])
+def test_ranges_against_sets(spark, codec, range_docs, monkeypatch):
+    from strandex.operators import search
+
+    rng = random.Random(range_docs)
+    n_docs, shard_docs = 2000, 600
+    lists, queries, index, plan = _random_index(spark, rng, codec, n_docs, shard_docs)
+    index = index.persist()
+    spread = lambda rows: {q: [d for r in sorted(rows) if r.query_id == q for d in range(r.start, r.stop + 1)] for q in queries}
+    unions = {q: sorted(set().union(*(lists[t] for t in ts))) for q, ts in queries.items()}
+    both = {q: sorted(set.intersection(*(set(lists[t]) for t in ts))) if q % 7 else [] for q, ts in queries.items()}
+    options = {"shard_docs": shard_docs, "range_docs": range_docs}
+    found = search.search_or(index, plan, **options).collect()
+    assert spread(found) == unions
+    for q in queries:  # maximal
+        own = sorted((r.start, r.stop) for r in found if r.query_id == q)
+        assert all(b[0] > a[1] + 1 for a, b in zip(own, own[1:]))
+    assert spread(search.search_and(index, plan, **options).collect()) == both
+    best = {}
+    for q, ts in queries.items():
+        score = {}
+        for t in ts:
+            for d, f in lists[t].items():
+                score[d] = score.get(d, 0) + f * (100 + 13 * t)
+        best[q] = sorted(((-s, d) for d, s in score.items()))[:3]
+    for block_max in (False, True):
+        got = {q: [] for q in queries}
+        for r in sorted(search.search_wand(index, plan, 3, block_max, **options).collect(), key=lambda r: r.rank):
+            got[r.query_id].append((-r.score, r.doc_id))
+        assert got == best
+    monkeypatch.setattr(search, "QUERY_BATCH", 7)
+    assert spread(search.search_or(index, plan, **options).collect()) == unions
+    assert spread(search.cursor_search(index, plan, "and", shard_docs=shard_docs, lazy=True).collect()) == both
+
+
+def test_interval_arrays():
+    from strandex.operators.ranges import cut, join
+
+    rng = random.Random(8)
+    for _ in range(200):
+        sets = [{a + k for a in rng.sample(range(1, 60), rng.randint(0, 6)) for k in range(rng.randint(1, 9))} for _ in range(2)]
+        pairs = []
+        for s in sets:
+            x = np.array(sorted(s), np.int64)
+            pairs.append(join(x, x))
+        spread = lambda p: [d for a, b in zip(*p) for d in range(a, b + 1)]
+        assert spread(cut(*pairs)) == sorted(sets[0] & sets[1])
+        assert spread(join(*(np.concatenate(x) for x in zip(*pairs)))) == sorted(sets[0] | sets[1])
+
+
+def test_bounds_close_blocks(spark):
+    """Blocks that cannot reach the best are not opened, by headers alone and by blocks."""
+    from strandex.operators import search
+
+    rows = [(1, d, 50 if d % 97 == 0 else 1) for d in range(1, 4001)] + [(2, d, 1) for d in range(1, 4001, 3)]
+    index = encode_index(spark.createDataFrame(rows, "term_id int, doc_id long, tf int"), "vbyte", size=16, shard_docs=4000)
+    plan = spark.createDataFrame([(1, 1, 100, 1, 2, 2), (1, 2, 100, 2, 2, 2)], "query_id long, term_id int, idf long, pos int, n_terms int, n_known int")
+    bounds = {r.term_id: (r.most, r.kth) for r in search._list_bounds(index, plan, 10).collect()}
+    assert bounds == {1: (50, 50), 2: (1, 1)}
+    import pandas as pd
+
+    need = search._least_frequencies(pd.DataFrame({"query_id": [1, 1], "term_id": [1, 2], "idf": [100, 100], "most": [50, 1]}), pd.Series({1: 5000}))
+    assert dict(zip(need.term_id, need.need)) == {1: 49, 2: 0}
+    best = search.search_wand(index, plan, 10, shard_docs=4000).collect()
+    assert [r.doc_id for r in sorted(best, key=lambda r: r.rank)] == sorted([97 * i for i in range(1, 42)], key=lambda d: (-(50 + (d % 3 == 1)), d))[:10]
