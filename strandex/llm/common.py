@@ -2,12 +2,10 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
+
+from strandex.plans.scratch import written as settle  # noqa: F401  the operators' name for it
 
 #: A word is a longest stretch without space, tab, line feed, vertical tab, form feed or carriage return.
 BLANK = r"\x20\x09-\x0D"
@@ -18,30 +16,6 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def scratch_root(spark: SparkSession) -> str:
-    """The folder that driver and executors share. One of our own is made only where none is configured."""
-    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if not root:
-        held = spark.sparkContext._jsc.sc().getCheckpointDir()
-        if held.isDefined():
-            return held.get()
-        if not spark.sparkContext.master.startswith("local"):
-            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
-        root = "file://" + tempfile.mkdtemp(prefix="strandex-")
-        spark.sparkContext.setCheckpointDir(root)
-        return spark.sparkContext._jsc.sc().getCheckpointDir().get()
-    return root
-
-
-def settle(df: DataFrame, label: str) -> DataFrame:
-    """Writes df as Parquet to the shared folder and reads it again: the lineage ends there, and lost executors
-    cost no recomputation of what came before."""
-    spark = df.sparkSession
-    path = f"{scratch_root(spark).rstrip('/')}/strandex/{label}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
 def text_of(column: str) -> Column:
     return F.coalesce(F.col(column).cast("string"), F.lit(""))
 
@@ -58,10 +32,3 @@ def words_of(text: Column) -> Column:
 
 def n_words(text: Column) -> Column:
     return F.regexp_count(text, F.lit(WORD)).cast("long")
-
-
-def like(schema: T.StructType, *more: tuple[str, T.DataType]) -> T.StructType:
-    out = T.StructType(list(schema.fields))
-    for name, kind in more:
-        out = out.add(name, kind)
-    return out

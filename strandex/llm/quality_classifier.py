@@ -1,10 +1,10 @@
 """Quality classifier by importance resampling.
 
 Two generative models over hashed n-grams, words and word pairs, are fitted: one of the target text (documents labelled good),
-one of the raw text (all documents). A document's importance is the ratio of its likelihoods, here as the mean log ratio a
-word, so that long documents don't outweigh short ones. Gumbel noise on the scaled importance makes its top k a sample
-without replacement by importance; k is the number of documents whose key passes the level that labelled documents held
-out of the fit ask for.
+one of the raw text (all documents). A document's importance is the ratio of the likelihoods that the two give a passage of LENGTH of
+its words, so that long documents don't outweigh short ones. Standard Gumbel noise on the log importance makes its top k a
+sample without replacement whose chances follow the importance. k is a budget: a number or a share of the documents; by
+default, as many as reach the log importance, without noise, of all but GOOD_LOST of the good documents held out of the fit.
 
 A few words that are far off the target do not move a mean. So the lowest word ratios of a document are looked at beside it:
 where their mean is under a level, learned from held-out good and toxic labels, the document ranks behind all others.
@@ -18,6 +18,7 @@ that share an id are drawn by their own text; an empty table gives an empty resu
 
 from __future__ import annotations
 
+import math
 import re
 
 import numpy as np
@@ -36,13 +37,13 @@ SMOOTH = 1.0
 FIT_ROWS = 24_000
 #: The share of held-out good documents that may fall below the level.
 GOOD_LOST = 0.002
-#: The noise is small beside differences of importance: a log ratio of 0.1 a word counts as 50.
-SCALE = 500.0
+#: Words of the passage that a document's importance stands for.
+LENGTH = 20
 #: A document's lowest word ratios that are averaged, the share of held-out good documents that may lie under the level of this
 #: average, and what such a document's key loses: more than the means of two documents can differ by.
 LOWEST = 3
 LOW_LOST = 0.005
-BEHIND = 40 * SCALE
+BEHIND = 40.0 * LENGTH
 WORD_CACHE = 300_000
 _TOKENS = re.compile(r"\w+|[^\w\s]+")
 
@@ -135,8 +136,8 @@ def fit_labels(labels: DataFrame, rows: int = FIT_ROWS) -> DataFrame:
     return one.orderBy(order, "id").limit(rows).withColumn("held", F.expr("pmod(xxhash64(10, id), 2) = 1"))
 
 
-def gumbel(seed: int, *columns) -> Column:
-    """Gumbel noise that depends on the columns alone."""
+def gumbel(seed: int | Column, *columns) -> Column:
+    """Standard Gumbel noise that depends on the seed and the columns alone."""
     u = (F.shiftrightunsigned(F.xxhash64(F.lit(seed), *columns), 11).cast("double") + 0.5) / float(1 << 53)
     return -F.log(-F.log(u))
 
@@ -176,39 +177,47 @@ class Model:
         raw, target = (np.bincount(bucket[kind == k], weights=n[kind == k], minlength=BUCKETS).astype(np.float64) for k in (0, 1))
         self.ratios = log_ratios(raw, target) if target.sum() else np.zeros(BUCKETS, np.float32)
         held = with_ratio(rows.join(self.marks.filter("held AND (good OR toxic)").select("doc_id", "good"), "doc_id"), self.ratios)
-        held = held.select("good", "_low").toPandas()  # few a label
+        held = held.groupBy("doc_id").agg(F.min("good").alias("good"), F.min("_low").alias("_low")).toPandas()  # one row a label
         good = held["good"].to_numpy(dtype=bool)
         self.low = low_level(held["_low"].to_numpy()[good], held["_low"].to_numpy()[~good])
 
 
-def key_of(ratio: Column, behind: Column, ident: Column, text: Column, seed: int) -> Column:
-    return ratio * SCALE - F.when(behind, F.lit(BEHIND)).otherwise(0.0) + gumbel(seed, ident.cast("long"), F.xxhash64(F.coalesce(text.cast("string"), F.lit(""))))
+def log_importance(ratio: Column, behind: Column) -> Column:
+    return ratio * float(LENGTH) - F.when(behind, F.lit(BEHIND)).otherwise(0.0)
 
 
-def drawn(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", k: int | None = None, seed: int = 0) -> tuple[DataFrame, float]:
-    """(doc_id, log_ratio, key) of all documents, and the key that the k drawn ones reach: the top k by scaled log ratio with
-    Gumbel noise.
+def key_of(importance: Column, ident: Column, text: Column, seed: int | Column) -> Column:
+    return importance + gumbel(seed, ident.cast("long"), F.xxhash64(F.coalesce(text.cast("string"), F.lit(""))))
 
-    Without k it follows from labels held out of the fit: all documents whose key reaches the level that all but GOOD_LOST
-    of the good ones reach, those behind aside."""
+
+def drawn(
+    docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", k: int | None = None, share: float | None = None, seed: int = 0
+) -> tuple[DataFrame, float]:
+    """(doc_id, log_ratio, log_importance, key) of all documents, and the key that the k drawn ones reach.
+
+    k, or a share of the documents, is the budget; without either it follows from the held-out labels."""
     rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    behind = F.col("_low") < F.lit(model.low)
-    keys = with_ratio(rows, model.ratios).select("doc_id", F.col("_ratio").alias("log_ratio"), key_of(F.col("_ratio"), behind, F.col("doc_id"), F.col("text"), seed).alias("key"), behind.alias("behind"))
+    scored = with_ratio(rows, model.ratios).withColumn("behind", F.col("_low") < F.lit(model.low))
+    scored = scored.withColumn("log_importance", log_importance(F.col("_ratio"), F.col("behind")))
+    keys = scored.select("doc_id", F.col("_ratio").alias("log_ratio"), "log_importance", key_of(F.col("log_importance"), F.col("doc_id"), F.col("text"), seed).alias("key"), "behind")
     keys = settle(keys, "keys")
-    if k is None:
-        good = keys.join(model.marks, "doc_id").filter("held AND good AND NOT behind").select("key").toPandas()["key"].to_numpy()  # few a label
+    if share is not None:
+        k = math.ceil(share * keys.count())
+    elif k is None:
+        good = keys.join(model.marks, "doc_id").filter("held AND good AND NOT behind").groupBy("doc_id").agg(F.min("log_importance").alias("v"))
+        good = good.toPandas()["v"].to_numpy()  # one row a label
         level = float(np.quantile(good, GOOD_LOST)) if len(good) else float("-inf")
-        k = keys.filter(F.col("key") >= level).count()
+        k = keys.filter(F.col("log_importance") >= level).count()
     return keys.drop("behind"), cutoff(keys, k)
 
 
-def kept_documents(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", seed: int = 0) -> DataFrame:
+def kept_documents(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", seed: int = 0, **budget) -> DataFrame:
     """docs without those that were not drawn. The texts are scored once more on their way: nothing is joined or shuffled."""
     model = Model(docs, labels, id_col, text_col)
-    _, least = drawn(docs, model, id_col, text_col, seed=seed)
+    _, least = drawn(docs, model, id_col, text_col, seed=seed, **budget)
     again = with_ratio(docs, model.ratios, text_col)
-    behind = F.col("_low") < F.lit(model.low)
-    return again.filter(key_of(F.col("_ratio"), behind, F.col(id_col), F.col(text_col), seed) >= least).drop("_ratio", "_low")
+    importance = log_importance(F.col("_ratio"), F.col("_low") < F.lit(model.low))
+    return again.filter(key_of(importance, F.col(id_col), F.col(text_col), seed) >= least).drop("_ratio", "_low")
 
 
 def op9_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -383,6 +383,37 @@ def test_classifier_on_labels(spark, sf):
     assert share([r.id for r in held if marks[r.id][0] == 0]) <= 0.1
 
 
+def test_draws_follow_the_importance(spark):
+    """Over many seeds, the document with the largest key is drawn as often as its share of all importance, and a larger k draws each
+    document the more often the more important it is."""
+    from pyspark.sql import functions as F
+
+    logs = [0.0, 0.7, -1.2, 1.5, 0.2, -0.4]
+    docs = spark.createDataFrame([(i, f"text {i}", v) for i, v in enumerate(logs)], "doc_id long, text string, v double")
+    keyed = spark.range(6000).withColumnRenamed("id", "seed").crossJoin(F.broadcast(docs)).withColumn("key", quality_classifier.key_of(F.col("v"), F.col("doc_id"), F.col("text"), F.col("seed")))
+    keys = sorted(((r.seed, -r.key, r.doc_id) for r in keyed.select("seed", "key", "doc_id").collect()))
+    ranked = [[d for _, _, d in keys[i : i + 6]] for i in range(0, len(keys), 6)]
+    import math
+
+    total = sum(math.exp(v) for v in logs)
+    for i, v in enumerate(logs):
+        assert abs(sum(r[0] == i for r in ranked) / 6000 - math.exp(v) / total) < 0.025
+    often = [sum(i in r[:3] for r in ranked) for i in range(6)]
+    assert sorted(range(6), key=lambda i: often[i]) == sorted(range(6), key=lambda i: logs[i])
+
+
+def test_budget(spark, sf):
+    """k is met exactly, and other seeds draw other documents."""
+    docs, labels = (spark.read.parquet(f"{sf.replace('0.001', '0.01')}/{t}.parquet") for t in ("documents", "labels"))
+    model = quality_classifier.Model(docs, labels)
+    drawn = []
+    for options in ({"k": 600}, {"k": 600, "seed": 1}, {"share": 0.25}):
+        keys, least = quality_classifier.drawn(docs, model, **options)
+        drawn.append({r.doc_id for r in keys.filter(keys.key >= least).collect()})
+    assert [len(x) for x in drawn] == [600, 600, 250]
+    assert drawn[0] != drawn[1] and len(drawn[0] & drawn[1]) > 500
+
+
 def test_cutoff(spark):
     keys = spark.range(1000).selectExpr("cast(id % 97 as double) AS key")
     ordered = sorted((i % 97 for i in range(1000)), reverse=True)
@@ -445,6 +476,14 @@ def test_repeated_ids_are_one_unit(spark):
     assert len(rows) == 4 and len({r.copies for r in rows}) == 1
 
 
+def test_rows_without_id_are_settled_one_by_one(spark):
+    docs = spark.createDataFrame([(None, "w " * 100, "a")] * 1000 + [(i, "w " * 100, "a") for i in range(200)] + [(1000 + i, "w " * 50, "b") for i in range(600)], "doc_id long, text string, source string")
+    rows = mixing.mix(mixing.sized(docs)).collect()
+    for s, target in _targets({"a": 120_000, "b": 30_000}).items():
+        assert abs(sum(r.copies * r.size for r in rows if r.source == s) - target) <= 0.01 * target
+    assert len(rows) == 1800 and len({r.copies for r in rows if r.doc_id is None}) == 2
+
+
 def test_documents_without_id_are_mixed(spark):
     docs = frame(spark, [f"word number {i} " * 5 for i in range(12)], ["a", None, "b"] * 4).selectExpr("if(doc_id < 9, null, doc_id) AS doc_id", "text", "source")
     taken = mixing.mix(common.settle(mixing.sized(docs), "sizes")).filter("copies > 0")
