@@ -7,7 +7,8 @@ the one document that is left at the end. Documents are dealt to leaves of a bou
 open document upwards, and a tree of fixed fan-in settles those.
 
 Defined cases: a null text has size 0; a null source is a source, ranked last; rows that share id and source are mixed as
-one unit, and so do rows without an id; documents of size 0 are taken 0 times; an empty table gives an empty result.
+one unit; rows without an id are a unit each, named by their place in a written table; documents of size 0 are taken 0 times; an
+empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -143,8 +144,8 @@ def _settle_group(seed: int):
     def run(rows: pd.DataFrame) -> pd.DataFrame:
         rows = rows.sort_values(["size", "unit"], ascending=[False, True], kind="stable").reset_index(drop=True)
         part = pivot(rows["unit"].to_numpy(), rows["size"].to_numpy(), rows["part"].to_numpy(), seed)
-        if len(rows) and rows["leaves"].iloc[0] <= 1:  # the root: the one document left goes to its nearer side
-            part = np.where(part >= 0.5, 1.0, 0.0)
+        if len(rows) and rows["leaves"].iloc[0] <= 1:  # the root: the one document left is drawn
+            part = np.array([x if x in (0.0, 1.0) else float(_coin(int(u), 0, seed) < x) for u, x in zip(rows["unit"], part)])
         whole = (part <= 0) | (part >= 1)
         return rows.assign(copies=rows["copies"] + np.where(whole, part, 0).astype("int64"), part=np.where(whole, np.nan, part))
 
@@ -180,13 +181,19 @@ def _names() -> list[str]:
     return [x.split()[0] for x in _UNIT.split(", ")]
 
 
+def named(rows: DataFrame, id_col: str = "doc_id") -> DataFrame:
+    """rows with the column unit: the id, or, where it is missing, a number below all ids. To be written before it is used twice."""
+    return rows.withColumn("unit", F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID) + F.monotonically_increasing_id()))
+
+
 def mix(sizes: DataFrame, weights=(1, 2, 3), most: int = MOST_COPIES, seed: int = 0) -> DataFrame:
-    """Each row of sizes (doc_id, source, size) with source_size, target and copies."""
+    """Each row of sizes (doc_id, source, size, unit) with source_size, target and copies. Without a unit, sizes are written with one."""
+    if "unit" not in sizes.columns:
+        sizes = settle(named(sizes), "sizes")
     per = settle(source_targets(sizes, weights, most), "targets")
     few = per.count() <= BROADCAST_SOURCES
     # A null-safe key that costs no nested loop: the flag tells a null source from an empty one.
     keyed = lambda df: df.withColumns({"_null": F.col("source").isNull(), "_name": F.coalesce("source", F.lit(""))})
-    sizes = sizes.withColumn("unit", F.coalesce("doc_id", F.lit(NO_ID)))
     side = keyed(per).drop("source")
     side = F.broadcast(side) if few else side
     units = sizes.groupBy("unit", "source").agg(F.sum("size").alias("size"))
@@ -194,22 +201,24 @@ def mix(sizes: DataFrame, weights=(1, 2, 3), most: int = MOST_COPIES, seed: int
     decided = copies_of(units, seed)
     out = keyed(sizes).join(side, ["_null", "_name"])
     decided = keyed(decided).select("unit", "_null", "_name", "copies")
-    return out.join(decided, ["unit", "_null", "_name"]).select("doc_id", "source", "size", "source_size", "target", "copies")
+    return out.join(decided, ["unit", "_null", "_name"]).select("doc_id", "source", "size", "source_size", "target", "copies", "unit")
 
 
 def mixed_documents(docs: DataFrame, **options) -> DataFrame:
     """Documents with the column copies; those taken 0 times are left out."""
-    sizes = settle(sized(docs), "sizes")
-    # Rows without an id are one unit a source, as in mix().
-    unit = F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID))
-    taken = mix(sizes, **options).filter("copies > 0").select(unit.alias("_unit"), F.col("source").alias("_src"), "copies").dropDuplicates(["_unit", "_src"])
-    # Ids are joined alone; the source is compared after it, so that no source becomes a hot key.
     base = docs.drop("copies")
-    keyed = base.withColumn("_unit", unit).join(taken, "_unit").filter(F.col("source").cast("string").eqNullSafe(F.col("_src")))
+    known = base.filter("doc_id IS NOT NULL").withColumn("_unit", F.col("doc_id").cast("long"))
+    # Rows without an id are written with their units; all others are found again by their id.
+    loose = settle(named(base.filter("doc_id IS NULL")).withColumnRenamed("unit", "_unit"), "loose")
+    both = known.unionByName(loose)
+    sizes = settle(sized(both, "_unit").withColumn("unit", F.col("doc_id")), "sizes")
+    taken = mix(sizes, **options).filter("copies > 0").select(F.col("unit").alias("_unit"), F.col("source").alias("_src"), "copies").dropDuplicates(["_unit", "_src"])
+    # Ids are joined alone; the source is compared after it, so that no source becomes a hot key.
+    keyed = both.join(taken, "_unit").filter(F.col("source").cast("string").eqNullSafe(F.col("_src")))
     return keyed.select(*base.columns, "copies")
 
 
 def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Per document: doc_id, size, source_size, target, taken."""
-    sizes = settle(sized(table(spark, sf_dir, "documents")), "sizes")
+    sizes = settle(named(sized(table(spark, sf_dir, "documents"))), "sizes")
     return mix(sizes).select("doc_id", "size", "source_size", "target", (F.col("copies") * F.col("size")).alias("taken"))
