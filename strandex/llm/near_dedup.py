@@ -9,15 +9,17 @@ are compared across components in full, so that no link between components is lo
 alternating star steps.
 
 With bands of 4 out of 128 minima, a pair at similarity 0.8 shares no band with probability 5e-8. Shingles are compared by
-64-bit hash, in confirmation by the low 40 bits beside exact set sizes.
+64-bit hash.
 
-Defined cases: a null text is empty; a document without words is linked with nothing; ids name documents, and rows that share one are a class member each;
-rows without an id are linked with nothing, get no component and are kept; an empty table gives an empty result; columns beside id and text are
-not read.
+Defined cases: a null text is empty; a document without words is linked with nothing; ids name documents, and rows that share
+one are a class member each; rows without an id are linked with nothing, get no component and are kept; an empty table gives
+an empty result; columns beside id and text are not read.
 """
 
 from __future__ import annotations
 
+import math
+
 import numpy as np
 import pyarrow as pa
 import xxhash
@@ -146,8 +148,7 @@ def _sets(width: int):
             ids, ns, sets, held = [], [], [], 0
             for i, text in zip(batch.column(0).to_pylist(), batch.column(1)):
                 s = shingler(text.as_py())
-                low = np.sort(s & np.uint64((1 << 40) - 1))
-                ids.append(i), ns.append(len(s)), sets.append(low.view(np.uint8).reshape(-1, 8)[:, :5].tobytes())
+                ids.append(i), ns.append(len(s)), sets.append(s.tobytes())
                 held += len(sets[-1])
                 if held > 16 << 20:
                     yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(ns, pa.int64()), pa.array(sets, pa.binary())], ["id", "n", "items"])
@@ -166,9 +167,7 @@ def _exploded(batches):
 
 
 def _unpacked(items: bytes) -> np.ndarray:
-    raw = np.zeros((len(items) // 5, 8), np.uint8)
-    raw[:, :5] = np.frombuffer(items, np.uint8).reshape(-1, 5)
-    return raw.view(np.uint64).ravel()
+    return np.frombuffer(items, np.uint64)
 
 
 def _confirm(percent: int):
@@ -251,8 +250,8 @@ def clustered(docs: DataFrame, width: int = 5, percent: int = 80, id_col: str =
         b = sigs.select(F.col("rep").alias("v"), F.col("n_shingles").alias("n2"), F.col("sig").alias("s2"))
         return pairs.join(b, "v").join(a, "u").filter(sized & near).select("u", "v")
 
-    met = shared.select(F.explode(F.array_distinct(F.array("hub", "other"))).alias("hub"), "rep").filter("hub <> rep").select(F.least("hub", "rep").alias("u"), F.greatest("hub", "rep").alias("v")).distinct()
-    met = settle(candidates(met), "pairs")
+    met = shared.select(F.explode(F.array_distinct(F.array("hub", "other"))).alias("hub"), "rep").filter("hub <> rep")
+    met = settle(candidates(met.select(F.least("hub", "rep").alias("u"), F.greatest("hub", "rep").alias("v")).distinct()), "pairs")
 
     ids = shared.select(F.col("rep").alias("doc_id")).distinct()
     sets = settle(texts.join(ids, "doc_id", "left_semi").mapInArrow(_sets(width), "id long, n long, items binary").dropDuplicates(["id"]), "sets")
@@ -270,12 +269,17 @@ def clustered(docs: DataFrame, width: int = 5, percent: int = 80, id_col: str =
     ranked = items.join(often, "s", "left").withColumn("i", F.row_number().over(Window.partitionBy("rep").orderBy(F.coalesce("c", F.lit(1)), "s")))
     heads = ranked.filter("c IS NOT NULL").drop("c").join(open_, "rep").filter(100 * (F.col("i") - 1) <= (100 - percent) * F.col("n"))
     heads = settle(heads.select("s", "i", "rep", "component", "n", "sig"), "heads")
-    heads = heads.join(mixed(heads, "s"), "s")
-    a, b = (heads.select("s", *[F.col(c).alias(f"{c}{k}") for c in ("i", "rep", "component", "n", "sig")]) for k in (1, 2))
+    # Every join reads written tables, so that its exchanges are its own and the rows of a hot shingle can be split over tasks.
+    heads = settle(heads.join(settle(mixed(heads, "s"), "mixed"), "s"), "heads")
+    # Sets that reach the threshold have sizes of the same step or of neighbouring ones: each row meets its own step and the next.
+    step = F.floor(F.log(F.col("n")) / F.lit(math.log(100 / percent) * 1.0001 if percent < 100 else 1e-9)).cast("long")
+    a, b = (heads.select("s", step.alias("step"), *[F.col(c).alias(f"{c}{k}") for c in ("i", "rep", "component", "n", "sig")]) for k in (1, 2))
+    a = a.withColumn("step", F.explode(F.array(F.col("step"), F.col("step") + 1)))
     common = F.least(F.col("n1") - F.col("i1"), F.col("n2") - F.col("i2")) + 1
     can = ((100 + percent) * common >= percent * (F.col("n1") + F.col("n2"))) & (estimate(F.col("sig1"), F.col("sig2")) >= percent / 100 - SLACK)
-    across = a.join(b, "s").filter((F.col("rep1") < F.col("rep2")) & (F.col("component1") != F.col("component2")) & can)
-    across = settle(across.select(F.col("rep1").alias("u"), F.col("rep2").alias("v")).distinct().join(met, ["u", "v"], "left_anti"), "across")
+    across = a.join(b, ["s", "step"]).filter((F.col("component1") != F.col("component2")) & can)
+    u, v = F.least("rep1", "rep2").alias("u"), F.greatest("rep1", "rep2").alias("v")
+    across = settle(across.select(u, v).distinct().join(met, ["u", "v"], "left_anti"), "across")
     if across.limit(1).count():
         comps = settle(components(links.unionByName(confirmed(across, sets, percent))), "components")
 
@@ -285,7 +289,7 @@ def clustered(docs: DataFrame, width: int = 5, percent: int = 80, id_col: str =
 
 
 def kept_documents(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
-    """docs without those that have an earlier document in their group; one row an id."""
+    """docs without those that have an earlier document in their group. Rows of one id stay or go together."""
     gone = clustered(docs, width, percent).filter("NOT kept").select("doc_id").distinct()
     return docs.join(gone, "doc_id", "left_anti")
 
