@@ -20,9 +20,9 @@ MIN_WORDS = 50
 MOST_REPEATED = 50
 SYMBOLS = "#*$%&|<>"
 WINDOW_WORDS = 3
-#: Rules for a line. ENDED: what the last mark of a sentence looks like, closing quotes and brackets behind it. NAV_BARS: separators in
+#: Rules for a line. ENDS: marks that end a sentence, CLOSERS: quotes, brackets and blanks that may follow them. NAV_BARS: separators in
 #: a navigation line.
-ENDED = r"""[.!?:;…。！？]["'”’»)\]]*[\x20\x09-\x0D]*\z"""
+ENDS, CLOSERS = ".!?:;…。！？", " \t\x0b\x0c\r\"'”’»)]"
 NAV_SIGNS, NAV_BARS = "|»›•·→", 3
 SYMBOL_SHARE = 0.08
 SHOUT_SHARE = 0.5
@@ -41,6 +41,11 @@ def _sole(text: Column, kept_class: str) -> Column:
     return F.length(F.regexp_replace(text, f"[^{kept_class}]+", ""))
 
 
+def _signs(text: Column, signs: str) -> Column:
+    """Number of the text's characters that are among the given ones."""
+    return F.length(text) - F.length(F.translate(text, signs, ""))
+
+
 def line_fails(line: Column) -> Column:
     """True for a line without letters or a closing mark, and for navigation, boilerplate, symbols and shouting. Blank ones pass."""
     size = F.length(line)
@@ -48,9 +53,9 @@ def line_fails(line: Column) -> Column:
     letters = _sole(line, r"\p{L}")
     return (size > 0) & (
         ~F.rlike(line, F.lit(r"\p{L}"))
-        | ~F.rlike(line, F.lit(ENDED))
-        | (_sole(line, NAV_SIGNS) >= NAV_BARS)
-        | (_sole(line, SYMBOLS) > SYMBOL_SHARE * size)
+        | ~F.right(F.rtrim(line, F.lit(CLOSERS)), F.lit(1)).isin(*ENDS)
+        | (_signs(line, NAV_SIGNS) >= NAV_BARS)
+        | (_signs(line, SYMBOLS) > SYMBOL_SHARE * size)
         | F.when(F.rlike(line, F.lit(r"\p{Lu}{2}")), (letters >= SHOUT_LETTERS) & (upper > SHOUT_SHARE * letters)).otherwise(False)
         | F.rlike(line, F.lit(f"(?i)({BOILERPLATE})"))
     )
@@ -95,7 +100,7 @@ def measured(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     )
     return base.select(
         "doc_id", "_t", let(words_of(F.col("_t")), of_words).alias("_w"), let(lines, of_lines).alias("_l"),
-        _sole(F.col("_t"), SYMBOLS).cast("long").alias("n_symbols"),
+        _signs(F.col("_t"), SYMBOLS).cast("long").alias("n_symbols"),
     )
 
 
@@ -138,7 +143,7 @@ cover AS (
 judged AS (
   SELECT doc_id, t, ls, ws, list_filter(ls, lambda x: NOT (
       NOT regexp_matches(x, '\p{L}')
-      OR NOT regexp_matches(x, '[.!?:;…。！？]["''”’»)\]]*[\x20\x09-\x0D]*\z')
+      OR right(rtrim(x, ' ' || chr(9) || chr(11) || chr(12) || chr(13) || '"''”’»)]'), 1) NOT IN ('.', '!', '?', ':', ';', '…', '。', '！', '？')
       OR length(regexp_replace(x, '[^|»›•·→]+', '', 'g')) >= 3
       OR length(regexp_replace(x, '[^#*$%&|<>]+', '', 'g')) > 0.08 * length(x)
       OR (regexp_matches(x, '\p{Lu}{2}') AND length(regexp_replace(x, '\P{L}+', '', 'g')) >= 20
