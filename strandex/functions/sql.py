@@ -7,28 +7,29 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import SparkSession
+from pyspark.sql import types as T
 from pyspark.sql.functions import arrow_udf, udtf
 
 from strandex.functions.coders import CODERS
 
 
-@arrow_udf("binary")
+@arrow_udf(T.BinaryType())
 def run_encode(codec: pa.Array, docs: pa.Array) -> pa.Array:
     """The bytes of sorted numbers from 1. A list given here is one value, so it should be short; indexes cut blocks."""
     return pa.array([None if d is None else CODERS[c].encode(np.array(d, np.int64)) for c, d in zip(codec.to_pylist(), docs.to_pylist())], pa.binary())
 
 
-@arrow_udf("array<long>")
+@arrow_udf(T.ArrayType(T.LongType()))
 def run_decode(codec: pa.Array, data: pa.Array, n: pa.Array) -> pa.Array:
     return pa.array([None if d is None else CODERS[c].decode(d, k).tolist() for c, d, k in zip(codec.to_pylist(), data.to_pylist(), n.to_pylist())], pa.list_(pa.int64()))
 
 
-@arrow_udf("long")
+@arrow_udf(T.LongType())
 def run_size(codec: pa.Array, docs: pa.Array) -> pa.Array:
     return pa.array([None if d is None else CODERS[c].bits(np.array(d, np.int64)) for c, d in zip(codec.to_pylist(), docs.to_pylist())], pa.int64())
 
 
-@udtf(returnType="start: long, stop: long")
+@udtf(returnType=T.StructType().add("start", "long").add("stop", "long"))
 class RunIntervals:
     """Rows (start, stop) of coded numbers, runs not written out."""
 
@@ -38,7 +39,7 @@ class RunIntervals:
             yield from zip(a.tolist(), b.tolist())
 
 
-@udtf(returnType="word_no: int, header: int, word: string")
+@udtf(returnType=T.StructType().add("word_no", "integer").add("header", "integer").add("word", "string"))
 class RunExplain:
     """The 32-bit words of a coded list: place, header and hexadecimal form."""
 

@@ -273,8 +273,9 @@ def and_blockwise(index: DataFrame, plan: DataFrame, shard_docs: int = SHARD_DOC
     buckets = lambda a, b: F.explode(F.sequence(F.floor(F.col(a) / bucket), F.floor(F.col(b) / bucket))).alias("bucket")
     lead = head.join(full.filter("pos = 1").select("query_id", "term_id"), "term_id").select("query_id", "shard", F.col("first_doc").alias("lo"), F.col("last_doc").alias("hi"), buckets("first_doc", "last_doc"))
     rest = head.join(full.select("query_id", "term_id"), "term_id").select("query_id", "shard", "term_id", "block_no", "first_doc", "last_doc", buckets("first_doc", "last_doc"))
-    near = rest.join(lead, ["query_id", "shard", "bucket"]).filter("first_doc <= hi AND last_doc >= lo").select("query_id", "shard", "term_id", "block_no").distinct()
-    blocks = index.join(near.select("shard", "term_id", "block_no").distinct(), ["shard", "term_id", "block_no"], "left_semi")
+    near = rest.join(lead, ["query_id", "shard", "bucket"]).filter("first_doc <= hi AND last_doc >= lo")
+    near = written(near.select("shard", "term_id", "block_no").distinct(), "near")  # from headers alone, before any payload is read
+    blocks = index.join(near, ["shard", "term_id", "block_no"], "left_semi")
     return and_relational(decode_index(blocks, shard_docs=shard_docs), full)
 
 

@@ -299,3 +299,10 @@ SQL["op_sample"] = "SELECT doc_id, lang FROM documents WHERE substr(md5('7:' ||
 SQL["op_dates"] = """SELECT strftime(l_shipdate, '%Y-%m') AS month, CAST(min(date_diff('day', DATE '1990-01-01', CAST(l_shipdate AS DATE))) AS INTEGER) AS first_day,
     count(DISTINCT dayofweek(l_shipdate)) AS weekdays, count(*) AS n FROM lineitem GROUP BY 1"""
 SQL["op_maps"] = "SELECT lang, CAST(count(*) FILTER (source = 'src0') AS BIGINT) AS src0, CAST(count(DISTINCT source) AS INTEGER) AS sources FROM documents GROUP BY lang"
+SQL["index_written_and_opened"] = _POSTINGS_OUT
+SQL["index_source"] = f"WITH {_lists()} SELECT term_id, doc_id FROM lists WHERE term_id IN (3, 17)"
+SQL["sql_functions"] = f"""WITH {_gaps()} SELECT term_id, CAST(sum(8 * {_VBYTE('(gap - 1)')}) AS BIGINT) AS bits, CAST(sum(doc_id) AS BIGINT) AS sum_doc, count(*) AS n
+    FROM gaps WHERE term_id BETWEEN 100 AND 300 GROUP BY term_id"""
+SQL["pinned_lists"] = f"""WITH {_BASE},{_order()},{_TURNS}, {_POP} SELECT term, new_id AS doc_id, tf FROM post JOIN ord ON doc_id = old_id JOIN pop USING (term) WHERE rank <= 10"""
+SQL["op_origin"] = "SELECT 'nation' AS file, count(*) AS n FROM nation"
+SQL["op_written_results"] = "SELECT lang, count(*) AS n, fmt FROM documents, (VALUES ('parquet'), ('orc'), ('json'), ('csv')) AS f(fmt) GROUP BY lang, fmt"

@@ -2,18 +2,22 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from strandex.functions import sql
 from strandex.functions.coders import CODERS
 from strandex.operators import caching, gaps, measures, search
-from strandex.operators.blocks import decode_index, encode_index, exploded, headers
+from strandex.operators.blocks import decode_index, encode_index, exploded, headers, open_index, write_index
 from strandex.operators.lists import build_postings, build_vocab, filter_lists, postings_in_place, terms_of, tokenize
 from strandex.operators.intersect_order import order_intersection
 from strandex.operators.orders import order_pair_first, order_sequential, rank_lists
 from strandex.plans import collections as c
-from strandex.plans.scratch import clean, written
-from strandex.sources.tables import read_table
+from strandex.plans.scratch import clean, own_folder, written
+from strandex.sources import connector
+from strandex.sources.tables import read_table, with_origin, write_results
 
 #: Shortest list of the correctness runs, the cache grid, and the least width of a shard.
 LEAST = 32
@@ -406,6 +410,48 @@ def _space_cells(spark, d) -> DataFrame:
     return out
 
 
+@query
+def index_written_and_opened(spark, d):
+    """The postings of an index that was written by shard and opened again."""
+    corpus = corpus_of(spark, d)
+    path = f"{own_folder(spark)}/opened-{uuid.uuid4().hex}"
+    write_index(encode_index(corpus.lists(), "hybrid_word", shard_docs=corpus.shard), path)
+    return corpus.named_again(decode_index(open_index(spark, path), shard_docs=corpus.shard))
+
+
+@query
+def index_source(spark, d):
+    """Two lists of a written index through the data source, which skips the others."""
+    corpus = corpus_of(spark, d)
+    path = f"{own_folder(spark)}/opened-{uuid.uuid4().hex}"
+    write_index(encode_index(corpus.lists().filter("term_id <= 40"), "hybrid_vbyte", shard_docs=corpus.shard), path)
+    connector.register(spark)
+    runs = spark.read.format("strandex").load(path).filter(F.col("term_id").isin(3, 17))
+    low = F.col("shard").cast("long") * corpus.shard
+    return exploded(runs.select("term_id", (F.col("start") + low).alias("start"), (F.col("stop") + low).alias("stop")))
+
+
+@query
+def sql_functions(spark, d):
+    """Short lists coded, measured and decoded by the functions for SQL."""
+    corpus = corpus_of(spark, d)
+    sql.register(spark)
+    lists = corpus.lists().filter("term_id BETWEEN 100 AND 300").groupBy("term_id").agg(F.array_sort(F.collect_list("doc_id")).alias("docs"))  # bounded: lists of some hundred numbers
+    coded = written(lists.selectExpr("term_id", "run_encode('vbyte', docs) AS data", "run_size('vbyte', docs) AS bits", "cast(size(docs) as long) AS n"), "coded")
+    return coded.selectExpr("term_id", "bits", "aggregate(run_decode('vbyte', data, n), 0L, (s, x) -> s + x) AS sum_doc", "n")
+
+
+@query
+def pinned_lists(spark, d):
+    """The ten most asked lists, kept by the executors."""
+    corpus = corpus_of(spark, d)
+    hot = caching.term_popularity(c.turn_log(spark, d, corpus.vocab)).filter("rank <= 10").join(corpus.vocab, "term").select("term_id")
+    pinned = caching.pin_lists(corpus.index("hybrid_word"), written(hot, "hot"))
+    found = written(corpus.named_again(decode_index(pinned, shard_docs=corpus.shard)), "pinned")
+    pinned.unpersist()
+    return found
+
+
 @query
 def space_by_order(spark, d):
     """Coded bytes of the byte coder and its hybrid under four orders."""
@@ -882,6 +928,25 @@ def op_maps(spark, d):
     return maps.select("lang", F.coalesce(F.try_element_at("m", F.lit("src0")), F.lit(0)).alias("src0"), F.size("m").alias("sources"))
 
 
+@query
+def op_origin(spark, d):
+    """Rows by the file they were read from."""
+    name = F.substring_index(F.substring_index("origin", "/", -1), ".", 1)
+    return with_origin(read_table(spark, d, "nation")).groupBy(name.alias("file")).agg(F.count(F.lit(1)).alias("n"))
+
+
+@query
+def op_written_results(spark, d):
+    """A result written in four formats and read again."""
+    out, result = None, c.documents(spark, d).groupBy("lang").agg(F.count(F.lit(1)).alias("n"))
+    for fmt in ("parquet", "orc", "json", "csv"):
+        path = f"{own_folder(spark)}/results-{fmt}-{uuid.uuid4().hex}"
+        write_results(result, path, fmt)
+        again = spark.read.schema(result.schema).format(fmt).option("header", fmt == "csv").load(path).withColumn("fmt", F.lit(fmt))
+        out = again if out is None else out.unionByName(again)
+    return out
+
+
 @query
 def op_prefix_terms(spark, d):
     return c.document_postings(spark, d).filter("term LIKE 'the%'").groupBy("term").agg(F.count(F.lit(1)).alias("df"))
