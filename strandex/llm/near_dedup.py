@@ -241,7 +241,8 @@ def clustered(docs: DataFrame, width: int = 5, percent: int = 80, id_col: str =
     turn = F.struct(F.xxhash64("rep").alias("h"), "rep")
     hubs = banded.groupBy("key").agg(F.min("rep").alias("hub"), F.max("rep").alias("top"), F.min(turn).alias("other")).filter("hub <> top").select("key", "hub", F.col("other.rep").alias("other"))
     shared = settle(banded.join(hubs, "key"), "shared")  # only classes that share a key, and its two hubs
-    sigs = reps.select("rep", "n_shingles", "sig")
+    # Written, so that the joins with it have exchanges of their own and a large family's hub can be split over tasks.
+    sigs = settle(reps.select("rep", "n_shingles", "sig"), "sigs")
 
     def candidates(pairs: DataFrame) -> DataFrame:
         near = estimate(F.col("s1"), F.col("s2")) >= percent / 100 - SLACK

@@ -42,8 +42,11 @@ def load_pieces(path: str) -> tuple[list[bytes], list[bytes]]:
     word-initial; single bytes are both."""
     names = _byte_names()
     first, later = set(), set()
-    with open(path, encoding="utf-8") as f:
-        vocab = json.load(f)["model"]["vocab"]
+    try:
+        with open(path, encoding="utf-8") as f:
+            vocab = json.load(f)["model"]["vocab"]
+    except (OSError, ValueError, KeyError, TypeError) as e:
+        raise ValueError(f"{path} is no vocabulary file of a byte-level tokenizer (JSON with model.vocab); name another one as vocabulary") from e
     for piece in vocab:
         if all(c in names for c in piece):
             data = bytes(names[c] for c in piece)
