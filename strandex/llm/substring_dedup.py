@@ -7,9 +7,14 @@ merged, so a longer passage is one span. Places are kept in code points of the o
 
 Hashing every stretch globally is too many rows, so a first pass finds where repeats can be. The least hash of the short
 grams in a stretch depends on the stretch's words alone, so equal stretches have equal least grams. Only these least grams, some
-7 in 100 words, are counted; a stretch whose least gram occurs at one place only is alone, and the others are hashed in
-full (128 bits) and compared. Nothing that repeats is lost. A text whose words another document has too, all of them in order, is
-a repeat as a whole; it lends no other units, so large groups of copies cost a row each.
+7 in 100 words, are counted; a stretch whose least gram occurs at one place only is alone. The others are compared in two steps.
+Neighbouring stretches with one least gram are a block, which is compared as a whole by 128 bits of hash: what repeats an earlier block
+is done with. Of the blocks that are left, each the first of its kind, those that share their least gram with another one differ
+from it at an end, and their stretches are compared one by one. Nothing that repeats is lost: the earliest place of a stretch is in
+a block that is the first of its kind.
+
+A text whose words another document has too, all of them in order, is a repeat as a whole; it lends no other units, so large groups
+of copies cost a row each.
 
 Defined cases: a null text has no words; rows that share id and text are one row; rows without an id come first; an empty
 table gives an empty result; columns beside id and text are left alone.
@@ -23,7 +28,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from strandex.llm.common import settle, table, text_of
-from strandex.llm.word_hashes import Words, digests, groups, mixed, over, rolled, words_of
+from strandex.llm.word_hashes import Words, digests, groups, mixed, over, powers, rolled, words_of
 
 #: Words in a stretch and in a gram, and the fewest words of a line that is a unit. Shorter lines are greetings, list marks and stock
 #: phrases, which repeat by chance; with line_words=1 they are units, too.
@@ -102,20 +107,72 @@ def _units(window: int, gram: int, line_words: int):
     return run
 
 
-def _windows(window: int, gram: int):
-    """The stretches of texts whose least gram is among the given ones."""
+_BLOCK = "id long, h long, start int, end int, n int, gram long, twice boolean, h1 long, h2 long"
+
+
+def _sums(h: np.ndarray, base: np.uint64) -> tuple[np.ndarray, np.ndarray]:
+    """Running sums of weighted hashes, and what takes the weight of a place out again."""
+    return np.append(np.uint64(0), np.cumsum(h * powers(base, len(h)))), powers(np.uint64(pow(int(base), -1, 1 << 64)), len(h) + 1)
+
+
+def _between(sums: tuple[np.ndarray, np.ndarray], first: np.ndarray, stop: np.ndarray) -> np.ndarray:
+    """A hash of the words from first to before stop; such stretches may overlap."""
+    total, undo = sums
+    return mixed((total[stop] - total[first]) * undo[first] + (stop - first).astype(np.uint64))
+
+
+def _tagged(gram: np.ndarray, doc: np.ndarray) -> np.ndarray:
+    return gram ^ mixed(doc.astype(np.uint64) + np.uint64(1))
+
+
+def _blocks(window: int, gram: int):
+    """The blocks of texts whose least gram is among the given ones. n: stretches; twice: the text holds the gram at several places."""
+
+    def of_group(texts: list[str], known: pa.ListArray):
+        w = words_of(texts)
+        least, whole, _ = least_grams(w, window, gram)
+        doc = w.doc[: len(least)]
+        of = np.repeat(np.arange(len(texts)), known.value_lengths().to_numpy())
+        wanted = _tagged(known.flatten().to_numpy(zero_copy_only=False).view(np.uint64), of)
+        at = np.flatnonzero(whole & np.isin(_tagged(least, doc), wanted))
+        if not len(at):
+            return None
+        new = np.append(True, (np.diff(at) != 1) | (least[at[1:]] != least[at[:-1]]) | (doc[at[1:]] != doc[at[:-1]]))
+        first, last = at[new], at[np.append(new[1:], True)]
+        held, g = anchors(w, window, gram)
+        again = np.append(False, (g[1:] == g[:-1]) & (held[1:] == held[:-1]))
+        twice = np.isin(_tagged(least[first], doc[first]), _tagged(g[again], held[again]))
+        stop = last + window
+        h1, h2 = _between(_sums(w.hash, _BASES[0]), first, stop), _between(_sums(mixed(w.hash), _BASES[1]), first, stop)
+        return doc[first], [pa.array(w.start[first], pa.int32()), pa.array(w.end[stop - 1], pa.int32()), pa.array(last - first + 1, pa.int32()), _signed(least[first]), pa.array(twice), _signed(h1), _signed(h2)]
+
+    def run(batches):
+        for batch in batches:
+            texts = batch.column(2).to_pylist()
+            for a, b in groups(texts):
+                found = of_group(texts[a:b], batch.column(3).slice(a, b - a))
+                if found:
+                    rows = pa.array(found[0] + a)
+                    yield pa.RecordBatch.from_arrays([batch.column(0).take(rows), batch.column(1).take(rows), *found[1]], [c.split()[0] for c in _BLOCK.split(", ")])
+
+    return run
+
+
+def _windows(window: int):
+    """The stretches of texts that lie in the given blocks: lists of where they start, and how many stretches they have."""
 
     def run(batches):
         for batch in batches:
             texts = batch.column(2).to_pylist()
             for a, b in groups(texts):
                 w = words_of(texts[a:b])
-                least, whole, _ = least_grams(w, window, gram)
-                known = batch.column(3).slice(a, b - a)
-                of = np.repeat(np.arange(b - a), known.value_lengths().to_numpy())
-                tagged = lambda g, doc: g ^ mixed(doc.astype(np.uint64) + np.uint64(1))
-                wanted = tagged(known.flatten().to_numpy(zero_copy_only=False).view(np.uint64), of)
-                at = np.flatnonzero(whole & np.isin(tagged(least, w.doc[: len(least)]), wanted))
+                starts, counts = (batch.column(i).slice(a, b - a) for i in (3, 4))
+                of = np.repeat(np.arange(b - a), starts.value_lengths().to_numpy())
+                n = counts.flatten().to_numpy(zero_copy_only=False).astype(np.int64)
+                # Words are sorted by text and place, so a pair of both is found by one search.
+                wide = np.int64(max(map(len, texts[a:b])) + 1)
+                first = np.searchsorted(w.doc * wide + w.start, of * wide + starts.flatten().to_numpy(zero_copy_only=False))
+                at = np.repeat(first - np.cumsum(n) + n, n) + np.arange(int(n.sum()))
                 h1, h2 = rolled(w.hash, window, _BASES[0]), rolled(mixed(w.hash), window, _BASES[1])
                 for i in range(0, len(at), 1 << 16):
                     s = at[i : i + (1 << 16)]
@@ -165,8 +222,20 @@ def repeats(
     often = settle(grams.groupBy("gram").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("gram"), "often")
     held = grams.join(often, "gram").groupBy("k").agg(F.collect_set("gram").alias("grams"))
     hit = texts.withColumn("k", key).join(held, "k").select("id", "h", "text", "grams")
-    windows = settle(hit.mapInArrow(_windows(window, gram), _UNIT), "windows")
-    return found.unionByName(_again(windows, "first-windows")).unionByName(copies)
+    blocks = settle(hit.mapInArrow(_blocks(window, gram), _BLOCK), "blocks")
+    place = F.struct("id", "h", "start", "end")
+    firsts = blocks.groupBy("h1", "h2").agg(F.min(F.struct("id", "h", "start", "end", "n", "gram", "twice")).alias("f"), F.count(F.lit(1)).alias("n"))
+    firsts = settle(firsts.select("h1", "h2", "n", "f"), "first-blocks")
+    whole = blocks.select("id", "h", "start", "end", "h1", "h2").join(firsts.filter("n > 1").select("h1", "h2", F.struct("f.id", "f.h", "f.start", "f.end").alias("first")), ["h1", "h2"])
+    whole = whole.filter(place != F.col("first")).select("id", "h", "start", "end")
+
+    left = firsts.select("f.*")
+    shared = settle(left.groupBy("gram").agg(F.count(F.lit(1)).alias("c"), F.max("twice").alias("t")).filter("c > 1 OR t").select("gram"), "shared-grams")
+    open_ = left.join(shared, "gram").groupBy("id", "h").agg(F.sort_array(F.collect_set(F.struct("start", "n"))).alias("b"))
+    open_ = open_.select("id", "h", F.col("b.start").alias("starts"), F.col("b.n").alias("counts"))
+    some = texts.join(open_, ["id", "h"]).select("id", "h", "text", "starts", "counts")
+    windows = settle(some.mapInArrow(_windows(window), _UNIT), "windows")
+    return found.unionByName(whole).unionByName(_again(windows, "first-windows")).unionByName(copies)
 
 
 def merged(found: DataFrame) -> DataFrame:
