@@ -172,9 +172,10 @@ def redact(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> D
 
 
 def op2_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Per document: counts of the base kinds, the digest of their spans, and all spans."""
+    """Per document: counts of the base kinds, the digest of their spans, all spans, and how many these are."""
     found = detected(table(spark, sf_dir, "documents"))
     return found.select(
         "doc_id", *[F.size(k).cast("long").alias(f"n_{k}") for k in BASE_KINDS],
         F.sha2(_joined(BASE_KINDS), 256).alias("base_sha256"), _joined(KINDS).alias("spans"),
+        sum([F.size(k) for k in KINDS[1:]], F.size(KINDS[0])).cast("long").alias("n_found"),
     )

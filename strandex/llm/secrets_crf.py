@@ -421,5 +421,6 @@ def secrets(docs: DataFrame, field: Field | None = None, id_col: str = "doc_id",
 
 
 def op6_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Per document: counts of the base kinds, the digest of their spans, and all spans."""
-    return secrets(table(spark, sf_dir, "documents"))
+    """Per document: counts of the base kinds, the digest of their spans, all spans, and how many these are."""
+    found = secrets(table(spark, sf_dir, "documents"))
+    return found.withColumn("n_found", F.when(F.col("spans") == "", 0).otherwise(F.size(F.split("spans", ","))).cast("long"))

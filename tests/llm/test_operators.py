@@ -76,6 +76,22 @@ def test_escapes(spark):
         assert chat.read_back(r.formatted) == [(texts[r.tree], texts[r.tree])]
 
 
+def test_odd_conversations(spark, tmp_path):
+    """Null ids, roles and texts, repeated rows, and columns whose names the query uses, read back turn by turn."""
+    rows = [(1, 0, "user", "a"), (1, 0, "user", "a"), (1, 1, "assistant", None), (None, 0, "assistant", "### x"), (None, 1, None, "b"), (2, None, "assistant", ""), (2, 5, "user:x", "</turn>\n")]
+    more = "tree long, node long, parent long, score double, formatted string, loss string"
+    full = [(*r, 1, 1, 1, 1.0, "f", "l") for r in rows]
+    spark.createDataFrame(full, f"conv_id long, turn long, role string, text string, {more}").write.parquet(f"{tmp_path}/conversations.parquet")
+    got = {r.conv_id: r for r in chat.op1_chat_format(spark, str(tmp_path)).collect()}
+    assert set(got) == {1, None, 2, -7}
+    for conv in (1, None, 2):
+        turns = sorted(((t is not None, t or 0, r or "", x or "") for c, t, r, x in rows if c == conv))
+        told = "".join(f"{r}\n{x}\n" for *_, r, x in turns)
+        learnt = "".join(x for *_, r, x in turns if r == "assistant")
+        assert (got[conv].n_turns, got[conv].turns_sha256) == (len(turns), hashlib.sha256(told.encode()).hexdigest())
+        assert (got[conv].loss_chars, got[conv].loss_sha256) == (len(learnt), hashlib.sha256(learnt.encode()).hexdigest())
+
+
 # Personal data
 
 BASE = {"email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", "card": r"[0-9]([\x20-]?[0-9])+", "phone": r"\+[0-9][\x20().0-9-]+[0-9]"}
