@@ -204,18 +204,20 @@ def mix(sizes: DataFrame, weights=(1, 2, 3), most: int = MOST_COPIES, seed: int
     return out.join(decided, ["unit", "_null", "_name"]).select("doc_id", "source", "size", "source_size", "target", "copies", "unit")
 
 
-def mixed_documents(docs: DataFrame, **options) -> DataFrame:
-    """Documents with the column copies; those taken 0 times are left out."""
-    base = docs.drop("copies")
-    known = base.filter("doc_id IS NOT NULL").withColumn("_unit", F.col("doc_id").cast("long"))
+def mixed_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", **options) -> DataFrame:
+    """Documents with the column copies, in place of one of that name; those taken 0 times are left out."""
+    names = {c: f"_c{i}" for i, c in enumerate(docs.columns) if c != "copies"}
+    held = docs.select(*[F.col(c).alias(n) for c, n in names.items()])
+    ident, source = F.col(names[id_col]), F.col(names[source_col]).cast("string")
+    known = held.filter(ident.isNotNull()).withColumn("_unit", ident.cast("long"))
     # Rows without an id are written with their units; all others are found again by their id.
-    loose = settle(named(base.filter("doc_id IS NULL")).withColumnRenamed("unit", "_unit"), "loose")
+    loose = settle(named(held.filter(ident.isNull()), names[id_col]).withColumnRenamed("unit", "_unit"), "loose")
     both = known.unionByName(loose)
-    sizes = settle(sized(both, "_unit").withColumn("unit", F.col("doc_id")), "sizes")
-    taken = mix(sizes, **options).filter("copies > 0").select(F.col("unit").alias("_unit"), F.col("source").alias("_src"), "copies").dropDuplicates(["_unit", "_src"])
+    sizes = settle(both.select(F.col("_unit").alias("doc_id"), source.alias("source"), n_words(text_of(names[text_col])).alias("size"), F.col("_unit").alias("unit")), "sizes")
+    taken = mix(sizes, **options).filter("copies > 0").select(F.col("unit").alias("_unit"), F.col("source").alias("_src"), F.col("copies").alias("_copies"))
     # Ids are joined alone; the source is compared after it, so that no source becomes a hot key.
-    keyed = both.join(taken, "_unit").filter(F.col("source").cast("string").eqNullSafe(F.col("_src")))
-    return keyed.select(*base.columns, "copies")
+    keyed = both.join(taken.dropDuplicates(["_unit", "_src"]), "_unit").filter(source.eqNullSafe(F.col("_src")))
+    return keyed.select(*[F.col(n).alias(c) for c, n in names.items()], F.col("_copies").alias("copies"))
 
 
 def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:

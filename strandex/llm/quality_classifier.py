@@ -95,8 +95,8 @@ def lowest(ratios: np.ndarray) -> float:
     return float(few.sum(dtype=np.float64)) / LOWEST
 
 
-def _score(ratios: np.ndarray, text_at: int):
-    """Adds the columns _ratio and _low to batches."""
+def _score(ratios: np.ndarray, text_at: int, names: tuple[str, str]):
+    """Adds the mean ratio of a word and the mean of the lowest ones to batches."""
 
     def run(batches):
         hashes = _Hashes()
@@ -107,15 +107,15 @@ def _score(ratios: np.ndarray, text_at: int):
                 words = (len(found) + 1) // 2
                 out.append(float(found.sum(dtype=np.float64)) / words if words else 0.0)
                 low.append(lowest(found[:words]))
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(out, pa.float64()), pa.array(low, pa.float64())], [*batch.schema.names, "_ratio", "_low"])
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(out, pa.float64()), pa.array(low, pa.float64())], [*batch.schema.names, *names])
 
     return run
 
 
-def with_ratio(docs: DataFrame, ratios: np.ndarray, text_col: str = "text") -> DataFrame:
-    """docs with the columns _ratio, the mean log ratio a word, and _low, the mean of the lowest words."""
-    schema = T.StructType([*docs.schema.fields, T.StructField("_ratio", T.DoubleType()), T.StructField("_low", T.DoubleType())])
-    return docs.mapInArrow(_score(ratios, docs.columns.index(text_col)), schema)
+def with_ratio(docs: DataFrame, ratios: np.ndarray, text_col: str = "text", names: tuple[str, str] = ("_ratio", "_low")) -> DataFrame:
+    """docs with two more columns: the mean log ratio a word, and the mean of the lowest words."""
+    schema = T.StructType([*docs.schema.fields, *[T.StructField(n, T.DoubleType()) for n in names]])
+    return docs.mapInArrow(_score(ratios, docs.columns.index(text_col), names), schema)
 
 
 def low_level(good: np.ndarray, toxic: np.ndarray) -> float:
@@ -215,9 +215,11 @@ def kept_documents(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", t
     """docs without those that were not drawn. The texts are scored once more on their way: nothing is joined or shuffled."""
     model = Model(docs, labels, id_col, text_col)
     _, least = drawn(docs, model, id_col, text_col, seed=seed, **budget)
-    again = with_ratio(docs, model.ratios, text_col)
-    importance = log_importance(F.col("_ratio"), F.col("_low") < F.lit(model.low))
-    return again.filter(key_of(importance, F.col(id_col), F.col(text_col), seed) >= least).drop("_ratio", "_low")
+    free = "_" * max(map(len, docs.columns))  # longer than any column's name
+    ratio, low = f"{free}_ratio", f"{free}_low"
+    again = with_ratio(docs, model.ratios, text_col, (ratio, low))
+    importance = log_importance(F.col(ratio), F.col(low) < F.lit(model.low))
+    return again.filter(key_of(importance, F.col(id_col), F.col(text_col), seed) >= least).drop(ratio, low)
 
 
 def op9_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:

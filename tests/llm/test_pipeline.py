@@ -49,7 +49,7 @@ def test_run_is_the_chain(spark, sf):
 
 
 def _tables(spark, tmp_path, documents, labels, benchmark):
-    spark.createDataFrame(documents, "doc_id long, text string, lang string, source string, n_chars long, copies int, unit string, key double, _unit string").write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame(documents, "doc_id long, text string, lang string, source string, n_chars long, copies int, unit string, key double, _unit string, _ratio string").write.parquet(f"{tmp_path}/documents.parquet")
     spark.createDataFrame(labels, "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
     spark.createDataFrame(benchmark, "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
     return str(tmp_path)
@@ -59,7 +59,7 @@ def test_odd_documents(spark, tmp_path):
     """Nulls in any column, blank and long texts, repeated rows and ids, and columns whose names the stages use."""
     plain = [f"plain words number {i} stand here with others {i * 7} and more of them {i % 5}" for i in range(40)]
     texts = [None, "", " \n", "a", "word " * 20_000, "x" * 100_000, "é \U0001f600", *plain, *plain[:3], "mail me: anna@example.com now"]
-    documents = [(None if i % 11 == 3 else i % 45, t, None if i % 4 == 0 else "en", None if i % 5 == 0 else f"s{i % 3}", None, 7, "u", 1.5, "v") for i, t in enumerate(texts)]
+    documents = [(None if i % 11 == 3 else i % 45, t, None if i % 4 == 0 else "en", None if i % 5 == 0 else f"s{i % 3}", None, 7, "u", 1.5, "v", "w") for i, t in enumerate(texts)]
     sf = _tables(spark, tmp_path, documents, [(1, 1, 0), (None, 1, None), (9, None, None), (9, 0, 1)], [(1, "x" * 300), (None, None), (2, "")])
     docs = spark.read.parquet(f"{sf}/documents.parquet")
     for name, stage in cp.STAGES[:-1]:
