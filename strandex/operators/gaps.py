@@ -9,8 +9,8 @@ from pyspark.sql import functions as F
 CHUNK = 1 << 20
 
 
-def chunk_of(number: Column, size: int = CHUNK) -> Column:
-    return F.floor((number - 1) / size).cast("int")
+def chunk_of(number: Column, size: int | None = None) -> Column:
+    return F.floor((number - 1) / (size or CHUNK)).cast("int")
 
 
 def with_gaps(postings: DataFrame, convention: str = "plain", key: str = "term_id", chunk: int | None = None) -> DataFrame:
@@ -20,7 +20,7 @@ def with_gaps(postings: DataFrame, convention: str = "plain", key: str = "term_i
     at each chunk's base, and the column chunk is added. A group of the window is a chunk of a list, however long the list is.
     """
     less = 0 if convention == "plain" else 1
-    rows = postings.withColumn("_c", chunk_of(F.col("doc_id"), chunk or CHUNK))
+    rows = postings.withColumn("_c", chunk_of(F.col("doc_id"), chunk))
     before = F.lag("doc_id").over(Window.partitionBy(key, "_c").orderBy("doc_id"))
     if chunk:
         gap = F.col("doc_id") - F.coalesce(before, F.col("_c").cast("long") * chunk) - less
@@ -40,16 +40,13 @@ def find_runs(postings: DataFrame, least: int = 1, key: str = "term_id") -> Data
     rows = postings.select(key, "doc_id", chunk_of(F.col("doc_id")).alias("_c"))
     islands = rows.withColumn("_island", F.col("doc_id") - F.row_number().over(w))
     parts = islands.groupBy(key, "_c", "_island").agg(F.min("doc_id").alias("start"), F.max("doc_id").alias("stop"))
-    low = F.col("_c").cast("long") * CHUNK
-    at_edge = (F.col("start") == low + 1) | (F.col("stop") == low + CHUNK)
-    runs = merged_intervals(parts, key, F.when(at_edge, F.lit(-1)).otherwise(F.col("_c")))
-    return runs.withColumn("n", F.col("stop") - F.col("start") + 1).filter(F.col("n") >= least).select(key, "start", "stop", "n")
+    return over_chunk_edges(parts, key).withColumn("n", F.col("stop") - F.col("start") + 1).filter(F.col("n") >= least).select(key, "start", "stop", "n")
 
 
-def merged_intervals(intervals: DataFrame, key: str = "query_id", within: Column | None = None) -> DataFrame:
+def merged_intervals(intervals: DataFrame, key: str, within: Column) -> DataFrame:
     """(key, start, stop): maximal intervals; those that overlap or touch are one. within: intervals with another value of it
     are known not to meet, which bounds the groups."""
-    rows = intervals.select(key, "start", "stop", (F.lit(0) if within is None else within).alias("_in"))
+    rows = intervals.select(key, "start", "stop", within.alias("_in"))
     w = Window.partitionBy(key, "_in").orderBy("start", "stop")
     before = F.max("stop").over(w.rowsBetween(Window.unboundedPreceding, -1))
     marked = rows.withColumn("_new", F.coalesce(F.col("start") > before + 1, F.lit(True)).cast("int"))
@@ -57,6 +54,21 @@ def merged_intervals(intervals: DataFrame, key: str = "query_id", within: Column
     return groups.groupBy(key, "_in", "_g").agg(F.min("start").alias("start"), F.max("stop").alias("stop")).drop("_in", "_g")
 
 
+def over_chunk_edges(intervals: DataFrame, key: str) -> DataFrame:
+    """(key, start, stop): intervals (key, _c, start, stop) that are maximal in their chunk _c, joined where they go on in the next."""
+    low = F.col("_c").cast("long") * CHUNK
+    at_edge = (F.col("start") == low + 1) | (F.col("stop") == low + CHUNK)
+    return merged_intervals(intervals, key, F.when(at_edge, F.lit(-1)).otherwise(F.col("_c")))
+
+
+def cut_at_chunks(intervals: DataFrame) -> DataFrame:
+    """intervals (..., start, stop) cut where chunks meet, with the chunk _c."""
+    rest = [c for c in intervals.columns if c not in ("start", "stop")]
+    rows = intervals.select(*rest, "start", "stop", F.explode(F.sequence(chunk_of(F.col("start")), chunk_of(F.col("stop")))).alias("_c"))
+    low = F.col("_c").cast("long") * CHUNK
+    return rows.select(*rest, "_c", F.greatest("start", low + 1).alias("start"), F.least("stop", low + CHUNK).alias("stop"))
+
+
 def tokens_of(gaps: DataFrame, least_run: int, key: str = "term_id") -> DataFrame:
     """(key, seq, kind, value, last_doc, n_docs) from rows (key, doc_id, gap) with plain gaps: stretches of at least
     `least_run` ones are one token of kind run, all else are tokens of kind gap. seq counts from 1."""

@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 
 from strandex.operators.blocks import SHARD_DOCS, decode_index, headers, tasks
 from strandex.operators.cursors import Blocks, Cursor, Work, intersect, top_k, unite
-from strandex.operators.gaps import chunk_of, find_runs, merged_intervals
+from strandex.operators.gaps import chunk_of, cut_at_chunks, find_runs, merged_intervals, over_chunk_edges
 from strandex.operators.ranges import FOUND, RANGE_DOCS, searcher
 from strandex.plans.scratch import written
 
@@ -173,7 +173,7 @@ def _over_edges(found: DataFrame, shard_docs: int) -> DataFrame:
     """Intervals that are maximal in their shard, joined where they go on in the next one: only those at an edge meet others."""
     low = F.col("shard").cast("long") * shard_docs
     at_edge = (F.col("start") == low + 1) | (F.col("stop") == low + shard_docs)
-    return merged_intervals(found, within=F.when(at_edge, F.lit(-1)).otherwise(F.col("shard")))
+    return merged_intervals(found, "query_id", F.when(at_edge, F.lit(-1)).otherwise(F.col("shard")))
 
 
 def search_and(index: DataFrame, plan: DataFrame, shard_docs: int = SHARD_DOCS, range_docs: int = RANGE_DOCS) -> DataFrame:
@@ -224,21 +224,29 @@ def or_relational(postings: DataFrame, plan: DataFrame) -> DataFrame:
     return postings.join(plan.select("query_id", "term_id"), "term_id").select("query_id", "doc_id").distinct()
 
 
+def _merged(intervals: DataFrame) -> DataFrame:
+    """(query_id, start, stop): maximal intervals of rows (query_id, _c, start, stop), each inside its chunk."""
+    inner = intervals.withColumn("_q", F.struct("query_id", "_c"))
+    inner = merged_intervals(inner, "_q", F.lit(0)).select("_q.*", "start", "stop")
+    return over_chunk_edges(inner, "query_id")
+
+
 def and_intervals(postings: DataFrame, plan: DataFrame) -> DataFrame:
-    """(query_id, start, stop) from the lists' runs: a sweep over run ends finds where all terms are open."""
+    """(query_id, start, stop) from the lists' runs: a sweep over run ends, chunk by chunk, finds where all terms are open."""
     full = plan.filter("n_known = n_terms")
-    runs = find_runs(postings).join(full.select("query_id", "term_id", "n_terms"), "term_id")
-    ends = runs.select("query_id", "n_terms", F.explode(F.array(F.struct(F.col("start").alias("at"), F.lit(1).alias("step")), F.struct((F.col("stop") + 1).alias("at"), F.lit(-1).alias("step")))).alias("e"))
-    ends = ends.groupBy("query_id", "n_terms", F.col("e.at").alias("at")).agg(F.sum("e.step").alias("step"))
-    w = Window.partitionBy("query_id").orderBy("at")
+    runs = cut_at_chunks(find_runs(postings).drop("n")).join(full.select("query_id", "term_id", "n_terms"), "term_id")
+    end = lambda at, step: F.struct(at.alias("at"), F.lit(step).alias("step"))
+    ends = runs.select("query_id", "n_terms", "_c", F.explode(F.array(end(F.col("start"), 1), end(F.col("stop") + 1, -1))).alias("e"))
+    ends = ends.groupBy("query_id", "n_terms", "_c", F.col("e.at").alias("at")).agg(F.sum("e.step").alias("step"))
+    w = Window.partitionBy("query_id", "_c").orderBy("at")
     swept = ends.withColumns({"open": F.sum("step").over(w), "next": F.lead("at").over(w)})
-    return merged_intervals(swept.filter("open = n_terms AND next > at").select("query_id", F.col("at").alias("start"), (F.col("next") - 1).alias("stop")))
+    return _merged(swept.filter("open = n_terms AND next > at").select("query_id", "_c", F.col("at").alias("start"), (F.col("next") - 1).alias("stop")))
 
 
 def or_intervals(postings: DataFrame, plan: DataFrame) -> DataFrame:
     """(query_id, start, stop): the union of the lists' runs, none written out."""
-    runs = find_runs(postings).join(plan.select("query_id", "term_id"), "term_id")
-    return merged_intervals(runs.select("query_id", "start", "stop"))
+    runs = cut_at_chunks(find_runs(postings).drop("n")).join(plan.select("query_id", "term_id"), "term_id")
+    return _merged(runs.select("query_id", "_c", "start", "stop"))
 
 
 def taat(postings: DataFrame, plan: DataFrame, kind: str = "and", steps: int = 8) -> DataFrame:

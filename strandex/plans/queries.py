@@ -284,7 +284,7 @@ def list_runs(spark, d):
 
 def _tokens(least):
     def run(spark, d):
-        return gaps.tokens_of(gaps.with_gaps(corpus_of(spark, d).lists()), least)
+        return gaps.tokens_of(written(gaps.with_gaps(corpus_of(spark, d).lists()), "gaps"), least)
 
     run.__name__ = f"tokens_min{least}"
     return query(run)
@@ -295,7 +295,7 @@ _tokens(3), _tokens(32)
 
 @query
 def block_cut_tokens(spark, d):
-    return gaps.cut_blocks(gaps.tokens_of(gaps.with_gaps(corpus_of(spark, d).lists()), 3))
+    return gaps.cut_blocks(gaps.tokens_of(written(gaps.with_gaps(corpus_of(spark, d).lists()), "gaps"), 3))
 
 
 @query
