@@ -211,3 +211,40 @@ def test_bounds_close_blocks(spark):
     assert dict(zip(need.term_id, need.need)) == {1: 49, 2: 0}
     best = search.search_wand(index, plan, 10, shard_docs=4000).collect()
     assert [r.doc_id for r in sorted(best, key=lambda r: r.rank)] == sorted([97 * i for i in range(1, 42)], key=lambda d: (-(50 + (d % 3 == 1)), d))[:10]
+
+
+def test_intervals_leave_a_task_in_bounded_pieces(monkeypatch):
+    """What a task of the range search holds of its result does not grow with the number of queries."""
+    import pyarrow as pa
+
+    from strandex.operators import ranges
+
+    monkeypatch.setattr(ranges, "TOLD_ROWS", 100)
+    docs = np.arange(1, 601, 2)
+    kinds = {"shard": pa.int32(), "part": pa.int32(), "term_id": pa.int32(), "base": pa.int64(), "first_doc": pa.int64(), "last_doc": pa.int64(), "n_docs": pa.int64(), "max_tf": pa.int32(), "codec": pa.string(), "doc_payload": pa.binary()}
+    row = dict(zip(kinds, ([0], [0], [1], [0], [1], [int(docs[-1])], [len(docs)], [1], ["vbyte"], [CODERS["vbyte"].encode(docs, 0)])))
+    batch = pa.RecordBatch.from_arrays([pa.array(row[k], t) for k, t in kinds.items()], list(kinds))
+    queries = [(q, [1], [1], True) for q in range(7)]
+    told = list(ranges.searcher(queries, "or", 0, 1024, 1024, np.zeros(7, np.int64), {})(iter([batch])))
+    assert sum(x.num_rows for x in told) == 7 * len(docs) and max(x.num_rows for x in told) < 100 + len(docs)
+
+
+def test_pairs_of_query_and_document_are_not_moved(spark, sf):
+    """The relational searches deal postings, never the pairs that a join with the queries makes of them."""
+    from strandex.operators import search
+    from strandex.plans.queries import corpus_of
+
+    corpus = corpus_of(spark, sf)
+    for found in (search.and_relational, search.or_relational):
+        plan = found(corpus.asked(), corpus.plan())._jdf.queryExecution().executedPlan().toString()
+        assert "hashpartitioning(doc_id" in plan and "hashpartitioning(query_id" not in plan
+
+
+def test_searches_ask_for_every_hundredth_conversation(spark, sf):
+    from strandex.plans import collections as c
+    from strandex.plans.queries import QUERIES, corpus_of
+
+    vocab = corpus_of(spark, sf).vocab
+    asked = {r.query_id for r in c.search_log(spark, sf, vocab).collect()}
+    assert asked == {r.query_id for r in c.turn_log(spark, sf, vocab).collect() if r.query_id // 1000 % 100 == 0}
+    assert {r.query_id for r in QUERIES["or_docs"](spark, sf).select("query_id").distinct().collect()} == asked
