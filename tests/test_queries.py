@@ -49,3 +49,36 @@ def test_entry(spark):
 
     assert e.entry(spark).count() > 0
     assert set(e.oracle_sql()) <= set(e.queries())
+
+
+def test_lineitem_space_of_lists_over_shards(against_sql, monkeypatch):
+    """Lists count whole, also where they are longer than a shard or a chunk of a block index."""
+    from strandex.operators import blocks, gaps
+
+    monkeypatch.setattr(blocks.encode_index, "__defaults__", (blocks.BLOCK, "tokens", True, 1000))
+    monkeypatch.setattr(gaps, "CHUNK", 512)
+    against_sql(QUERIES["lineitem_space"], oracle.SQL["lineitem_space"])
+
+
+def test_lookup_carries_values_forward(spark, sf):
+    """No frame that reaches to the end of a list: it would be read anew for every number."""
+    plan = QUERIES["next_geq_lookup"](spark, sf)._jdf.queryExecution().executedPlan().toString()
+    assert "Window" in plan and "unboundedfollowing" not in plan
+
+
+def test_page_shards_grow_with_the_pages(spark, sf, monkeypatch):
+    from strandex.plans import queries
+
+    monkeypatch.setattr(queries, "SHARD", 1)
+    assert queries.Pages(spark, sf).searched()[0].select("shard").distinct().count() <= 8
+
+
+def test_sizes_of_many_coders_in_one_pass(spark, sf):
+    from strandex.operators import measures
+    from strandex.operators.blocks import encode_index
+    from strandex.plans.queries import corpus_of
+
+    lists, codecs = corpus_of(spark, sf).lists(), ("vbyte", "word9", "hybrid_vbyte", "hybrid_word")
+    many = measures.spaces(lists, codecs, "x", with_headers=True)
+    assert sorted(many.collect()) == sorted(r for k in codecs for r in measures.space(encode_index(lists, k, with_tf=False), "x", with_headers=True).collect())
+    assert many._jdf.queryExecution().optimizedPlan().toString().count("RepartitionByExpression") == 1
