@@ -126,3 +126,35 @@ def test_auto_keeps_the_order_beyond_the_local_bound(spark, monkeypatch):
     assert _by_new(order_intersection(postings, ranks, base, 3, shard_docs=16)) == want
     with pytest.raises(ValueError):
         order_intersection(postings, ranks, base, 3, threshold_on="full")
+
+
+@pytest.mark.parametrize("entries", [0, 40, 10**6])
+def test_global_rules_with_a_rest_for_the_driver(spark, monkeypatch, entries):
+    """The driver plans over no more ranks than it may hold, and the rules are those planned over all of them."""
+    from strandex.operators import intersect_order
+
+    rng = random.Random(11)
+    sigs = [sorted(rng.sample(range(1, 13), rng.randint(0, 6))) for _ in range(150)] + [[1, 2, 3]] * 9
+    weights = {s: sum(tuple(x) == s for x in sigs) for s in map(tuple, sigs) if s}
+    table = spark.createDataFrame([(s,) for s in sigs], "sig array<int>")
+    want = {least: plan_rules(sorted(weights.items()), least, (3, 7)) for least in (1, 4, 10**6)}
+    plan, held = intersect_order.plan_packed, []
+    monkeypatch.setattr(intersect_order, "LOCAL_ENTRIES", entries)
+    monkeypatch.setattr(intersect_order, "LOOK_AHEAD", 2)
+    monkeypatch.setattr(intersect_order, "plan_packed", lambda ranks, *a, **b: held.append(len(ranks)) or plan(ranks, *a, **b))
+    for least, rules in want.items():
+        assert intersect_order.rules_of(table, least, (3, 7), strategy="auto" if entries == 40 else "global") == rules
+    assert all(n <= entries for n in held)
+
+
+def test_signatures_are_placed_together_as_one_by_one():
+    import numpy as np
+
+    from strandex.operators.intersect_order import place
+
+    rng = random.Random(12)
+    sigs = [tuple(sorted(rng.sample(range(1, 90), rng.randint(0, 9)))) for _ in range(400)]
+    rules = plan_rules([(s, 1) for s in sorted(set(sigs)) if s], 3)[:-5]
+    assert len(rules) > 40
+    rounds, depths = place(np.array([r for s in sigs for r in s], np.int32), np.array([len(s) for s in sigs]), rules)
+    assert list(zip(rounds.tolist(), depths.tolist())) == [replay(s, by_head(rules), len(rules)) for s in sigs]

@@ -58,3 +58,25 @@ def test_cache_sweep(spark, sf):
     for q in ("top10", "top50"):
         assert got["intersection", q, "bytes"] < got["lang_text", q, "bytes"]
     assert got["", "top10", "hit_ratio"] < got["", "top50", "hit_ratio"]
+
+
+def test_shares_of_sorted_arrays(spark, monkeypatch):
+    """Runs in chunks and over their edges, and lists that end where the next begins, against the windows."""
+    import random
+
+    from strandex.operators import gaps, measures
+
+    monkeypatch.setattr(gaps, "CHUNK", 16)
+    monkeypatch.setattr(measures, "CHUNK", 16)
+    monkeypatch.setattr(measures, "BUCKET", 50)
+    rng = random.Random(3)
+    docs = [(d, sorted(rng.sample(range(1, 8), rng.randint(0, 5)) + ([8] if d > 3 else []))) for d in range(1, 101)]
+    new = rng.sample(range(1, 101), 100)
+    forward = spark.createDataFrame(docs, "old_id long, sig array<int>")
+    for ids in (range(1, 101), new):
+        order = spark.createDataFrame(list(enumerate(ids, 1)), "old_id long, new_id long")
+        lists = spark.createDataFrame([(t, i) for (_, sig), i in zip(docs, ids) for t in sig], "term_id int, doc_id long")
+        want = {"consecutive_share": measures.consecutive_share(gaps.with_gaps(lists)).first()["share"]}
+        want |= {f"in_runs_of_{r.least_run}": r.share for r in measures.policy_share(gaps.find_runs(lists)).collect()}
+        assert measures.order_shares(forward, order, sum(len(s) for _, s in docs)) == want
+    assert set(measures.order_shares(forward.limit(0), order, 0).values()) == {0.0}
