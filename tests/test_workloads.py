@@ -80,3 +80,11 @@ def test_shares_of_sorted_arrays(spark, monkeypatch):
         want |= {f"in_runs_of_{r.least_run}": r.share for r in measures.policy_share(gaps.find_runs(lists)).collect()}
         assert measures.order_shares(forward, order, sum(len(s) for _, s in docs)) == want
     assert set(measures.order_shares(forward.limit(0), order, 0).values()) == {0.0}
+
+
+def test_orders_share_postings(spark, sf):
+    """Postings and vocabulary do not depend on the order: they are written once for all corpora of the same tables."""
+    from strandex.plans.queries import corpus_of
+
+    a, b = corpus_of(spark, sf, "original"), corpus_of(spark, sf, "random")
+    assert a.raw is b.raw and a.vocab is b.vocab and a.order is not b.order
