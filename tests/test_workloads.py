@@ -88,3 +88,14 @@ def test_orders_share_postings(spark, sf):
 
     a, b = corpus_of(spark, sf, "original"), corpus_of(spark, sf, "random")
     assert a.raw is b.raw and a.vocab is b.vocab and a.order is not b.order
+
+
+def test_rules_are_planned_once_for_all_bases(spark, sf, monkeypatch):
+    """The rules do not depend on the base order, and the shares are those of the lists under each order."""
+    from strandex.operators import gaps, measures
+
+    calls, plan = [], workloads.rules_of
+    monkeypatch.setattr(workloads, "rules_of", lambda *a, **b: calls.append(a) or plan(*a, **b))
+    got = [r.value for r in workloads.order_ablation(spark, sf, least=8, thresholds=(8,), rankings=("length",), measured_on=("residual",)).collect()]
+    lists = [workloads.lists_under(spark, sf, "intersection", 8, 8, base=base, ranking="length") for base in ("original", "lang_text")]
+    assert got == [measures.consecutive_share(gaps.with_gaps(x)).first()["share"] for x in lists] and len(calls) == 1
