@@ -99,3 +99,17 @@ def test_rules_are_planned_once_for_all_bases(spark, sf, monkeypatch):
     got = [r.value for r in workloads.order_ablation(spark, sf, least=8, thresholds=(8,), rankings=("length",), measured_on=("residual",)).collect()]
     lists = [workloads.lists_under(spark, sf, "intersection", 8, 8, base=base, ranking="length") for base in ("original", "lang_text")]
     assert got == [measures.consecutive_share(gaps.with_gaps(x)).first()["share"] for x in lists] and len(calls) == 1
+
+
+def test_coders_share_sorted_lists(spark, sf, monkeypatch):
+    """Two coders' blocks from one pass are those of two passes, and decoding rates ask for one index an order."""
+    from strandex.operators.blocks import encode_index
+    from strandex.plans.queries import corpus_of
+
+    lists, codecs = corpus_of(spark, sf).lists(8), ("vbyte", "hybrid_vbyte")
+    rows = lambda index: sorted(map(tuple, index.drop("tf_payload").collect()), key=repr)
+    assert rows(encode_index(lists, codecs, with_tf=False)) == rows(encode_index(lists, "vbyte", with_tf=False).union(encode_index(lists, "hybrid_vbyte", with_tf=False)))
+    calls = []
+    monkeypatch.setattr(workloads, "encode_index", lambda *a, **b: calls.append(a) or encode_index(*a, **b))
+    rates = workloads.decode_matrix(spark, sf, least=8, codecs=codecs, orders=("lang_text",)).collect()
+    assert [(r.codec, r.algorithm) for r in rates] == [("vbyte", "explicit"), ("hybrid_vbyte", "explicit"), ("hybrid_vbyte", "implicit")] and len(calls) == 1
