@@ -158,3 +158,18 @@ def test_signatures_are_placed_together_as_one_by_one():
     assert len(rules) > 40
     rounds, depths = place(np.array([r for s in sigs for r in s], np.int32), np.array([len(s) for s in sigs]), rules)
     assert list(zip(rounds.tolist(), depths.tolist())) == [replay(s, by_head(rules), len(rules)) for s in sigs]
+
+
+def test_pieces_of_signatures(monkeypatch):
+    """Nothing is lost where batches are cut, and only a single row has more ranks than a piece may have."""
+    import pyarrow as pa
+
+    from strandex.operators import intersect_order
+
+    monkeypatch.setattr(intersect_order, "PIECE", 5)
+    sigs = [[], [1, 2], [3], [1, 2, 3, 4, 5, 6, 7], [], [2], [1, 2, 3, 4], [9], []]
+    batch = pa.RecordBatch.from_arrays([pa.array(range(9)), pa.array(sigs, pa.list_(pa.int32()))], ["id", "sig"])
+    got = list(intersect_order.pieces([batch.slice(1), batch.slice(9)], 1))
+    assert [x for b in got for x in b.column(1).to_pylist()] == sigs[1:]
+    sizes = [intersect_order.unpacked(b.column(1)) for b in got]
+    assert all(len(ranks) == n.sum() and (n.sum() <= 5 or len(n) == 1) for ranks, n in sizes)
