@@ -119,3 +119,12 @@ def test_many_blocks_at_once(name):
     assert np.array_equal(coder.decode_many(data, ns, bases), np.concatenate(lists))
     assert np.array_equal(expand(*coder.intervals_many(data, ns, bases)), np.concatenate(lists))
     assert len(coder.decode_many([], ns[:0], bases[:0])) == 0
+
+
+@settings(max_examples=60, deadline=None)
+@given(st.lists(st.lists(st.integers(1, 3000) | st.just(1), min_size=1, max_size=200), min_size=1, max_size=12), st.sampled_from(sorted(CODERS)))
+def test_many_blocks_are_blocks_one_by_one(blocks, name):
+    parts, bases = [np.cumsum(gaps) + 100 * k for k, gaps in enumerate(blocks)], 100 * np.arange(len(blocks))
+    want = [CODERS[name].encode(p, int(b)) for p, b in zip(parts, bases)]
+    data, sizes = CODERS[name].encode_many(np.concatenate(parts), np.array([len(p) for p in parts]), bases)
+    assert data == b"".join(want) and sizes.tolist() == [len(w) for w in want]

@@ -113,3 +113,36 @@ def test_coders_share_sorted_lists(spark, sf, monkeypatch):
     monkeypatch.setattr(workloads, "encode_index", lambda *a, **b: calls.append(a) or encode_index(*a, **b))
     rates = workloads.decode_matrix(spark, sf, least=8, codecs=codecs, orders=("lang_text",)).collect()
     assert [(r.codec, r.algorithm) for r in rates] == [("vbyte", "explicit"), ("hybrid_vbyte", "explicit"), ("hybrid_vbyte", "implicit")] and len(calls) == 1
+
+
+def test_lists_keep_their_own_numbers(spark):
+    """Two suppliers whose names share a hash of 30 bits, and a part, stay two lists; rare lists go by their length."""
+    from strandex.operators import measures
+    from strandex.plans import collections as c
+
+    lists = spark.createDataFrame([("5849", 7, 1), ("26045", 7, 1), ("26045", 9, 1)], "term string, doc_id long, tf int")
+    got = {r.codec: (r.bytes, r.docids, r.blocks) for r in measures.spaces(c.numbered(lists), ("vbyte", "wah"), "graph").collect()}
+    assert got == {"vbyte": (3, 3, 2), "wah": (8, 3, 2)}
+    assert [tuple(r) for r in c.numbered(lists, 2).orderBy("doc_id").collect()] == [(1, 7, 1), (1, 9, 1)]
+
+
+def test_sizes_of_many_lists(spark, monkeypatch):
+    """Lists that are dealt as arrays and coded together take the bytes of an index, in shards of several chunks, whatever a task holds at once."""
+    import random
+
+    from strandex.operators import blocks
+    from strandex.operators.blocks import block_sizes, encode_index
+
+    rng = random.Random(5)
+    rows = [(t, d) for t in range(1, 60) for d in {x + k for x in rng.sample(range(1, 3000000), rng.choice((1, 3, 40))) for k in range(rng.choice((1, 2, 35, 200)))}]
+    lists = spark.createDataFrame([(t, d, 1) for t, d in rows], "term_id int, doc_id long, tf int")
+    codecs = ("wah", "vbyte", "pef", "interpolative", "word9", "optpfd", "hybrid_vbyte", "hybrid_word", "hybrid_frame")
+    for piece, group, size in ((1 << 19, 1 << 17, 128), (500, 64, 16)):
+        monkeypatch.setattr(blocks, "PIECE", piece)
+        monkeypatch.setattr(blocks, "GROUP", group)
+        want = {codec: [sum(len(r.doc_payload) for r in x), len(rows), len(x)] for codec in codecs for x in [encode_index(lists, codec, size, with_tf=False, shard_docs=1 << 21).collect()]}
+        got = {codec: [0, 0, 0] for codec in codecs}
+        for r in block_sizes(lists, codecs, size, 1 << 21).collect():
+            got[r.codec] = [a + b for a, b in zip(got[r.codec], r[1:])]
+        assert got == want
+    assert block_sizes(lists.limit(0), codecs).collect() == []
