@@ -146,3 +146,20 @@ def test_sizes_of_many_lists(spark, monkeypatch):
             got[r.codec] = [a + b for a, b in zip(got[r.codec], r[1:])]
         assert got == want
     assert block_sizes(lists.limit(0), codecs).collect() == []
+
+
+def test_sizes_code_no_list_alone(monkeypatch):
+    """Short lists cost time by their number where each is coded by itself: their blocks are coded together."""
+    import numpy as np
+    import pyarrow as pa
+
+    from strandex.functions.coders.base import Coder
+    from strandex.operators import blocks
+
+    alone = blocks.CODERS["word9"].encode(np.array([3, 900]))
+    monkeypatch.setattr(Coder, "encode", lambda *a: pytest.fail("a block by itself"))
+    rows = pa.RecordBatch.from_arrays([pa.array([t for t in range(500) for _ in (0, 1)]), pa.array([3, 900] * 500)], ["term_id", "doc_id"])
+    dealt = sorted((b for b in blocks._dealt(8, 1 << 20)([rows])), key=lambda b: b.column(0)[0].as_py())
+    codecs = ("vbyte", "word9", "hybrid_vbyte", "hybrid_word")
+    got = {r["codec"]: (r["docids"], r["blocks"], r["bytes"]) for b in blocks._sizer(codecs, 128, 1 << 20)(dealt) for r in b.to_pylist()}
+    assert set(got) == set(codecs) and got["word9"] == (1000, 500, 500 * len(alone))
