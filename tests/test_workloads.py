@@ -163,3 +163,25 @@ def test_sizes_code_no_list_alone(monkeypatch):
     codecs = ("vbyte", "word9", "hybrid_vbyte", "hybrid_word")
     got = {r["codec"]: (r["docids"], r["blocks"], r["bytes"]) for b in blocks._sizer(codecs, 128, 1 << 20)(dealt) for r in b.to_pylist()}
     assert set(got) == set(codecs) and got["word9"] == (1000, 500, 500 * len(alone))
+
+
+def test_order_ablation_takes_every_factor(monkeypatch):
+    """The registered query runs all thresholds, rankings of lists, what the threshold counts, and base orders."""
+    planned = []
+
+    class Forward:
+        def __init__(self, spark, sf_dir, least, ranking):
+            self.ranking = ranking
+
+        def intersections(self, m, bases, on):
+            planned.extend((self.ranking, m, on, base) for base in bases)
+            return [(base, None) for base in bases]
+
+        def shares(self, order):
+            return {"consecutive_share": 0.5}
+
+    monkeypatch.setattr(workloads, "Forward", Forward)
+    monkeypatch.setattr(workloads, "_long", lambda spark, rows: rows)
+    assert len(workloads.QUERIES["workload_order_ablation"](None, "")) == len(set(planned)) == 54
+    assert {x[0] for x in planned} == {"pairs", "length", "popularity"} and {x[2] for x in planned} == {"residual", "full"}
+    assert {x[1] for x in planned} == {1, 8, 32, 128, 1 << 40} and {x[3] for x in planned} == {"original", "lang_text"}
